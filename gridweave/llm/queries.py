@@ -6,7 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridweave.llm.common import table
+from gridweave.llm.decontaminate import find_benchmark_windows
+from gridweave.llm.mixing import mix_sources
 from gridweave.llm.quality_rules import apply_quality_rules
+from gridweave.llm.simhash import near_duplicates
+from gridweave.llm.token_counts import count_tokens
+
+#: Where the public vocabulary files lie on every machine; a parameter of op2's operator.
+VOCABULARY = "byte_bpe_50k.json"
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,5 +22,28 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "host_rejected", "kept")
 
 
-QUERIES = {"op4_quality_rules": op4_quality_rules}
+def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and near-duplicate component of every document."""
+    return near_duplicates(table(spark, sf_dir, "documents")).select("doc_id", "fingerprint", "component_id")
+
+
+def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of every whole text."""
+    from gridweave import _tokenizer_assets
+
+    return count_tokens(table(spark, sf_dir, "documents"), str(_tokenizer_assets.path(VOCABULARY)))
+
+
+def op8_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Benchmark windows of ten words in every document."""
+    out = find_benchmark_windows(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return out.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
+
+
+def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words that the mix takes from every document."""
+    return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "source", "size", "source_size", "target", "taken")
+
+
+QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_token_counts, op4_quality_rules, op8_benchmark_decontamination, op10_source_mixing)}
 ORACLES: dict[str, str] = {}
