@@ -7,10 +7,14 @@ from pyspark.sql import functions as F
 
 from gridweave.llm.common import table
 from gridweave.llm.decontaminate import find_benchmark_windows
+from gridweave.llm.language_id import identify_languages
+from gridweave.llm.license_scan import scan_licenses
+from gridweave.llm.line_dedup import line_report
 from gridweave.llm.mixing import mix_sources
 from gridweave.llm.quality_rules import apply_quality_rules
 from gridweave.llm.simhash import near_duplicates
 from gridweave.llm.token_counts import count_tokens
+from gridweave.llm.warc import archive_pages
 
 #: Where the public vocabulary files lie on every machine; a parameter of op2's operator.
 VOCABULARY = "byte_bpe_50k.json"
@@ -45,5 +49,39 @@ def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents")).select("doc_id", "source", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op2_token_counts, op4_quality_rules, op8_benchmark_decontamination, op10_source_mixing)}
+def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence phrases, labels and score of every document."""
+    return scan_licenses(table(spark, sf_dir, "documents"))
+
+
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every document."""
+    return identify_languages(table(spark, sf_dir, "documents"))
+
+
+def op6_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every page as a record of archives that were written and read back, in the order of the merged index."""
+    out = archive_pages(table(spark, sf_dir, "pages"))
+    return out.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url_key", "date")
+
+
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cross-site lines removed from every document."""
+    return line_report(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_removed", "kept_sha256")
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_simhash_near_dedup,
+        op2_token_counts,
+        op4_quality_rules,
+        op5_license_scan,
+        op6_warc_archives,
+        op7_language_id,
+        op8_benchmark_decontamination,
+        op9_line_dedup,
+        op10_source_mixing,
+    )
+}
 ORACLES: dict[str, str] = {}
