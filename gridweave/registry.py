@@ -22,3 +22,11 @@ def query(name: str, sql: str | None = None):
         return f
 
     return keep
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The chain of three on a square grid of 16 cells."""
+    return QUERIES["square_grid_chain3"](spark, sf_dir)
+
+
+from gridweave import queries as _queries  # noqa: E402, F401  the modules register themselves
