@@ -32,9 +32,14 @@ def shared_dir(spark: SparkSession) -> str:
     return made
 
 
-def store(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as Parquet to the shared folder and read it back: cuts the lineage, survives lost executors."""
+def store(df: DataFrame, label: str, rows: int | None = None, per_file: int = 250_000) -> DataFrame:
+    """Write ``df`` as Parquet to the shared folder and read it back: cuts the lineage, survives lost executors.
+
+    ``rows``, where a bound of them is known, keeps a table of short rows from being written as many tiny files.
+    """
     spark = df.sparkSession
+    if rows is not None:
+        df = df.coalesce(max(1, -(-rows // per_file)))
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

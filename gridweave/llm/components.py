@@ -34,14 +34,15 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(nodes[keep]), pa.array(tops[keep])], ["a", "b"])
 
 
-def connected_components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+def connected_components(links: DataFrame, most_rounds: int = 60, rows: int | None = None) -> DataFrame:
     """node, root (the smallest node reachable) for every node of ``links(a, b)``, two long columns.
 
     Alternates large-star and small-star rounds on a written table until the links stand still.  A
     star's centre is reduced by a partial aggregate before it is shuffled, and the joins on centres
-    are ones that adaptive execution splits when a centre is hot.  No links give an empty result.
+    are ones that adaptive execution splits when a centre is hot.  No links give an empty result.  ``rows``
+    is about how many links there are, if known.
     """
-    now = store(links.where("a <> b").select("a", "b").distinct().mapInArrow(_forest, "a long, b long"), "cc")
+    now = store(links.where("a <> b").select("a", "b").distinct().mapInArrow(_forest, "a long, b long"), "cc", rows)
     mark = None
     for _ in range(most_rounds):
         seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a") % 1000003)).first()
@@ -53,5 +54,5 @@ def connected_components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).union(low.select("u", "m"))
-        now = store(small.distinct(), "cc")
+        now = store(small.distinct(), "cc", seen[0])
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")

@@ -165,12 +165,14 @@ def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed:
     result; other columns are ignored.  Equal fingerprints are one node, so copies make no pairs.
     """
     marked = store(fingerprints(docs, width, seed, doc_id=doc_id, text=text), "simhash")
-    nodes = store(marked.groupBy("fp").agg(F.min("doc_id").alias("least")), "simhash-nodes")
-    dealt = variant_index(nodes.select("fp"), max_bits).repartition("seg_bit", "rest").sortWithinPartitions("seg_bit", "rest")
+    nodes = store(marked.groupBy("fp").agg(F.min("doc_id").alias("least")), "simhash-nodes", marked.count())
+    size = nodes.count()
+    spread = nodes.select("fp").repartition(max(1, -(-size // 40_000)))  # each fingerprint becomes 64 rows
+    dealt = variant_index(spread, max_bits).repartition("seg_bit", "rest").sortWithinPartitions("seg_bit", "rest")
     links = dealt.mapInArrow(partial(_links, max_bits=max_bits), "a long, b long")
-    roots = connected_components(links)
+    roots = connected_components(links, rows=size)
     tops = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    tops = store(tops, "simhash-roots")
+    tops = store(tops, "simhash-roots", size)
     first = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     named = tops.join(first, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
