@@ -68,10 +68,15 @@ def offsets_column(present: Sequence[str], shares: Mapping[str, int], literal_li
     out = F.array(F.lit(0))
     for a in missing:
         along = F.sequence(F.lit(0), F.lit(step[a] * (shares[a] - 1)), F.lit(step[a]))
-        out = F.flatten(F.transform(out, lambda o, along=along: F.transform(along, lambda b: o + b)))
+        out = _sums(out, along)
     return out
 
 
+def _sums(left: Column, right: Column) -> Column:
+    """All sums of an element of each array."""
+    return F.flatten(F.transform(left, lambda a: F.transform(right, lambda b: a + b)))
+
+
 def coordinates(cell: Column | str, shares: Mapping[str, int]) -> Column:
     """A struct of the bucket along each grid attribute."""
     c = F.col(cell) if isinstance(cell, str) else cell

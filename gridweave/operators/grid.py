@@ -150,7 +150,7 @@ def grid_join(
     frames: Mapping[str, DataFrame],
     shares: Mapping[str, int],
     *,
-    local: str = "auto",
+    local: str = "merge",
     bucket: str = "xxhash64",
     broadcast_full: bool = True,
     order: Sequence[str] | None = None,
@@ -160,7 +160,8 @@ def grid_join(
     """Natural join of the frames on the columns they share, in a grid of prod(shares) cells.
 
     The result is a bag like that of the plain join: each combination of rows that agree appears once.
-    ``local`` chooses sorting or hashing inside the cells; ``early_distinct`` removes duplicates from each
+    ``local`` chooses sorting, which spills, or hashing inside the cells, or leaves it to Spark (``auto``),
+    which may broadcast an input that has been dealt out already; ``early_distinct`` removes duplicates from each
     input first, for results that are sets.  Only inner joins are offered: an outer or as-of join would
     repeat unmatched rows in every copy's cell.
     """

@@ -80,7 +80,7 @@ def join_from_layout(spark: SparkSession, path: str) -> DataFrame:
 
 
 def build_bucketed_star(fact: DataFrame, dims: Mapping[str, tuple[DataFrame, str]], k: int, prefix: str) -> dict[str, int]:
-    """The same layout as bucketed tables prefix_fact, prefix_<dim>: joins on the cell then need no exchange at all."""
+    """The same layout as bucketed tables prefix_fact, prefix_<dim>: joins by cell and key can then do without any exchange."""
     shares = layout_shares(fact.count(), {n: (key, df.count()) for n, (df, key) in dims.items()}, k)
     put = lambda df, name: df.repartition(k, "cell").write.bucketBy(k, "cell").sortBy("cell").mode("overwrite").saveAsTable(f"{prefix}_{name}")
     put(fact.withColumn("cell", cell_of(shares)), "fact")
@@ -90,7 +90,11 @@ def build_bucketed_star(fact: DataFrame, dims: Mapping[str, tuple[DataFrame, str
 
 
 def join_bucketed_star(spark: SparkSession, prefix: str, dims: Mapping[str, str]) -> DataFrame:
-    """Join the bucketed tables; dims: name -> key."""
+    """Join the bucketed tables; dims: name -> key.
+
+    The buckets are by cell alone, so Spark leaves out the exchange only where the session has
+    spark.sql.requireAllClusterKeysForCoPartition off; the result is the same either way.
+    """
     out = spark.table(f"{prefix}_fact")
     for n, key in dims.items():
         out = out.join(spark.table(f"{prefix}_{n}").hint("merge"), ["cell", key])

@@ -110,12 +110,12 @@ def example_costs(spark, sf_dir):
     return rows(spark, [(r * r * p, triangle_cascade_cost(r, p), round(triangle_grid_cost(r, 1000), 3), round((r * p) ** 3, 3), round(triangle_break_even(r, 15 / r), 3))], "intermediate double, cascade double, grid double, output double, break_even double")
 
 
-@query("k_sweep", f"{E_SIZE_SQL} SELECT k::DOUBLE AS k, round(3 * r * power(k, 1/3.0), 3) AS total, round(3 * r * power(k, -2/3.0), 3) AS elapsed FROM n, (VALUES (8), (64), (512), (4096), (32768)) v(k)")
+@query("k_sweep", f"{E_SIZE_SQL} SELECT k::DOUBLE AS k, round(3 * r * power(k, 1/3.0), 6) AS total, round(3 * r * power(k, -2/3.0), 6) AS elapsed FROM n, (VALUES (8), (64), (512), (4096), (32768)) v(k)")
 def k_sweep(spark, sf_dir):
     """Total communication rises with the cube root of k, elapsed falls with its square."""
     frames = triangle(spark, sf_dir)
     out = sweep(spec_of_frames(frames, count_rows(frames)), [8, 64, 512, 4096, 32768])
-    return rows(spark, [(float(x["k"]), round(x["total"], 3), round(x["elapsed"], 3)) for x in out], "k double, total double, elapsed double")
+    return rows(spark, [(float(x["k"]), r6(x["total"]), r6(x["elapsed"])) for x in out], "k double, total double, elapsed double")
 
 
 @query("plan_choice", f"{PATHS_SQL} SELECT k::INTEGER AS k, (3 * r * power(k, 1/3.0))::BIGINT AS grid, (3 * r + paths)::BIGINT AS cascade, CASE WHEN round(3 * r * power(k, 1/3.0)) <= 3 * r + paths THEN 'grid' ELSE 'cascade' END AS choice FROM n, p, (VALUES (8), (64), (512), (4096), (32768)) v(k)")

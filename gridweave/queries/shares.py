@@ -47,10 +47,10 @@ def shares_triangle(spark, sf_dir):
     return rows(spark, [("part", r6(part)), ("supp", r6(supp)), ("nation", r6(nation))], "attribute string, share double")
 
 
-@query("shares_star", "WITH n AS (SELECT (SELECT count(*) FROM supplier)::DOUBLE AS s, (SELECT count(*) FROM part)::DOUBLE AS p, (SELECT count(DISTINCT date_trunc('month', l_shipdate)) FROM lineitem)::DOUBLE AS m), c AS (SELECT power(64 / (s * p * m), 1/3.0) AS u, s, p, m FROM n) SELECT 'suppkey' AS attribute, round(s * u, 6) AS share FROM c UNION ALL SELECT 'partkey', round(p * u, 6) FROM c UNION ALL SELECT 'month', round(m * u, 6) FROM c")
+@query("shares_star", "WITH n AS (SELECT (SELECT count(*) FROM supplier)::DOUBLE AS s, (SELECT count(*) FROM part)::DOUBLE AS p, (SELECT count(DISTINCT date_trunc('month', l_shipdate)) FROM lineitem)::DOUBLE AS m), c AS (SELECT power(256 / (s * p * m), 1/3.0) AS u, s, p, m FROM n) SELECT 'suppkey' AS attribute, round(s * u, 6) AS share FROM c UNION ALL SELECT 'partkey', round(p * u, 6) FROM c UNION ALL SELECT 'month', round(m * u, 6) FROM c")
 def shares_star(spark, sf_dir):
     frames = w.star(spark, sf_dir, 3)
-    plan = optimize_shares(spec_of_frames(frames, count_rows(frames)), 64, "closed")
+    plan = optimize_shares(spec_of_frames(frames, count_rows(frames)), 256, "closed")
     return rows(spark, [(a, r6(s)) for a, s in plan.shares.items()], "attribute string, share double")
 
 

@@ -26,19 +26,24 @@ def stream_star_join(stream: DataFrame, dims: Mapping[str, DataFrame]) -> DataFr
     return stream
 
 
+def _watermarked(events: DataFrame, time: str, late: str) -> DataFrame:
+    """Only a stream needs a watermark, and only a timestamp with a time zone can carry one."""
+    return events.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late) if events.isStreaming else events
+
+
 def window_counts(events: DataFrame, time: str, keys: list[str], size: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Tumbling or sliding counts by key; on a stream, rows later than ``late`` are dropped here and nowhere before."""
     window = F.window(time, size, slide) if slide else F.window(time, size)
-    timed = events.withWatermark(time, late) if events.isStreaming else events
+    timed = _watermarked(events, time, late)
     return timed.groupBy(window.alias("w"), *keys).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("window_start"), *keys, "n")
 
 
 def session_counts(events: DataFrame, time: str, keys: list[str], gap: str, late: str = "1 hour") -> DataFrame:
     """Sessions by key: start, and events in it."""
-    timed = events.withWatermark(time, late) if events.isStreaming else events
+    timed = _watermarked(events, time, late)
     return timed.groupBy(F.session_window(time, gap).alias("w"), *keys).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("session_start"), *keys, "n")
 
 
 def first_events(events: DataFrame, key: str, time: str, late: str = "1 hour") -> DataFrame:
     """One row an id, within the watermark on a stream."""
-    return events.withWatermark(time, late).dropDuplicatesWithinWatermark([key]) if events.isStreaming else events.dropDuplicates([key])
+    return _watermarked(events, time, late).dropDuplicatesWithinWatermark([key]) if events.isStreaming else events.dropDuplicates([key])
