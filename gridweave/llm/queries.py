@@ -13,6 +13,7 @@ from gridweave.llm.line_dedup import line_report
 from gridweave.llm.mixing import mix_sources
 from gridweave.llm.quality_rules import apply_quality_rules
 from gridweave.llm.simhash import near_duplicates
+from gridweave.llm.substring_dedup import dedup_substrings
 from gridweave.llm.token_counts import count_tokens
 from gridweave.llm.warc import archive_pages
 
@@ -20,6 +21,11 @@ from gridweave.llm.warc import archive_pages
 VOCABULARY = "byte_bpe_50k.json"
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of every document that repeat an earlier 100-byte string."""
+    return dedup_substrings(table(spark, sf_dir, "documents")).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rule counts and the verdict of document and host for every document."""
     out = apply_quality_rules(table(spark, sf_dir, "documents"))
@@ -75,6 +81,7 @@ QUERIES = {
     for f in (
         op1_simhash_near_dedup,
         op2_token_counts,
+        op3_substring_dedup,
         op4_quality_rules,
         op5_license_scan,
         op6_warc_archives,
