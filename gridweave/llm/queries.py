@@ -11,6 +11,7 @@ from gridweave.llm.language_id import identify_languages
 from gridweave.llm.license_scan import scan_licenses
 from gridweave.llm.line_dedup import line_report
 from gridweave.llm.mixing import mix_sources
+from gridweave.llm.oracles import ORACLES  # noqa: F401  registered by the entry module
 from gridweave.llm.quality_rules import apply_quality_rules
 from gridweave.llm.simhash import near_duplicates
 from gridweave.llm.substring_dedup import dedup_substrings
@@ -91,4 +92,4 @@ QUERIES = {
         op10_source_mixing,
     )
 }
-ORACLES: dict[str, str] = {}
+

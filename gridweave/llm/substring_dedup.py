@@ -305,8 +305,7 @@ def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> D
     settled = store(met.mapInArrow(_settled, STRETCH), "substring-settled")
     open_ = settled.where(F.col("rel") != COVER).groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
     texts = rows.select("row", "text").join(open_, "row").mapInArrow(_fetch, TEXT)
-    compared = texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lambda it: _compare(it, rules), STRETCH)
-    found = store(compared, "substring-compared")
+    found = texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lambda it: _compare(it, rules), STRETCH)
     return settled.where(F.col("rel") == COVER).unionByName(found).select("row", "lo", "n")
 
 
