@@ -17,6 +17,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -162,20 +163,24 @@ def _with_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | No
     yield None
 
 
-_TEXT = pa.schema([("anchor", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("rel", pa.int32()), ("bytes", pa.binary())])
-TEXT = "anchor long, row long, lo long, rel int, bytes binary"
+_TEXT = pa.schema([("anchor", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("rel", pa.int32()), ("bytes", pa.binary())])
+TEXT = "anchor long, row long, lo long, n int, rel int, bytes binary"
 
 
 def _fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The bytes of the open pieces of each text."""
+    """The bytes of the open pieces of each text, and its covered stretches, united, to travel along."""
     for batch in batches:
-        out = [[] for _ in range(5)]
+        out = []
         for row, text, pieces in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist(), strict=True):
-            raw = text.as_py().encode("utf-8", "surrogatepass")
-            for p in pieces:
-                for to, v in zip(out, (p["anchor"], row, p["lo"], p["rel"], raw[p["lo"] : p["lo"] + p["n"] + WIDTH - 1]), strict=True):
-                    to.append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip(out, _TEXT, strict=True)], schema=_TEXT)
+            open_ = [p for p in pieces if p["rel"] != COVER]
+            if open_:
+                raw = text.as_py().encode("utf-8", "surrogatepass")
+                out += [(p["anchor"], row, p["lo"], p["n"], p["rel"], raw[p["lo"] : p["lo"] + p["n"] + WIDTH - 1]) for p in open_]
+            covers = _union([p for p in pieces if p["rel"] == COVER])
+            if covers:
+                key = int(mix(np.array([row], np.int64).view(np.uint64)).view(np.int64)[0])
+                out += [(key, row, a, b - a - WIDTH + 1, COVER, None) for a, b in covers]
+        yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], f.type) for i, f in enumerate(_TEXT)], schema=_TEXT)
 
 
 def _related(anchor: list, strings: list[bytes], rel: list[int]) -> np.ndarray:
@@ -232,7 +237,10 @@ def _repeats_by_offset(row: np.ndarray, lo: np.ndarray, rel: np.ndarray, strings
 
 
 def _compare(batches: Iterator[pa.RecordBatch], rules: SubstringRules) -> Iterator[pa.RecordBatch]:
-    """Covered stretches from open pieces sorted by anchor: whole anchors are gathered to blocks and transformed."""
+    """Covered stretches from open pieces sorted by anchor: whole anchors are gathered to blocks and transformed.
+
+    Stretches that are settled already pass.
+    """
     held: list[tuple] = []  # of anchors that are complete, as (anchor, row, lo, rel, bytes)
     chars, last = 0, []
 
@@ -249,7 +257,12 @@ def _compare(batches: Iterator[pa.RecordBatch], rules: SubstringRules) -> Iterat
         return pa.RecordBatch.from_arrays([pa.array(r), pa.array(a), pa.array(n.astype(np.int32)), pa.array(np.zeros(len(r), np.int64)), pa.array(np.full(len(r), COVER, np.int32))], schema=_STRETCH)
 
     for batch in _with_end(batches):
-        rows = list(zip(*(c.to_pylist() for c in batch.columns), strict=True)) if batch is not None else []
+        rows = []
+        if batch is not None:
+            passing = pc.equal(batch.column(4), COVER)
+            done = batch.filter(passing)
+            yield pa.RecordBatch.from_arrays([done.column(1), done.column(2), done.column(3), done.column(0), done.column(4)], schema=_STRETCH)
+            rows = list(zip(*(batch.filter(pc.invert(passing)).column(i).to_pylist() for i in (0, 1, 2, 4, 5)), strict=True))
         for x in rows:
             if last and last[0][0] != x[0]:
                 size = sum(len(y[4]) for y in last)
@@ -302,11 +315,11 @@ def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> D
     shared = rows.sparkSession.sparkContext.broadcast(hot)
     pieces = rows.select("row", "text").mapInArrow(lambda it: _pieces(it, shared.value), PIECE)
     met = pieces.repartition("anchor").sortWithinPartitions("anchor", "content", "row", "lo")
-    settled = store(met.mapInArrow(_settled, STRETCH), "substring-settled")
-    open_ = settled.where(F.col("rel") != COVER).groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
-    texts = rows.select("row", "text").join(open_, "row").mapInArrow(_fetch, TEXT)
+    settled = met.mapInArrow(_settled, STRETCH)
+    by_row = settled.groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
+    texts = rows.select("row", "text").join(by_row, "row").mapInArrow(_fetch, TEXT)
     found = texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lambda it: _compare(it, rules), STRETCH)
-    return settled.where(F.col("rel") == COVER).unionByName(found).select("row", "lo", "n")
+    return found.select("row", "lo", "n")
 
 
 def dedup_substrings(docs: DataFrame, rules: SubstringRules | None = None) -> DataFrame:
