@@ -44,8 +44,8 @@ class SubstringRules:
     most_pieces: int = 20_000
 
 
-def _with_row_id(docs: DataFrame) -> tuple[DataFrame, str]:
-    """docs(doc_id, text) with a whole number that orders rows as doc_id does, and that number's column.
+def _with_row_id(docs: DataFrame) -> DataFrame:
+    """row, text and doc_id, where row is a whole number that orders rows as doc_id does.
 
     Unique whole-number ids serve as they are.  Otherwise rows are numbered in the order of doc_id and text,
     so that of rows with one id an equal or later text counts as later; rows without an id come last.
@@ -54,10 +54,10 @@ def _with_row_id(docs: DataFrame) -> tuple[DataFrame, str]:
     if rows.schema["doc_id"].dataType.typeName() in ("byte", "short", "integer", "long"):
         odd = rows.groupBy("doc_id").count().where("count > 1 or doc_id is null").limit(1).count()
         if not odd:
-            return rows.withColumn("row", F.col("doc_id").cast("long")), "row"
+            return rows.select(F.col("doc_id").cast("long").alias("row"), "text", "doc_id")
     order = [F.col("doc_id").asc_nulls_last(), F.col("text")]
     ranged = rows.repartitionByRange(*order).sortWithinPartitions(*order)
-    return store(ranged.withColumn("row", F.monotonically_increasing_id()), "substring-rows"), "row"
+    return store(ranged.select(F.monotonically_increasing_id().alias("row"), "text", "doc_id"), "substring-rows")
 
 
 def _united(row: np.ndarray, lo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -171,7 +171,9 @@ def _fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The bytes of the open pieces of each text, and its covered stretches, united, to travel along."""
     for batch in batches:
         out = []
-        for row, text, pieces in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist(), strict=True):
+        for row, text, pieces in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(3).to_pylist(), strict=True):
+            if pieces is None:
+                continue
             open_ = [p for p in pieces if p["rel"] != COVER]
             if open_:
                 raw = text.as_py().encode("utf-8", "surrogatepass")
@@ -282,7 +284,7 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """What is cut from each text, and the digest of the rest."""
     for batch in batches:
         out = []
-        for text, covers in zip(batch.column(1), batch.column(2).to_pylist(), strict=True):
+        for text, covers in zip(batch.column(1), batch.column(3).to_pylist(), strict=True):
             raw = text.as_py().encode("utf-8", "surrogatepass")
             spans = _union(covers)
             rest, at = hashlib.sha256(), 0
@@ -292,7 +294,7 @@ def _removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             rest.update(raw[at:])
             out.append((len(raw), sum(b - a for a, b in spans), len(spans), [{"from": a, "to": b} for a, b in spans], rest.hexdigest()))
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), *(pa.array([x[i] for x in out], pa.int64()) for i in range(3)), pa.array([x[3] for x in out], pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64())]))), pa.array([x[4] for x in out], pa.string())],
+            [batch.column(2), *(pa.array([x[i] for x in out], pa.int64()) for i in range(3)), pa.array([x[3] for x in out], pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64())]))), pa.array([x[4] for x in out], pa.string())],
             ["doc_id", "n_bytes", "n_removed", "n_spans", "spans", "kept_sha256"],
         )
 
@@ -309,7 +311,10 @@ def _union(covers: list[dict] | None) -> list[tuple[int, int]]:
 
 
 def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> DataFrame:
-    """row, lo, n: runs of windows of rows(row, text) that also start earlier, by row and then by place."""
+    """row, lo, n: runs of windows of rows(row, text, doc_id) that also start earlier, by row and then by place.
+
+    The texts are dealt out by row once: this join and the one that cuts the texts read the same exchange.
+    """
     rules = rules or SubstringRules()
     hot = _hot_anchors(rows, rules)
     shared = rows.sparkSession.sparkContext.broadcast(hot)
@@ -317,7 +322,7 @@ def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> D
     met = pieces.repartition("anchor").sortWithinPartitions("anchor", "content", "row", "lo")
     settled = met.mapInArrow(_settled, STRETCH)
     by_row = settled.groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
-    texts = rows.select("row", "text").join(by_row, "row").mapInArrow(_fetch, TEXT)
+    texts = rows.join(by_row, "row", "left").select("row", "text", "doc_id", "pieces").mapInArrow(_fetch, TEXT)
     found = texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lambda it: _compare(it, rules), STRETCH)
     return found.select("row", "lo", "n")
 
@@ -331,8 +336,8 @@ def dedup_substrings(docs: DataFrame, rules: SubstringRules | None = None) -> Da
     equal ones one; rows without a doc_id come last; an empty table gives an empty result; other columns are
     ignored.
     """
-    rows, key = _with_row_id(docs)
-    covers = covered_stretches(rows, rules).groupBy(key).agg(F.collect_list(F.struct("lo", "n")).alias("covers"))
-    joined = rows.join(covers, key, "left").select("doc_id", "text", "covers")
+    rows = _with_row_id(docs)
+    covers = covered_stretches(rows, rules).groupBy("row").agg(F.collect_list(F.struct("lo", "n")).alias("covers"))
+    joined = rows.join(covers, "row", "left").select("row", "text", "doc_id", "covers")
     kind = rows.schema["doc_id"].dataType.simpleString()
     return joined.mapInArrow(_removed, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, spans array<struct<`from`: long, `to`: long>>, kept_sha256 string")
