@@ -7,7 +7,9 @@ equal key; the keys are dealt out, sorted, and candidates are verified on all 64
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import partial
 
 import numpy as np
@@ -23,6 +25,8 @@ from gridweave.llm.components import connected_components
 CHUNK = 1 << 15
 #: Up to this size the pairs of a bucket are compared lag by lag; in larger ones links are found by search.
 SMALL_RUN = 48
+#: Where the segment and the blanked bit begin in a key; a segment has fewer bits, but for 0 or 1 bits of difference.
+SHIFT = 40
 
 
 def fingerprint(text: str | None, width: int = 4, seed: int = 42) -> int:
@@ -42,7 +46,7 @@ def fingerprint(text: str | None, width: int = 4, seed: int = 42) -> int:
     ones, one = np.zeros(64, np.int64), xxhash.xxh64_intdigest
     for at in range(0, n, CHUNK):
         a, b = starts[at : min(n, at + CHUNK)].tolist(), ends[at + width - 1 : min(n, at + CHUNK) + width - 1].tolist()
-        h = np.array([one(line[i:j], seed) for i, j in zip(a, b, strict=True)], np.uint64)
+        h = np.fromiter((one(line[i:j], seed) for i, j in zip(a, b, strict=True)), np.uint64, len(a))
         ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
     return int(np.packbits(2 * ones > n, bitorder="little").view(np.uint64)[0])
 
@@ -67,39 +71,59 @@ def segments(max_bits: int) -> list[tuple[int, int]]:
 
 
 def variant_index(fps: DataFrame, max_bits: int) -> DataFrame:
-    """One row for each fingerprint, segment and blanked bit: seg_bit (segment * 64 + bit), rest, fp."""
+    """One row for each fingerprint, segment and blanked bit: key, and the columns of ``fps``.
+
+    A key is the bits that are left of the segment, above them the segment and the bit, and above these the
+    column ``part`` where there is one, which keeps several sets of fingerprints apart.
+    """
     out = []
     for s, (low, n) in enumerate(segments(max_bits)):
-        part = F.shiftrightunsigned("fp", low).bitwiseAND(F.lit((1 << n) - 1))
-        out += [F.struct(F.lit(s * 64 + low + b).alias("seg_bit"), part.bitwiseAND(F.lit(((1 << n) - 1) & ~(1 << b))).alias("rest")) for b in range(n)]
-    return fps.select("fp", F.explode(F.array(*out)).alias("x")).select(F.col("x.seg_bit").alias("seg_bit"), F.col("x.rest").alias("rest"), "fp")
+        bits = F.shiftrightunsigned("fp", low).bitwiseAND(F.lit((1 << n) - 1))
+        out += [bits.bitwiseAND(F.lit(((1 << n) - 1) & ~(1 << b))).bitwiseOR(F.lit((s * 64 + low + b) << SHIFT)) for b in range(n)]
+    keyed = fps.withColumn("key", F.explode(F.array(*out)))
+    if "part" in fps.columns:
+        keyed = keyed.withColumn("key", F.col("key").bitwiseOR(F.shiftleft(F.col("part").cast("long"), SHIFT + 12))).drop("part")
+    return keyed.select("key", *[c for c in keyed.columns if c != "key"])
+
+
+@dataclass(frozen=True)
+class _Rule:
+    """Which pairs under a key are links."""
 
+    max_bits: int
+    #: Bits in which the second fingerprints may differ; None where there is none.
+    check_bits: int | None
+    seg_of: np.ndarray
+    firsts: np.ndarray
 
-def _linked(seg_bit: np.ndarray, a: np.ndarray, b: np.ndarray, max_bits: int, seg_of: np.ndarray, firsts: np.ndarray) -> np.ndarray:
-    """Pairs within ``max_bits`` that are to be told of under this key: an agreeing segment under its first bit only."""
-    x = a ^ b
-    return (np.bitwise_count(x) <= max_bits) & (((x & seg_of[seg_bit // 64]) != 0) | (firsts[seg_bit // 64] == seg_bit % 64))
+    def linked(self, key: np.ndarray, a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+        """Pairs within the limits that are to be told of under this key: an agreeing segment under its first bit only."""
+        at = (key >> SHIFT) & 4095
+        x = a[0] ^ b[0]
+        ok = (np.bitwise_count(x) <= self.max_bits) & (((x & self.seg_of[at // 64]) != 0) | (self.firsts[at // 64] == at % 64))
+        return ok if self.check_bits is None else ok & (np.bitwise_count(a[1] ^ b[1]) <= self.check_bits)
 
 
-def _links(batches: Iterator[pa.RecordBatch], max_bits: int) -> Iterator[pa.RecordBatch]:
-    """Verified links among the fingerprints of each key; the rows come sorted by key."""
-    seg_of = np.array([((1 << n) - 1) << low for low, n in segments(max_bits)], np.uint64)
-    firsts = np.array([low for low, _ in segments(max_bits)])
+def _rule(max_bits: int, check_bits: int | None = None) -> _Rule:
+    cut = segments(max_bits)
+    return _Rule(max_bits, check_bits, np.array([((1 << n) - 1) << low for low, n in cut], np.uint64), np.array([low for low, _ in cut]))
+
+
+def _links(batches: Iterator[pa.RecordBatch], rule: _Rule) -> Iterator[pa.RecordBatch]:
+    """Verified links among the fingerprints of each key; the rows come sorted by key. The last column names the nodes."""
     held = None
     for batch in _with_end(batches):
         last = batch is None
         if not last:
-            now = [batch.column(0).to_numpy().astype(np.int64), batch.column(1).to_numpy(), batch.column(2).to_numpy().view(np.uint64)]
+            now = [batch.column(0).to_numpy(), *(batch.column(i).to_numpy().view(np.uint64) for i in range(1, batch.num_columns))]
             held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
         if held is None:
             return
-        key, rest, fp = held
-        cut = len(key)
-        if not last:  # the last key may go on in the next batch
-            other = np.flatnonzero((key != key[-1]) | (rest != rest[-1]))
-            cut = int(other[-1]) + 1 if len(other) else 0
+        key = held[0]
+        cut = len(key) if last else int(np.searchsorted(key, key[-1]))  # the last key may go on in the next batch
         if cut:
-            yield _batch(*_runs(key[:cut], rest[:cut], fp[:cut], max_bits, seg_of, firsts))
+            a, b = _runs(key[:cut], [x[:cut] for x in held[1:]], rule)
+            yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], ["a", "b"])
         held = [x[cut:] for x in held]
 
 
@@ -110,51 +134,52 @@ def _with_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | No
     yield None
 
 
-def _runs(key, rest, fp, max_bits, seg_of, firsts) -> tuple[np.ndarray, np.ndarray]:
-    new = np.concatenate([[True], (key[1:] != key[:-1]) | (rest[1:] != rest[:-1])]) if len(key) else np.zeros(0, bool)
+def _runs(key: np.ndarray, fps: list[np.ndarray], rule: _Rule) -> tuple[np.ndarray, np.ndarray]:
+    new = np.concatenate([[True], key[1:] != key[:-1]]) if len(key) else np.zeros(0, bool)
     start = np.flatnonzero(new)
     length = np.diff(np.concatenate([start, [len(key)]]))
     left = np.repeat(start + length, length) - np.arange(len(key)) - 1  # rows of the same key that follow
     small = np.repeat(length <= SMALL_RUN, length)
-    out_a, out_b = [], []
+    node, out_a, out_b = fps[-1], [], []
     at, lag = np.flatnonzero(small & (left >= 1)), 1
     while len(at):
-        ok = at[_linked(key[at], fp[at], fp[at + lag], max_bits, seg_of, firsts)]
-        out_a.append(fp[ok])
-        out_b.append(fp[ok + lag])
+        ok = at[rule.linked(key[at], [x[at] for x in fps], [x[at + lag] for x in fps])]
+        out_a.append(node[ok])
+        out_b.append(node[ok + lag])
         lag += 1
         at = at[left[at] >= lag]
     for s, n in zip(start[length > SMALL_RUN].tolist(), length[length > SMALL_RUN].tolist(), strict=True):
-        a, b = _search(fp[s : s + n], int(key[s]), max_bits, seg_of, firsts)
+        a, b = _search([x[s : s + n] for x in fps], key[s : s + 1], rule)
         out_a.append(a)
         out_b.append(b)
     none = [np.zeros(0, np.uint64)]
     return np.concatenate(out_a or none), np.concatenate(out_b or none)
 
 
-def _search(fp: np.ndarray, key: int, max_bits: int, seg_of, firsts) -> tuple[np.ndarray, np.ndarray]:
+def _search(fps: list[np.ndarray], key: np.ndarray, rule: _Rule) -> tuple[np.ndarray, np.ndarray]:
     """A spanning forest of the links among many fingerprints of one key.
 
     What has been reached is taken out of what is compared next, so a dense bucket costs little more than
     its size and links less than its size, and no link between components is lost.
     """
-    out_a, out_b, open_ = [], [], fp
+    out_a, out_b, open_ = [], [], np.arange(len(fps[0]))
     while len(open_):
-        queue, open_ = [open_[0]], open_[1:]
+        queue, open_ = [int(open_[0])], open_[1:]
         while queue and len(open_):
             x = queue.pop()
-            near = _linked(np.int64(key), np.full(1, x, np.uint64), open_, max_bits, seg_of, firsts)
+            near = rule.linked(key, [f[x : x + 1] for f in fps], [f[open_] for f in fps])
             if near.any():
                 met, open_ = open_[near], open_[~near]
-                out_a.append(np.full(len(met), x, np.uint64))
-                out_b.append(met)
-                queue += list(met)
+                out_a.append(np.full(len(met), fps[-1][x], np.uint64))
+                out_b.append(fps[-1][met])
+                queue += met.tolist()
     none = [np.zeros(0, np.uint64)]
     return np.concatenate(out_a or none), np.concatenate(out_b or none)
 
 
-def _batch(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], ["a", "b"])
+def _dealt_links(index: DataFrame, rule: _Rule) -> DataFrame:
+    """Links a, b of an index, found where equal keys meet."""
+    return index.repartition("key").sortWithinPartitions("key").mapInArrow(partial(_links, rule=rule), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed: int = 42, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -168,8 +193,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed:
     nodes = store(marked.groupBy("fp").agg(F.min("doc_id").alias("least")), "simhash-nodes", marked.count())
     size = nodes.count()
     spread = nodes.select("fp").repartition(max(1, -(-size // 40_000)))  # each fingerprint becomes 64 rows
-    dealt = variant_index(spread, max_bits).repartition("seg_bit", "rest").sortWithinPartitions("seg_bit", "rest")
-    links = dealt.mapInArrow(partial(_links, max_bits=max_bits), "a long, b long")
+    links = _dealt_links(variant_index(spread, max_bits), _rule(max_bits))
     roots = connected_components(links, rows=size)
     tops = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     tops = store(tops, "simhash-roots", size)
@@ -178,10 +202,93 @@ def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed:
     return marked.join(named, "fp").select("doc_id", "fp", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, *, width: int = 5, max_bits: int = 4, seed: int = 42) -> DataFrame:
-    """The documents, of each group of near-duplicates the one of smallest doc_id, with the columns of ``docs``.
+@dataclass(frozen=True)
+class SimilarityRules:
+    """What counts as similar: shared ``width``-word shingles over all of both, and how candidates are found.
+
+    Candidates agree, but for ``max_bits``, on one of ``tables`` fingerprints of their different
+    ``index_width``-word shingles, where a changed word touches few of them; a fingerprint of the
+    ``width``-word shingles then has to be as near as the similarity implies.
+    """
+
+    width: int = 5
+    similarity: float = 0.8
+    index_width: int = 2
+    tables: int = 3
+    max_bits: int = 4
+    seed: int = 42
+
+    @property
+    def check_bits(self) -> int:
+        """Bits that fingerprints of that similarity differ in, and two standard deviations."""
+        angle = math.acos(2 * self.similarity / (1 + self.similarity)) / math.pi
+        return round(64 * angle + 2 * math.sqrt(64 * angle * (1 - angle)))
+
+
+def set_fingerprints(text: str | None, rules: SimilarityRules) -> list[int]:
+    """Fingerprints of the different shingles of a text: one a table, then the one that is checked; 0 where there is no word."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return [0] * (rules.tables + 1)
+    line = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate([[0], ends[:-1] + 1])
+
+    def hashes(width: int) -> np.ndarray:
+        width = min(width, len(words))
+        a, b = starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist()
+        return np.unique(np.fromiter((xxhash.xxh64_intdigest(line[i:j], rules.seed) for i, j in zip(a, b, strict=True)), np.uint64, len(a)))
+
+    short = hashes(rules.index_width)
+    return [*(_majority(_remix(short, t)) for t in range(rules.tables)), _majority(hashes(rules.width))]
+
+
+def _remix(h: np.ndarray, table: int) -> np.ndarray:
+    """Independent hashes for each table."""
+    if not table:
+        return h
+    h = (h ^ np.uint64(table * 0x9E3779B97F4A7C15 % (1 << 64))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(32))
+
+
+def _majority(h: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(h), CHUNK):
+        ones += np.unpackbits(h[at : at + CHUNK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.uint64)[0])
+
+
+def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> DataFrame:
+    """doc_id and component_id (the smallest doc_id of its group of similar documents) of every row.
+
+    Wordless texts are one group. Rows of one checked fingerprint are one node, so copies make no pairs.
+    """
+    rules = rules or SimilarityRules()
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"))
+    names = [*(f"f{t}" for t in range(rules.tables)), "fc"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = np.array([set_fingerprints(t.as_py(), rules) for t in batch.column(1)], np.uint64).view(np.int64).reshape(-1, len(names))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(made[:, i])) for i in range(len(names)))], ["doc_id", *names])
+
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    marked = store(rows.mapInArrow(run, f"doc_id {kind}, {', '.join(f'{n} long' for n in names)}"), "similar")
+    parts = F.explode(F.array(*[F.struct(F.lit(t).alias("part"), F.col(f"f{t}").alias("fp")) for t in range(rules.tables)]))
+    nodes = marked.select(*names).distinct().select(parts.alias("x"), "fc").select("x.part", "x.fp", F.col("fc").alias("node")).distinct()
+    roots = connected_components(_dealt_links(variant_index(nodes, rules.max_bits), _rule(rules.max_bits, rules.check_bits)), rows=marked.count())
+    tops = marked.groupBy("fc").agg(F.min("doc_id").alias("least")).join(roots, F.col("fc") == F.col("node"), "left").select("fc", "least", F.coalesce("root", "fc").alias("root"))
+    tops = store(tops, "similar-roots", marked.count())
+    first = tops.groupBy("root").agg(F.min("least").alias("component_id"))
+    return marked.join(tops.join(first, "root").select("fc", "component_id"), "fc").select("doc_id", "component_id")
+
+
+def drop_near_duplicates(docs: DataFrame, rules: SimilarityRules | None = None) -> DataFrame:
+    """The documents, of each group of similar ones the one of smallest doc_id, with the columns of ``docs``.
 
     Rows that repeat a doc_id stay or go together, and rows without one stay.
     """
-    gone = near_duplicates(docs, width=width, max_bits=max_bits, seed=seed).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
+    gone = similar_groups(docs, rules).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(docs.columns)

@@ -13,7 +13,7 @@ from gridweave.llm import mixing
 from gridweave.llm.components import connected_components
 from gridweave.llm.decontaminate import find_benchmark_windows, remove_benchmark
 from gridweave.llm.quality_rules import WORD, apply_quality_rules, beta_prior
-from gridweave.llm.simhash import _search, drop_near_duplicates, fingerprint, near_duplicates, segments
+from gridweave.llm.simhash import _search, drop_near_duplicates, fingerprint, near_duplicates, segments, similar_groups
 from gridweave.llm.token_counts import count_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -72,10 +72,10 @@ def test_op1_dense_and_chained_fingerprints(spark):
         m = segments(bits)
         assert len(m) == bits // 2 + 1 and sum(n for _, n in m) == 64
     fps = np.unique(np.array([0x1234 ^ sum(1 << int(b) for b in rng.choice(64, 3, replace=False)) for _ in range(400)] + list(rng.integers(0, 1 << 63, 200)), np.uint64))
-    from gridweave.llm.simhash import _links, variant_index
+    from gridweave.llm.simhash import _dealt_links, _rule, variant_index
 
     table = spark.createDataFrame([(int(x),) for x in fps.view(np.int64)], "fp long")
-    links = variant_index(table, 4).repartition("seg_bit", "rest").sortWithinPartitions("seg_bit", "rest").mapInArrow(lambda it: _links(it, 4), "a long, b long")
+    links = _dealt_links(variant_index(table, 4), _rule(4))
     got = {r.node: r.root for r in connected_components(links).collect()}
     top = {int(x): int(x) for x in fps}
 
@@ -247,7 +247,38 @@ def test_op10_whole_mix(spark, docs, rows):
 def test_search_finds_all_components():
     import numpy as np
 
+    from gridweave.llm.simhash import _rule
+
     fp = np.array([0, 1, 3, 7 << 40, (7 << 40) | 1, 1 << 63], np.uint64)
-    seg_of = np.array([((1 << n) - 1) << low for low, n in segments(4)], np.uint64)
-    a, b = _search(fp, 0, 4, seg_of, np.array([low for low, _ in segments(4)]))
+    a, b = _search([fp], np.array([0]), _rule(4))
     assert len(a) == len(b) and fingerprint("") == 0
+
+
+def test_similar_groups_against_jaccard(spark):
+    """Pairs of 0.8 or more share a group, nearly all of them; what shares a group is chained by likeness."""
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
+    rng = __import__("random").Random(8)
+    base = [t for _, t in rows if 60 < len(t.split()) < 400][:60]
+    for i, t in enumerate(base):
+        words = t.split()
+        for _ in range(max(1, len(words) // 60)):
+            words[rng.randrange(len(words))] = "changed%d" % rng.randrange(10**6)
+        rows.append((20_000 + i, " ".join(words)))
+    shingles = {}
+    for i, t in rows:
+        w = t.lower().split()
+        shingles[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
+    by = {}
+    for i, s in shingles.items():
+        for x in s:
+            by.setdefault(x, []).append(i)
+    shared = Counter((a, b) for ids in by.values() if 1 < len(ids) < 80 for a, b in combinations(sorted(ids), 2))
+    like = {p: n / (len(shingles[p[0]]) + len(shingles[p[1]]) - n) for p, n in shared.items()}
+    group = {r.doc_id: r.component_id for r in similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    near = [p for p, j in like.items() if j >= 0.8]
+    assert len(near) > 80 and sum(group[a] == group[b] for a, b in near) >= 0.95 * len(near)
+    best = {}
+    for (a, b), j in like.items():
+        best[a], best[b] = max(best.get(a, 0), j), max(best.get(b, 0), j)
+    sizes = Counter(group.values())
+    assert all(best.get(i, 0) > 0.4 for i, g in group.items() if sizes[g] > 1)
