@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import store
+from gridweave.llm.common import map_batches, store
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -42,7 +42,7 @@ def connected_components(links: DataFrame, most_rounds: int = 60, rows: int | No
     are ones that adaptive execution splits when a centre is hot.  No links give an empty result.  ``rows``
     is about how many links there are, if known.
     """
-    now = store(links.where("a <> b").select("a", "b").distinct().mapInArrow(_forest, "a long, b long"), "cc", rows)
+    now = store(map_batches(links.where("a <> b").select("a", "b").distinct(), _forest, "a long, b long"), "cc", rows)
     mark = None
     for _ in range(most_rounds):
         seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a") % 1000003)).first()

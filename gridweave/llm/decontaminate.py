@@ -17,11 +17,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import ascii_lower, store
+from gridweave.llm.common import ascii_lower, map_batches, store
 
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 WORD_SQL = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 _LOWER = {c: c + 32 for c in range(65, 91)}
+#: Benchmark text in bytes up to which the window set is broadcast; as Python objects it is some ten times larger.
+MAX_BROADCAST = 8 << 20
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -85,19 +87,18 @@ def _rolling(ids: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
-def find_benchmark_windows(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_broadcast_bytes: int = 64 << 20, *, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
+def find_benchmark_windows(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_broadcast_bytes: int = MAX_BROADCAST, *, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
     """One row a document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated, items and spans.
 
     A window is ``width`` consecutive words of an item; an item of fewer words, but not none, is one
     window.  ``items`` are the ids of items with an occurring window, sorted as strings; ``spans`` are
     the maximal covered word ranges, from and to (exclusive).  Null text has no words; a null or
     wordless item has no window; repeated documents and items stay; empty tables give no hits or no
-    rows; other columns are ignored.  A benchmark of up to ``max_broadcast_bytes`` of text is broadcast.
+    rows; other columns are ignored.  A benchmark of up to ``max_broadcast_bytes`` of text is broadcast, a larger one is joined by its windows.
     """
-    bench = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).cast("string").alias("text")).where("item_id is not null and text is not null")
+    bench = _items(benchmark, item_id, item_text)
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    size = bench.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
-    if size > max_broadcast_bytes:
+    if _size(bench) > max_broadcast_bytes:
         return _joined(rows, bench, width)
     windows = WindowSet([tuple(r) for r in bench.collect()], width)
     shared = docs.sparkSession.sparkContext.broadcast(windows)
@@ -109,11 +110,10 @@ def find_benchmark_windows(docs: DataFrame, benchmark: DataFrame, width: int = 1
             out = []
             for t in batch.column(1):
                 hit, met = have.scan(words := words_of(t.as_py()))
-                edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
-                out.append((len(words), int(hit.sum()), sorted({have.items[i] for i in met}), [{"from": a, "to": b} for a, b in edge.reshape(-1, 2).tolist()]))
+                out.append((len(words), int(hit.sum()), sorted({have.items[i] for i in met}), [{"from": a, "to": b} for a, b in _edges(hit)]))
             yield _batch(batch.column(0), out)
 
-    return rows.mapInArrow(run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
+    return map_batches(rows, run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
 
 
 SCHEMA = "n_words long, n_hit long, n_items long, items_sha256 string, items array<string>, spans array<struct<`from`: long, `to`: long>>"
@@ -162,26 +162,45 @@ def _joined(rows: DataFrame, bench: DataFrame, width: int) -> DataFrame:
                     cover[x["at"]] += 1
                     cover[x["at"] + x["n"]] -= 1
                 hit = np.cumsum(cover)[:-1] > 0
-                edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
-                made.append((n_words, int(hit.sum()), sorted(items or []), [{"from": a, "to": b} for a, b in edge.reshape(-1, 2).tolist()]))
+                made.append((n_words, int(hit.sum()), sorted(items or []), [{"from": a, "to": b} for a, b in _edges(hit)]))
             yield _batch(batch.column(0), made)
 
-    return out.select("doc_id", "n_words", "at", "items").mapInArrow(run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
+    return map_batches(out.select("doc_id", "n_words", "at", "items"), run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
 
 
-def remove_benchmark(docs: DataFrame, benchmark: DataFrame, width: int = 10, *, spans: bool = False, max_hit_fraction: float = 0.0) -> DataFrame:
+def _items(benchmark: DataFrame, item_id: str = "item_id", text: str = "text") -> DataFrame:
+    return benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(text).cast("string").alias("text")).where("item_id is not null and text is not null")
+
+
+def _size(bench: DataFrame) -> int:
+    return bench.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
+
+
+def remove_benchmark(docs: DataFrame, benchmark: DataFrame, width: int = 10, *, spans: bool = False, max_hit_fraction: float = 0.0, max_broadcast_bytes: int = MAX_BROADCAST) -> DataFrame:
     """The documents without benchmark text, with the columns of ``docs``.
 
     By default a document with more than ``max_hit_fraction`` of its words hit goes as a whole.  With
-    ``spans`` no document goes, but every maximal covered span is cut from its text.  The scan runs
-    in the same pass over the rows, so no text is shuffled.  A benchmark beyond the broadcast bound
-    is a matter of ``find_benchmark_windows`` and is refused here.
+    ``spans`` no document goes, but every maximal covered span is cut from its text.  With a broadcast set
+    the scan runs in one pass over the rows and no text is shuffled; a larger benchmark is joined.
     """
-    bench = benchmark.select(F.col("item_id").cast("string"), F.col("text").cast("string")).where("item_id is not null and text is not null")
-    if (bench.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0) > 64 << 20:
-        raise ValueError("the benchmark is too large to broadcast; join find_benchmark_windows instead")
+    bench, place, columns = _items(benchmark), docs.columns.index("text"), docs.columns
+    if _size(bench) > max_broadcast_bytes:
+        rows = store(docs.withColumn("_id", F.expr("uuid()")), "decon-docs")
+        found = _joined(rows.select(F.col("_id").alias("doc_id"), F.col("text").cast("string").alias("text")), bench, width)
+        found = found.select(F.col("doc_id").alias("_id"), "n_words", "n_hit", F.col("spans").alias("_spans")).where("n_hit > 0")
+        if not spans:
+            return rows.join(found.where(F.col("n_hit") > max_hit_fraction * F.col("n_words")), "_id", "left_anti").select(columns)
+        hit = rows.join(found.select("_id", "_spans"), "_id", "left").select(*columns, "_spans")
+
+        def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                out = list(batch.columns[:-1])
+                texts = zip(out[place].to_pylist(), batch.column(len(out)).to_pylist(), strict=True)
+                out[place] = pa.array([_cut(t, [(x["from"], x["to"]) for x in s]) if s else t for t, s in texts], batch.schema.field(place).type)
+                yield pa.RecordBatch.from_arrays(out, names=columns)
+
+        return map_batches(hit, cut, docs.schema)
     shared = docs.sparkSession.sparkContext.broadcast(WindowSet([tuple(r) for r in bench.collect()], width))
-    place = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         have = shared.value
@@ -191,20 +210,25 @@ def remove_benchmark(docs: DataFrame, benchmark: DataFrame, width: int = 10, *,
                 text = t.as_py()
                 hit, _ = have.scan(words_of(text))
                 keep.append(spans or int(hit.sum()) <= max_hit_fraction * len(hit))
-                texts.append(_cut(text, hit) if spans and hit.any() else text)
-            columns = list(batch.columns)
-            columns[place] = pa.array(texts, batch.schema.field(place).type)
-            yield pa.RecordBatch.from_arrays(columns, schema=batch.schema).filter(pa.array(keep, pa.bool_()))
+                texts.append(_cut(text, _edges(hit)) if spans and hit.any() else text)
+            out = list(batch.columns)
+            out[place] = pa.array(texts, batch.schema.field(place).type)
+            yield pa.RecordBatch.from_arrays(out, schema=batch.schema).filter(pa.array(keep, pa.bool_()))
+
+    return map_batches(docs, run, docs.schema)
+
 
-    return docs.mapInArrow(run, docs.schema)
+def _edges(hit: np.ndarray) -> list[tuple[int, int]]:
+    """Maximal runs of hit words, from and to."""
+    edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]])))
+    return [(a, b) for a, b in edge.reshape(-1, 2).tolist()]
 
 
-def _cut(text: str, hit: np.ndarray) -> str:
-    """The text without the stretches from the first to the last word of each covered span."""
+def _cut(text: str, spans: list[tuple[int, int]]) -> str:
+    """The text without the stretches from the first to the last word of each span."""
     places = [m.span() for m in WORD.finditer(text.translate(_LOWER))]
-    edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.view(np.int8), [0]]))).reshape(-1, 2)
     out, at = [], 0
-    for a, b in edge.tolist():
+    for a, b in spans:
         out.append(text[at : places[a][0]])
         at = places[b - 1][1]
     return "".join([*out, text[at:]])

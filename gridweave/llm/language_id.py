@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridweave.llm.common import map_batches
+
 WINDOW = 64
 #: Windows that go through the network together.
 LANES = 2048
@@ -253,7 +255,7 @@ def draw_sample(docs: DataFrame, settings: Training | None = None) -> list[tuple
                 out.append((lang, u, [raw[s : s + WINDOW] for s in starts if raw]))
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate((pa.string(), pa.float64(), pa.list_(pa.binary())))], ["lang", "u", "windows"])
 
-    rows = sorted(picked.mapInArrow(run, "lang string, u double, windows array<binary>").collect(), key=lambda r: (r[0], r[1], r[2]))
+    rows = sorted(map_batches(picked, run, "lang string, u double, windows array<binary>").collect(), key=lambda r: (r[0], r[1], r[2]))
     out, taken = [], {}
     for lang, _, windows in rows:
         taken[lang] = taken.get(lang, 0) + 1
@@ -278,7 +280,7 @@ def identify_languages(docs: DataFrame, net: BiGRU | None = None, settings: Trai
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64())], ["doc_id", "lang_pred", "score"])
 
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 5 == 0, F.lit(False))
-    out = rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, lang_pred string, score double")
+    out = map_batches(rows, run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, lang_pred string, score double")
     return out.select("doc_id", held.alias("held_out"), "lang_pred", "score")
 
 
@@ -293,4 +295,4 @@ def keep_identified(docs: DataFrame, min_score: float = 0.3, net: BiGRU | None =
             got = Labeller(shared.value).predict(batch.column(place).to_pylist())
             yield batch.filter(pa.array([lang != UNKNOWN and score >= min_score for lang, score in got], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_batches(docs, run, docs.schema)

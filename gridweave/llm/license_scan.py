@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from gridweave.llm.common import map_batches
+
 from gridweave.llm.decontaminate import words_of
 
 # Phrases of the base labels.
@@ -146,7 +148,7 @@ def document_frequencies(docs: DataFrame, vocab: dict[str, int], text: str = "te
                 got[""] += 1
         yield pa.RecordBatch.from_arrays([pa.array(list(got), pa.string()), pa.array(list(got.values()), pa.int64())], ["word", "n"])
 
-    rows = docs.select(F.col(text).cast("string").alias("text")).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()
+    rows = map_batches(docs.select(F.col(text).cast("string").alias("text")), run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()
     found = {r["word"]: r["n"] for r in rows}
     return found, found.pop("", 0)
 
@@ -173,4 +175,4 @@ def scan_licenses(docs: DataFrame, index: TemplateIndex | None = None, rules: Sc
             out = [shared.value.scan(t.as_py(), rules) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([x[i] for x in out], k) for i, k in enumerate(kinds))], names)
 
-    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {SCHEMA}")
+    return map_batches(rows, run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {SCHEMA}")

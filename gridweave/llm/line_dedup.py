@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import store
+from gridweave.llm.common import map_batches, store
 
 BLANKS = " \t\n\x0b\x0c\r"
 EDGES = r"^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$"
@@ -36,7 +36,7 @@ class LineRules:
     #: copied to many sites survives once; False removes it everywhere.
     keep_first: bool = True
     #: Up to so many boilerplate lines go to the executors by broadcast; more are joined.
-    broadcast_lines: int = 500_000
+    broadcast_lines: int = 200_000
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
@@ -134,7 +134,7 @@ def dedup_lines(docs: DataFrame, rules: LineRules | None = None) -> DataFrame:
             columns[place] = pa.array([None if (t := x.as_py()) is None else shared.value.cut(i, t)[2] for i, x in zip(columns[ids].to_pylist(), columns[place], strict=True)], batch.schema.field(place).type)
             yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_batches(docs, run, docs.schema)
 
 
 def line_report(docs: DataFrame, rules: LineRules | None = None) -> DataFrame:
@@ -158,4 +158,4 @@ def line_report(docs: DataFrame, rules: LineRules | None = None) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x[0] for x in out], pa.int64()), pa.array([len(x[1]) for x in out], pa.int64()), pa.array([x[1] for x in out], pa.list_(pa.int32())), pa.array(digests, pa.string())], ["doc_id", "n_lines", "n_removed", "removed", "kept_sha256"])
 
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_lines long, n_removed long, removed array<int>, kept_sha256 string")
+    return map_batches(rows.select("doc_id", "text"), run, f"doc_id {kind}, n_lines long, n_removed long, removed array<int>, kept_sha256 string")

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import store
+from gridweave.llm.common import map_batches, store
 from gridweave.llm.components import connected_components
 
 #: So many shingles are counted at a time, whatever the length of a text.
@@ -60,7 +60,7 @@ def _fingerprints(batches: Iterator[pa.RecordBatch], width: int, seed: int) -> I
 def fingerprints(docs: DataFrame, width: int = 4, seed: int = 42, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id and fp (the fingerprint as a signed long) of every row."""
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    return rows.mapInArrow(partial(_fingerprints, width=width, seed=seed), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, fp long")
+    return map_batches(rows, partial(_fingerprints, width=width, seed=seed), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, fp long")
 
 
 def segments(max_bits: int) -> list[tuple[int, int]]:
@@ -179,7 +179,7 @@ def _search(fps: list[np.ndarray], key: np.ndarray, rule: _Rule) -> tuple[np.nda
 
 def _dealt_links(index: DataFrame, rule: _Rule) -> DataFrame:
     """Links a, b of an index, found where equal keys meet."""
-    return index.repartition("key").sortWithinPartitions("key").mapInArrow(partial(_links, rule=rule), "a long, b long")
+    return map_batches(index.repartition("key").sortWithinPartitions("key"), partial(_links, rule=rule), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed: int = 42, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -275,7 +275,7 @@ def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> Dat
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(made[:, i])) for i in range(len(names)))], ["doc_id", *names])
 
     kind = rows.schema["doc_id"].dataType.simpleString()
-    marked = store(rows.mapInArrow(run, f"doc_id {kind}, {', '.join(f'{n} long' for n in names)}"), "similar")
+    marked = store(map_batches(rows, run, f"doc_id {kind}, {', '.join(f'{n} long' for n in names)}"), "similar")
     parts = F.explode(F.array(*[F.struct(F.lit(t).alias("part"), F.col(f"f{t}").alias("fp")) for t in range(rules.tables)]))
     nodes = marked.select(*names).distinct().select(parts.alias("x"), "fc").select("x.part", "x.fp", F.col("fc").alias("node")).distinct()
     roots = connected_components(_dealt_links(variant_index(nodes, rules.max_bits), _rule(rules.max_bits, rules.check_bits)), rows=marked.count())

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridweave.llm.bwt_merge import repeated_intervals
-from gridweave.llm.common import store
+from gridweave.llm.common import map_batches, store
 from gridweave.llm.substring_scan import GRAM, WIDTH, blocks_of, mix, scan_block
 
 COVER = 255  # in the place of an anchor's offset: the row is a covered stretch
@@ -109,7 +109,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[pa.R
 def _hot_anchors(rows: DataFrame, rules: SubstringRules) -> np.ndarray:
     """Anchors that seem to have more than hot_pieces pieces, from one text in hot_sample; only the route depends on them."""
     some = rows.where(F.pmod(F.xxhash64("row"), F.lit(rules.hot_sample)) == 0).select("row", "text")
-    pieces = some.mapInArrow(lambda it: _pieces(it, np.zeros(0, np.uint64)), PIECE).where(F.col("rel") != COVER)
+    pieces = map_batches(some, lambda it: _pieces(it, np.zeros(0, np.uint64)), PIECE).where(F.col("rel") != COVER)
     counted = pieces.groupBy("anchor").count().where(F.col("count") * rules.hot_sample > rules.hot_pieces)
     found = counted.orderBy(F.desc("count"), "anchor").limit(rules.most_hot).collect()
     return np.sort(np.array([r["anchor"] for r in found], np.int64).view(np.uint64))
@@ -318,12 +318,12 @@ def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> D
     rules = rules or SubstringRules()
     hot = _hot_anchors(rows, rules)
     shared = rows.sparkSession.sparkContext.broadcast(hot)
-    pieces = rows.select("row", "text").mapInArrow(lambda it: _pieces(it, shared.value), PIECE)
+    pieces = map_batches(rows.select("row", "text"), lambda it: _pieces(it, shared.value), PIECE)
     met = pieces.repartition("anchor").sortWithinPartitions("anchor", "content", "row", "lo")
-    settled = met.mapInArrow(_settled, STRETCH)
+    settled = map_batches(met, _settled, STRETCH)
     by_row = settled.groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
-    texts = rows.join(by_row, "row", "left").select("row", "text", "doc_id", "pieces").mapInArrow(_fetch, TEXT)
-    found = texts.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(lambda it: _compare(it, rules), STRETCH)
+    texts = map_batches(rows.join(by_row, "row", "left").select("row", "text", "doc_id", "pieces"), _fetch, TEXT)
+    found = map_batches(texts.repartition("anchor").sortWithinPartitions("anchor"), lambda it: _compare(it, rules), STRETCH)
     return found.select("row", "lo", "n")
 
 
@@ -340,4 +340,4 @@ def dedup_substrings(docs: DataFrame, rules: SubstringRules | None = None) -> Da
     covers = covered_stretches(rows, rules).groupBy("row").agg(F.collect_list(F.struct("lo", "n")).alias("covers"))
     joined = rows.join(covers, "row", "left").select("row", "text", "doc_id", "covers")
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return joined.mapInArrow(_removed, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, spans array<struct<`from`: long, `to`: long>>, kept_sha256 string")
+    return map_batches(joined, _removed, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, spans array<struct<`from`: long, `to`: long>>, kept_sha256 string")

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import shared_dir, store
+from gridweave.llm.common import map_batches, shared_dir, store
 
 # Fixed values of the archive format and of base32.
 END = "\r\n"
@@ -161,7 +161,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
     anything, the record mark included.
     """
     raw = spark.read.option("lineSep", MARK).text(path).select(F.col("value").cast("binary").alias("value"), F.col("_metadata.file_path").alias("file"))
-    return raw.mapInArrow(_captures, CAPTURE)
+    return map_batches(raw, _captures, CAPTURE)
 
 
 class LoserTree:
@@ -230,7 +230,7 @@ def merge_index(captures: DataFrame, rules: ArchiveRules | None = None) -> DataF
     runs = store(captures.withColumn("url_key", url_key(F.col("target"))), "warc-runs")
     ranges = max(runs.sparkSession.sparkContext.defaultParallelism, -(-runs.count() // rules.captures_per_merge))
     cut = runs.repartitionByRange(ranges, "url_key", "date", F.col("page_id").asc_nulls_last(), "file", "offset")
-    return cut.sortWithinPartitions("file", "url_key", "date", F.col("page_id").asc_nulls_last(), "offset").mapInArrow(_merged, runs.schema)
+    return map_batches(cut.sortWithinPartitions("file", "url_key", "date", F.col("page_id").asc_nulls_last(), "offset"), _merged, runs.schema)
 
 
 def archive_pages(pages: DataFrame, rules: ArchiveRules | None = None) -> DataFrame:

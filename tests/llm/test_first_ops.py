@@ -196,6 +196,9 @@ def test_op8_both_ways(spark, docs):
     cut = remove_benchmark(small, bench, spans=True)
     assert cut.count() == small.count() and cut.where("doc_id = 50000").first().text.startswith("before ")
     assert items[3][1][:40] not in cut.where("doc_id = 50000").first().text
+    pairs = lambda d: Counter((r.doc_id, r.text) for r in d.collect())
+    assert pairs(remove_benchmark(small, bench, max_broadcast_bytes=0)) == pairs(clean)
+    assert pairs(remove_benchmark(small, bench, spans=True, max_broadcast_bytes=0)) == pairs(cut)
 
 
 def highest_quotients(weights, seats, caps):
