@@ -220,3 +220,22 @@ def test_filters_and_columns_reach_the_scan(spark):
     out = grid_join(frames, {"custkey": 2, "orderkey": 2}).select("custkey", "orderkey")
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<l_orderkey:bigint>" in plan and "PushedFilters: [IsNotNull(l_orderkey)]" in plan
+
+
+def test_bucket_functions_of_the_user(spark, triangle):
+    from gridweave.functions.pandas_cells import cell_by, load_skew
+
+    shares = {"a": 3, "b": 4}
+    by = {"a": lambda v: v * 7 + 1, "b": lambda v: v}
+    got = triangle["R"].select("a", "b", cell_by(by, shares).alias("cell")).collect()
+    assert all(r.cell == (r.a * 7 + 1) % 3 + 3 * (r.b % 4) for r in got)
+    loads = cell_load(triangle, {"a": 2, "b": 2, "c": 2})
+    want = loads.agg(F.max("rows") / F.avg("rows")).first()[0]
+    assert loads.agg(load_skew("rows")).first()[0] == pytest.approx(want)
+
+
+def test_sorted_aggregation_where_hashing_cannot(spark, triangle):
+    """A buffer that is not of fixed width is aggregated by sorting, above the cells as elsewhere."""
+    out = grid_join(triangle, {"a": 2, "b": 2, "c": 2}).groupBy("a").agg(F.max(F.col("b").cast("string")).alias("m"))
+    assert "SortAggregate" in out._jdf.queryExecution().executedPlan().toString()
+    assert out.count() > 0
