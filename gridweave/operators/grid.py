@@ -11,7 +11,7 @@ import math
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -156,13 +156,15 @@ def grid_join(
     order: Sequence[str] | None = None,
     keep_cell: bool = False,
     early_distinct: bool = False,
+    observe: dict[str, Observation] | None = None,
 ) -> DataFrame:
     """Natural join of the frames on the columns they share, in a grid of prod(shares) cells.
 
     The result is a bag like that of the plain join: each combination of rows that agree appears once.
     ``local`` chooses sorting, which spills, or hashing inside the cells, or leaves it to Spark (``auto``),
     which may broadcast an input that has been dealt out already; ``early_distinct`` removes duplicates from each
-    input first, for results that are sets.  Only inner joins are offered: an outer or as-of join would
+    input first, for results that are sets.  ``observe`` is filled with an Observation for each input that is
+    dealt out, whose ``rows`` after an action are the rows shipped.  Only inner joins are offered: an outer or as-of join would
     repeat unmatched rows in every copy's cell.
     """
     if local not in LOCAL:
@@ -189,7 +191,11 @@ def grid_join(
             whole.add(name)
             dealt[name] = F.broadcast(df)
             continue
-        dealt[name] = replicate(df, shares, bucket).repartitionById(cells, "cell")
+        copies = replicate(df, shares, bucket)
+        if observe is not None:
+            observe[name] = Observation()
+            copies = copies.observe(observe[name], F.count(F.lit(1)).alias("rows"))
+        dealt[name] = copies.repartitionById(cells, "cell")
     order = [r for r in order if r not in whole] + [r for r in order if r in whole]
     if len(whole) == len(frames):
         raise ValueError("a grid needs a relation that holds one of its attributes")

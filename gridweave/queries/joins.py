@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from gridweave.operators.cascade import cascade_join
 from gridweave.operators.grid import count_rows, grid_join, grid_join_tagged, grid_join_with_heavy, heavy_values, plan_grid, semijoin_reduce, square_grid_join, two_way_join
+from gridweave.operators.verify import bag_difference
 from gridweave.plans.explain import multiway_sql
 from gridweave.registry import query
 from gridweave.sources import workloads as w
@@ -270,9 +271,7 @@ def grid_triangle_reduced(spark, sf_dir):
 @query("verify_grid_equals_cascade", f"SELECT 0::BIGINT AS only_grid, 0::BIGINT AS only_cascade, count(*) AS rows FROM ({CYCLE4_SQL})")
 def verify_grid_equals_cascade(spark, sf_dir):
     f = w.four_cycle(spark, sf_dir)
-    grid, cascade = optimal(f), cascade_join(f)
-    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
-    return count(grid.exceptAll(cascade), "only_grid").crossJoin(count(cascade.exceptAll(grid), "only_cascade")).crossJoin(count(grid, "rows"))
+    return bag_difference(optimal(f), cascade_join(f)).withColumnsRenamed({"only_left": "only_grid", "only_right": "only_cascade"})
 
 
 @query("sql_triangle", TRIANGLE_SQL)

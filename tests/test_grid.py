@@ -239,3 +239,15 @@ def test_sorted_aggregation_where_hashing_cannot(spark, triangle):
     out = grid_join(triangle, {"a": 2, "b": 2, "c": 2}).groupBy("a").agg(F.max(F.col("b").cast("string")).alias("m"))
     assert "SortAggregate" in out._jdf.queryExecution().executedPlan().toString()
     assert out.count() > 0
+
+
+def test_observed_shipment_is_the_predicted_one(spark, triangle):
+    from gridweave.operators.verify import same_bag
+
+    shares, seen = {"a": 2, "b": 3, "c": 4}, {}
+    out = grid_join(triangle, shares, observe=seen)
+    assert same_bag(out, cascade_join(triangle)) is True
+    out.count()
+    want = cost_expression(spec_of_frames(triangle, count_rows(triangle)), tuple(shares)).terms(shares)
+    assert {n: o.get["rows"] for n, o in seen.items()} == want
+    assert not same_bag(out, out.limit(3))
