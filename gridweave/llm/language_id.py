@@ -83,23 +83,37 @@ class BiGRU:
             state = after
         return out
 
-    def probabilities(self, ids: np.ndarray, live: np.ndarray) -> np.ndarray:
-        """Sum over the live bytes of each lane of the label probabilities: (lanes, languages)."""
+    def by_step(self, ids: np.ndarray, live: np.ndarray) -> Iterator[np.ndarray]:
+        """The label probabilities of one byte of every lane after another: (lanes, languages) each."""
         h = self.hidden
         forward, backward = self._run(ids, live, "f"), self._run(ids, live, "b")
-        total = np.zeros((ids.shape[1], len(self.languages)), np.float32)
-        whole = bool(live.all())
         for t in range(ids.shape[0]):
             y = forward[t] @ self.p["v"][:h]
             y += backward[t] @ self.p["v"][h:]
             y += self.p["c"]
             np.exp(y, out=y)  # bounded states and a small v keep this in range
             y /= y.sum(axis=1, keepdims=True)
+            yield y
+
+    def probabilities(self, ids: np.ndarray, live: np.ndarray) -> np.ndarray:
+        """Sum over the live bytes of each lane of the label probabilities: (lanes, languages)."""
+        total = np.zeros((ids.shape[1], len(self.languages)), np.float32)
+        whole = bool(live.all())
+        for t, y in enumerate(self.by_step(ids, live)):
             if not whole:
                 y *= live[t][:, None]
             total += y
         return total
 
+    def label_bytes(self, text: str) -> list[str]:
+        """The most probable language at every byte of a text."""
+        raw = text.encode("utf-8", "surrogatepass")
+        if not raw:
+            return []
+        ids, live, _ = lay_out([raw])
+        best = np.stack([y.argmax(axis=1) for y in self.by_step(ids, live)])
+        return [self.languages[i] for i in best.T.ravel()[: len(raw)].tolist()]
+
     def gradients(self, ids: np.ndarray, live: np.ndarray, label: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
         """Mean cross-entropy over live bytes and its gradients, by backpropagation through time."""
         h, p = self.hidden, self.p

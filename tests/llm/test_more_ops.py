@@ -157,6 +157,10 @@ def test_op7_held_out_accuracy_and_odd_rows(spark):
 
 def test_op7_rounds_do_not_change_predictions():
     net = lid.BiGRU(["a", "b"], seed=3)
+    labels = net.label_bytes("déjà vu " * 30)
+    assert len(labels) == len(("déjà vu " * 30).encode()) and net.label_bytes("") == []
+    plain = "deja vu " * 30  # windows fall on characters
+    assert net.label_bytes(plain)[: lid.WINDOW] == net.label_bytes(plain[: lid.WINDOW])
     texts = ["abc " * 100, None, "x" * 300_000, "déjà vu", "y" * (lid.WINDOW * lid.LANES)]
     alone = [lid.Labeller(net).predict([t])[0] for t in texts]
     assert [x[0] for x in alone] == [x[0] for x in lid.Labeller(net).predict(texts)]
