@@ -25,6 +25,8 @@ from gridweave.plans.spec import JoinSpec
 LOCAL = {"merge": "merge", "shuffle_hash": "shuffle_hash", "auto": None}
 #: A relation without a grid attribute goes to every cell; up to this estimated size it is broadcast instead.
 BROADCAST_BYTES = 64 << 20
+#: Up to so many predicted rows of any input in a cell, hash tables are built; beyond, cells are sorted, which spills.
+HASH_ROWS = 500_000
 
 
 def shared_columns(frames: Mapping[str, DataFrame]) -> list[str]:
@@ -136,6 +138,12 @@ class GridPlan:
     def shipped(self) -> float:
         return cost_expression(self.spec, tuple(self.shares)).evaluate(self.shares)
 
+    @property
+    def local(self) -> str:
+        """How to join inside the cells, by the largest predicted part of an input in one of them."""
+        terms = cost_expression(self.spec, tuple(self.shares)).terms(self.shares)
+        return "shuffle_hash" if max(terms.values()) <= HASH_ROWS * self.cells else "merge"
+
 
 def plan_grid(frames: Mapping[str, DataFrame], k: int, sizes: Mapping[str, float] | None = None, rounding: str = "exact", weights: str = "rows") -> GridPlan:
     """Optimise the shares for these inputs and round them."""
@@ -214,9 +222,12 @@ def grid_join(
 
 
 def optimal_grid_join(frames: Mapping[str, DataFrame], k: int, sizes: Mapping[str, float] | None = None, **how) -> DataFrame:
-    """Grid join with optimised shares; a join without shared attributes is refused by the planner's shares being empty."""
+    """Grid join with optimised shares, hashing or sorting inside the cells as their predicted sizes allow.
+
+    ``sizes`` must be rows, or be left out to have the rows counted.
+    """
     plan = plan_grid(frames, k, sizes)
-    return grid_join(frames, plan.shares, **how)
+    return grid_join(frames, plan.shares, **{"local": plan.local, **how})
 
 
 def two_way_join(left: DataFrame, right: DataFrame, on: str, k: int, local: str = "shuffle_hash") -> DataFrame:

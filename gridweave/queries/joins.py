@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridweave.operators.cascade import cascade_join
-from gridweave.operators.grid import count_rows, grid_join, grid_join_tagged, grid_join_with_heavy, heavy_values, plan_grid, semijoin_reduce, square_grid_join, two_way_join
+from gridweave.operators.grid import count_rows, grid_join_tagged, grid_join_with_heavy, heavy_values, optimal_grid_join, plan_grid, semijoin_reduce, square_grid_join, two_way_join
 from gridweave.operators.verify import bag_difference
 from gridweave.plans.explain import multiway_sql
 from gridweave.registry import query
@@ -46,7 +46,7 @@ def square_grid_chain3(spark, sf_dir):
 
 
 def optimal(frames, k=K, **how) -> DataFrame:
-    return grid_join(frames, plan_grid(frames, k).shares, **how)
+    return optimal_grid_join(frames, k, **how)
 
 
 @query("grid_chain3", CHAIN3_SQL)
@@ -80,6 +80,11 @@ def grid_triangle_hash(spark, sf_dir):
     return optimal(triangle(spark, sf_dir), local="shuffle_hash")
 
 
+@query("grid_triangle_sort", TRIANGLE_SQL)
+def grid_triangle_sort(spark, sf_dir):
+    return optimal(triangle(spark, sf_dir), local="merge")
+
+
 @query("cascade_triangle", TRIANGLE_SQL)
 def cascade_triangle(spark, sf_dir):
     return cascade_join(triangle(spark, sf_dir), ["R", "S", "T"])

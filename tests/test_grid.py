@@ -159,6 +159,7 @@ def test_optimal_plan_beats_equal_shares(spark):
     cost = cost_expression(plan.spec, ("part", "supp", "nation"))
     assert plan.cells == 64 and plan.shipped <= cost.evaluate({"part": 4, "supp": 4, "nation": 4})
     assert plan.shipped >= plan.real.cost * (1 - 1e-9)
+    assert plan.local == "shuffle_hash" and plan_grid(frames, 64, {"ps": 1e9, "sn": 1e6, "pn": 1e9}).local == "merge"
     near = plan_grid(frames, 64, rounding="near")
     assert abs(near.cells - 64) <= 16
     assert set(count_rows(frames, "bytes")) == set(frames)
