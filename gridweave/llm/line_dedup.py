@@ -57,8 +57,10 @@ def boilerplate_lines(docs: DataFrame, rules: LineRules | None = None) -> DataFr
     spread = store(spread.where(F.col("sites") >= np.floor(t * (1 - error))), "line-spread")
     sure = spread.where(F.col("sites") > np.ceil(t * (1 + error)))
     near = spread.where(F.col("sites") <= np.ceil(t * (1 + error)))
-    keys = near.select("k1", "k2")
-    if near.count() <= rules.broadcast_lines:
+    keys, doubtful = near.select("k1", "k2"), near.count()
+    if not doubtful:  # no second pass over the lines
+        return sure.select("k1", "k2", "doc_id", "at")
+    if doubtful <= rules.broadcast_lines:
         keys = F.broadcast(keys)
     exact = keyed.join(keys, ["k1", "k2"]).groupBy("k1", "k2").agg(F.countDistinct("site").alias("exact")).where(F.col("exact") >= t)
     held = near.join(exact, ["k1", "k2"], "left_semi")

@@ -59,4 +59,14 @@ m AS (SELECT b.*, coalesce(sites >= 10 AND first <> {'d': doc_id, 'i': i}, false
 SELECT doc_id, count(*) FILTER (WHERE bare <> '') AS n_lines, count(*) FILTER (WHERE gone) AS n_removed, sha256(coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (WHERE NOT gone), '')) AS kept_sha256
 FROM m GROUP BY doc_id"""
 
-ORACLES = {"op4_quality_rules": OP4, "op6_warc_archives": OP6, "op8_benchmark_decontamination": OP8, "op9_line_dedup": OP9}
+OP3 = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, strlen(coalesce(text, ''))::BIGINT AS n FROM documents),
+p AS (SELECT doc_id, h, n, unnest(range(0, n)) AS i FROM d),
+w AS (SELECT doc_id, i, CASE WHEN i + 100 <= n THEN substr(h, 2 * i + 1, 200) END AS s, substr(h, 2 * i + 1, 2) AS b FROM p),
+f AS (SELECT doc_id, i, b, s IS NOT NULL AND row_number() OVER (PARTITION BY s ORDER BY doc_id, i) > 1 AS dup FROM w),
+c AS (SELECT doc_id, i, b, max(CASE WHEN dup THEN i END) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN 99 PRECEDING AND CURRENT ROW) IS NOT NULL AS gone FROM f),
+g AS (SELECT *, gone AND NOT coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), false) AS opens FROM c),
+r AS (SELECT doc_id, count(*) FILTER (WHERE gone) AS n_removed, count(*) FILTER (WHERE opens) AS n_spans, string_agg(b, '' ORDER BY i) FILTER (WHERE NOT gone) AS kept FROM g GROUP BY doc_id)
+SELECT d.doc_id, n AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256 FROM d LEFT JOIN r ON r.doc_id = d.doc_id"""
+
+ORACLES = {"op3_substring_dedup": OP3, "op4_quality_rules": OP4, "op6_warc_archives": OP6, "op8_benchmark_decontamination": OP8, "op9_line_dedup": OP9}
