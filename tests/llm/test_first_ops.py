@@ -13,7 +13,7 @@ from gridweave.llm import mixing
 from gridweave.llm.components import connected_components
 from gridweave.llm.decontaminate import find_benchmark_windows, remove_benchmark
 from gridweave.llm.quality_rules import WORD, apply_quality_rules, beta_prior
-from gridweave.llm.simhash import _search, drop_near_duplicates, fingerprint, near_duplicates, segments, similar_groups
+from gridweave.llm.simhash import SimilarityRules, _search, drop_near_duplicates, fingerprint, near_duplicates, segments, similar_groups
 from gridweave.llm.token_counts import count_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -285,3 +285,45 @@ def test_similar_groups_against_jaccard(spark):
         best[a], best[b] = max(best.get(a, 0), j), max(best.get(b, 0), j)
     sizes = Counter(group.values())
     assert all(best.get(i, 0) > 0.4 for i, g in group.items() if sizes[g] > 1)
+
+
+def test_similar_groups_are_the_components_of_all_pairs(spark):
+    """Linked at exactly 0.8 and above, scattered changes and added passages included, and nothing below it."""
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
+    rng = __import__("random").Random(3)
+    base = [t.split() for _, t in rows if 60 < len(t.split()) < 600][:80]
+    for i, words in enumerate(base):
+        for k, share in enumerate((0.01, 0.02, 0.03, 0.04)):
+            changed = list(words)
+            for _ in range(max(1, round(share * len(words)))):
+                changed[rng.randrange(len(words))] = f"changed{rng.randrange(10**6)}"
+            rows.append((20_000 + 10 * i + k, " ".join(changed)))
+        for k, share in enumerate((0.1, 0.17, 0.24, 0.3)):
+            rows.append((20_005 + 10 * i + k, " ".join(words[:9] + [f"added{rng.randrange(10**6)}" for _ in range(round(share * len(words)))] + words[9:])))
+    rows += [(30_000, " ".join(f"u{i}" for i in range(12))), (30_001, " ".join(f"u{i}" for i in range(14)))]  # 8 of 10: exactly 0.8
+    rows += [(30_002, " ".join(f"v{i}" for i in range(11))), (30_003, " ".join(f"v{i}" for i in range(13)))]  # 7 of 9
+    rows += [(30_010 + i, " ".join([f"n{i}", *(f"near{k}" for k in range(60)), f"m{i}"])) for i in range(200)]
+    shingles, by = {}, {}
+    for i, t in rows:
+        w = t.lower().split()
+        shingles[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+        for x in shingles[i]:
+            by.setdefault(x, []).append(i)
+    shared = Counter(p for ids in by.values() for p in combinations(sorted(ids), 2))
+    parent = {i: i for i, _ in rows}
+
+    def top(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for (a, b), n in shared.items():
+        if 5 * n >= 4 * (len(shingles[a]) + len(shingles[b]) - n):
+            a, b = sorted((top(a), top(b)))
+            parent[b] = a
+    wordless = [i for i, s in shingles.items() if not s]
+    want = {i: min(wordless) if i in wordless else top(i) for i, _ in rows}
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    assert {r.doc_id: r.component_id for r in similar_groups(frame).collect()} == want
+    assert want[30_001] == 30_000 and want[30_003] == 30_003 and want[30_150] == 30_010
+    assert {r.doc_id: r.component_id for r in similar_groups(frame, SimilarityRules(hot_rows=3, most_hot=40)).collect()} == want
