@@ -327,3 +327,20 @@ def test_similar_groups_are_the_components_of_all_pairs(spark):
     assert {r.doc_id: r.component_id for r in similar_groups(frame).collect()} == want
     assert want[30_001] == 30_000 and want[30_003] == 30_003 and want[30_150] == 30_010
     assert {r.doc_id: r.component_id for r in similar_groups(frame, SimilarityRules(hot_rows=3, most_hot=40)).collect()} == want
+
+
+def test_documents_below_the_similarity_stay(spark):
+    """Sixty pairs of 0.70 to 0.79, by changed words and by one added passage: none may go."""
+    rows, rng = [], __import__("random").Random(5)
+    for i in range(60):
+        words = [f"w{rng.randrange(10**7)}" for _ in range(300)]
+        other = list(words)
+        if i % 2:
+            other[100:100] = [f"x{rng.randrange(10**7)}" for _ in range(80 + i)]
+        else:
+            for k in range(8 + i % 4):
+                other[10 + 25 * k] = f"y{rng.randrange(10**7)}"
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(other))]
+    sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
+    assert all(0.66 < len(sets[2 * i] & sets[2 * i + 1]) / len(sets[2 * i] | sets[2 * i + 1]) < 0.8 for i in range(60))
+    assert drop_near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).count() == len(rows)
