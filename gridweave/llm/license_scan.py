@@ -1,8 +1,9 @@
 """Licence scan with a positional index of rare words.
 
-The templates' words are indexed by template and place.  Of each document the licence words of highest
-inverse document frequency are looked up; postings of one template at one relative place add up to a
-candidate, which is then compared word by word and must hold the template's key phrases.
+Each template is indexed under its own words of highest inverse document frequency, by place, and every
+word of a document is looked up; postings of one template at one relative place add up to a candidate, which
+is then compared word by word and must hold the template's key phrases.  A template has so many words indexed
+that one which matches well enough always becomes a candidate, whatever else the document holds.
 """
 
 from __future__ import annotations
@@ -51,7 +52,10 @@ TEMPLATES = [
 
 @dataclass(frozen=True)
 class ScanRules:
-    """How many rare words are looked up, the share of them that must agree on a place, and the share of all words."""
+    """How many rare words of a template are indexed where fewer would do, the share of them that must agree on a place, and the share of all words.
+
+    More words are indexed, and fewer must agree, where the share of all words could else be met unnoticed.
+    """
 
     rare_words: int = 12
     vote_share: float = 0.6
@@ -68,17 +72,33 @@ class TemplateIndex:
         self.bodies = [np.array(number(text), np.int64) for _, text, _ in templates]
         self.phrases = [[number(p) for p in keys] for _, _, keys in templates]
         self.base = [(number(phrase), label) for phrase, label in base.items()]
-        post: dict[int, list[tuple[int, int]]] = defaultdict(list)
-        for t, body in enumerate(self.bodies):
-            for q, w in enumerate(body.tolist()):
-                post[w].append((t, q))
-        self.postings = {w: np.array(x, np.int64) for w, x in post.items()}
+        self.rare: dict[ScanRules, tuple[dict[int, np.ndarray], np.ndarray]] = {}
         self.idf = np.zeros(len(self.vocab) + 1)
 
     def weigh(self, found: dict[str, int], n_docs: int) -> None:
         """Set the IDF from document counts of the whole corpus."""
         for w, i in self.vocab.items():
             self.idf[i] = math.log((n_docs + 1) / (found.get(w, 0) + 1)) + 1
+        self.rare.clear()
+
+    def rare_postings(self, rules: ScanRules) -> tuple[dict[int, np.ndarray], np.ndarray]:
+        """Template and place of the indexed words, and the votes that each template needs."""
+        if rules not in self.rare:
+            post: dict[int, list[tuple[int, int]]] = defaultdict(list)
+            need = []
+            for t, body in enumerate(self.bodies):
+                misses = sum(m / len(body) >= rules.min_score for m in range(len(body) + 1)) - 1
+                least = max(misses + 1, min(rules.rare_words, 2 * (misses + 1)))
+                places = 0
+                for w in sorted(set(body.tolist()), key=lambda w: (-self.idf[w], w)):
+                    if places >= least:
+                        break
+                    at = np.flatnonzero(body == w).tolist()
+                    post[w] += [(t, q) for q in at]
+                    places += len(at)
+                need.append(max(1, min(math.ceil(rules.vote_share * places), places - misses)))
+            self.rare[rules] = {w: np.array(x, np.int64) for w, x in post.items()}, np.array(need)
+        return self.rare[rules]
 
     def places(self, ids: np.ndarray, phrase: list[int]) -> np.ndarray:
         """Where a phrase's words stand consecutively."""
@@ -92,23 +112,22 @@ class TemplateIndex:
 
     def matches(self, ids: np.ndarray, rules: ScanRules) -> list[tuple[str, int, float]]:
         """(label, start, score) of the templates that hold: candidates by relative place, compared whole, key phrases verified."""
+        postings, need = self.rare_postings(rules)
         at = np.flatnonzero(ids)
-        present = np.unique(ids[at])
-        present = np.array([w for w in present.tolist() if w in self.postings], np.int64)
-        if not len(present):
+        words = [w for w in np.unique(ids[at]).tolist() if w in postings]
+        if not words:
             return []
-        rare = present[np.lexsort((present, -self.idf[present]))][: rules.rare_words]
         tags, starts = [], []
-        for w in rare.tolist():
-            post, where = self.postings[w], at[ids[at] == w]
+        for w in words:
+            post, where = postings[w], at[ids[at] == w]
             tags.append(np.repeat(post[:, 0], len(where)))
             starts.append((where[None, :] - post[:, 1][:, None]).ravel())
         tag, start = np.concatenate(tags), np.concatenate(starts)
-        both, votes = np.unique(np.stack([tag, start]), axis=1, return_counts=True)
-        chosen = set(rare.tolist())
-        need = np.array([max(1, math.ceil(rules.vote_share * sum(w in chosen for w in body.tolist()))) for body in self.bodies])
+        low = int(start.min())
+        both, votes = np.unique(((start - low) << 16) | tag, return_counts=True)
+        both = both[votes >= need[both & 0xFFFF]]
         out = []
-        for t, s in both[:, votes >= need[both[0]]].T.tolist():
+        for t, s in zip((both & 0xFFFF).tolist(), ((both >> 16) + low).tolist(), strict=True):
             body = self.bodies[t]
             lo, hi = max(0, -s), min(len(body), len(ids) - s)
             score = float((ids[s + lo : s + hi] == body[lo:hi]).sum()) / len(body)

@@ -58,6 +58,37 @@ def test_op5_positions_and_key_phrases(spark):
     assert index.matches(ids("theta eta zeta epsilon delta gamma beta alpha"), rules) == []
 
 
+def test_op5_several_licences_against_full_comparison(spark):
+    """Texts of two and three notices, and notices with as many words changed as the score allows, before and after prose."""
+    from gridweave.llm.decontaminate import words_of
+    from gridweave.llm.license_scan import TEMPLATES
+
+    rng, bodies = random.Random(4), [words_of(t) for _, t, _ in TEMPLATES]
+    prose = " the work is copy of any use and this file in the public version "
+    texts = [prose.join(x) for x in [(TEMPLATES[i][1], TEMPLATES[j][1]) for i in range(len(TEMPLATES)) for j in range(len(TEMPLATES))]]
+    texts += [prose.join(TEMPLATES[i][1] for i in rng.sample(range(len(TEMPLATES)), 3)) for _ in range(150)]
+    for body in bodies * 8:
+        w = list(body)
+        for k in rng.sample(range(len(w)), len(w) // 5):
+            w[k] = rng.choice(["other", "license", "the"])
+        texts.append(f"{TEMPLATES[rng.randrange(len(TEMPLATES))][1]} {' '.join(w)} {prose}")
+    texts.append(TEMPLATES[4][1] + " Licensed under CC BY 4.0")
+    got = {r.doc_id: r for r in scan_licenses(odd_docs(spark, [(i, t, None, None, 0) for i, t in enumerate(texts)])).collect()}
+    for i, text in enumerate(texts):
+        w = words_of(text)
+        have = lambda part, phrase: f" {phrase} " in f" {' '.join(part)} "
+        labels = {label for phrase, label in BASE.items() if have(w, phrase)}
+        for (label, _, keys), body in zip(TEMPLATES, bodies, strict=True):
+            n = len(body)
+            for s in range(-n, len(w)):
+                part = w[max(0, s) : max(0, s + n)]
+                same = sum(x == y for x, y in zip(w[max(0, s) : s + n], body[max(0, -s) :])) if s + n > 0 else 0
+                if same / n >= 0.8 and all(have(part, p) for p in keys):
+                    labels.add(label)
+        assert set(got[i].labels.split(",")) - {""} == labels, text
+    assert {"mit", "cc-by-4.0"} <= set(got[len(texts) - 1].labels.split(","))
+
+
 # --- archives
 
 
