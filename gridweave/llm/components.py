@@ -9,11 +9,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import map_batches, store
+from gridweave.llm.common import discard, map_batches, store
 
+#: So many nodes of a partition are held at a time, some 200 bytes each.
+MOST_NODES = 200_000
 
-def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Replace the links of one partition by links from each node to the smallest one it reaches there."""
+
+def _forest(batches: Iterator[pa.RecordBatch], most: int = MOST_NODES) -> Iterator[pa.RecordBatch]:
+    """Replace links by links from each node to the smallest one it reaches among up to ``most`` nodes at a time."""
     parent: dict[int, int] = {}
 
     def top(x: int) -> int:
@@ -24,14 +27,20 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             parent[x], x = root, up
         return root
 
+    def stars() -> pa.RecordBatch:
+        nodes = np.fromiter(parent, np.int64, len(parent))
+        tops = np.fromiter(map(top, list(parent)), np.int64, len(parent))
+        keep = nodes != tops
+        parent.clear()
+        return pa.RecordBatch.from_arrays([pa.array(nodes[keep]), pa.array(tops[keep])], ["a", "b"])
+
     for batch in batches:
         for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             if (ra := top(a)) != (rb := top(b)):
                 parent[max(ra, rb)] = min(ra, rb)
-    nodes = np.fromiter(parent, np.int64, len(parent))
-    tops = np.fromiter(map(top, list(parent)), np.int64, len(parent))
-    keep = nodes != tops
-    yield pa.RecordBatch.from_arrays([pa.array(nodes[keep]), pa.array(tops[keep])], ["a", "b"])
+        if len(parent) >= most:
+            yield stars()
+    yield stars()
 
 
 def connected_components(links: DataFrame, most_rounds: int = 60, rows: int | None = None) -> DataFrame:
@@ -54,5 +63,6 @@ def connected_components(links: DataFrame, most_rounds: int = 60, rows: int | No
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).union(low.select("u", "m"))
-        now = store(small.distinct(), "cc", seen[0])
+        was, now = now, store(small.distinct(), "cc", seen[0])
+        discard(was)
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")

@@ -9,13 +9,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
-from fractions import Fraction
 from functools import partial
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridweave.llm.common import map_batches, store
@@ -73,16 +72,13 @@ def segments(max_bits: int) -> list[tuple[int, int]]:
 def variant_index(fps: DataFrame, max_bits: int) -> DataFrame:
     """One row for each fingerprint, segment and blanked bit: key, and the columns of ``fps``.
 
-    A key is the bits that are left of the segment, above them the segment and the bit, and above these the
-    column ``part`` where there is one, which keeps several sets of fingerprints apart.
+    A key is the bits that are left of the segment, above them the segment and the bit.
     """
     out = []
     for s, (low, n) in enumerate(segments(max_bits)):
         bits = F.shiftrightunsigned("fp", low).bitwiseAND(F.lit((1 << n) - 1))
         out += [bits.bitwiseAND(F.lit(((1 << n) - 1) & ~(1 << b))).bitwiseOR(F.lit((s * 64 + low + b) << SHIFT)) for b in range(n)]
     keyed = fps.withColumn("key", F.explode(F.array(*out)))
-    if "part" in fps.columns:
-        keyed = keyed.withColumn("key", F.col("key").bitwiseOR(F.shiftleft(F.col("part").cast("long"), SHIFT + 12))).drop("part")
     return keyed.select("key", *[c for c in keyed.columns if c != "key"])
 
 
@@ -91,8 +87,6 @@ class _Rule:
     """Which pairs under a key are links."""
 
     max_bits: int
-    #: Bits in which the second fingerprints may differ; None where there is none.
-    check_bits: int | None
     seg_of: np.ndarray
     firsts: np.ndarray
 
@@ -100,13 +94,12 @@ class _Rule:
         """Pairs within the limits that are to be told of under this key: an agreeing segment under its first bit only."""
         at = (key >> SHIFT) & 4095
         x = a[0] ^ b[0]
-        ok = (np.bitwise_count(x) <= self.max_bits) & (((x & self.seg_of[at // 64]) != 0) | (self.firsts[at // 64] == at % 64))
-        return ok if self.check_bits is None else ok & (np.bitwise_count(a[1] ^ b[1]) <= self.check_bits)
+        return (np.bitwise_count(x) <= self.max_bits) & (((x & self.seg_of[at // 64]) != 0) | (self.firsts[at // 64] == at % 64))
 
 
-def _rule(max_bits: int, check_bits: int | None = None) -> _Rule:
+def _rule(max_bits: int) -> _Rule:
     cut = segments(max_bits)
-    return _Rule(max_bits, check_bits, np.array([((1 << n) - 1) << low for low, n in cut], np.uint64), np.array([low for low, _ in cut]))
+    return _Rule(max_bits, np.array([((1 << n) - 1) << low for low, n in cut], np.uint64), np.array([low for low, _ in cut]))
 
 
 def _links(batches: Iterator[pa.RecordBatch], rule: _Rule) -> Iterator[pa.RecordBatch]:
@@ -182,6 +175,16 @@ def _dealt_links(index: DataFrame, rule: _Rule) -> DataFrame:
     return map_batches(index.repartition("key").sortWithinPartitions("key"), partial(_links, rule=rule), "a long, b long")
 
 
+def fingerprint_links(nodes: DataFrame, max_bits: int, size: int) -> DataFrame:
+    """Pairs a, b that link all of nodes(fp, node) whose fingerprints are within ``max_bits`` of each other, directly or on the way."""
+    least = store(nodes.groupBy("fp").agg(F.min("node").alias("least")), "simhash-prints", size)
+    spread = least.select("fp").repartition(max(1, -(-size // 40_000)))  # each fingerprint becomes 64 rows
+    links = _dealt_links(variant_index(spread, max_bits), _rule(max_bits))
+    named = links.join(least.select(F.col("fp").alias("a"), F.col("least").alias("x")), "a").join(least.select(F.col("fp").alias("b"), F.col("least").alias("y")), "b")
+    equal = nodes.join(least, "fp").where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"))
+    return named.select(F.col("x").alias("a"), F.col("y").alias("b")).union(equal)
+
+
 def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed: int = 42, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row a document: doc_id, fp, fingerprint (16 hex digits), component_id (smallest doc_id reachable).
 
@@ -200,194 +203,3 @@ def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed:
     first = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     named = tops.join(first, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-@dataclass(frozen=True)
-class SimilarityRules:
-    """What counts as similar: Jaccard similarity of the sets of different ``width``-word shingles.
-
-    Shingles that stand in more than ``hot_rows`` texts come last in the order of the prefixes, at most ``most_hot``
-    of them; both change what candidates cost, never which pairs link.
-    """
-
-    width: int = 5
-    similarity: float = 0.8
-    seed: int = 42
-    hot_rows: int = 50
-    most_hot: int = 2_000_000
-
-    @property
-    def ratio(self) -> tuple[int, int]:
-        """The similarity as a fraction of whole numbers, so that a pair of exactly that similarity counts."""
-        return Fraction(str(self.similarity)).as_integer_ratio()
-
-    def prefix(self, n: int) -> int:
-        """So many of the first of n shingles, in whatever order all texts share, that two similar texts have one in common."""
-        num, den = self.ratio
-        return n - -(-num * n // den) + 1 if n else 0
-
-
-def shingle_set(text: str | None, rules: SimilarityRules) -> np.ndarray:
-    """Hashes of the different shingles of a text, sorted as signed longs; a text of fewer words is one shingle."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return np.zeros(0, np.int64)
-    line, width = b" ".join(words), min(rules.width, len(words))
-    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
-    starts = np.concatenate([[0], ends[:-1] + 1])
-    a, b = starts[: len(words) - width + 1].tolist(), ends[width - 1 :].tolist()
-    return np.unique(np.fromiter((xxhash.xxh64_intdigest(line[i:j], rules.seed) for i, j in zip(a, b, strict=True)), np.uint64, len(a)).view(np.int64))
-
-
-def set_node(shingles: np.ndarray) -> int:
-    """Equal sets are one node; 0 where there is no word."""
-    return int(np.uint64(xxhash.xxh64_intdigest(shingles.tobytes())).view(np.int64)) if len(shingles) else 0
-
-
-def _marks(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
-    """Node and twice the prefix in the order of the hashes, for counting."""
-    for batch in batches:
-        sets = [shingle_set(t.as_py(), rules) for t in batch.column(1)]
-        heads = [h[: 2 * rules.prefix(len(h))].tobytes() for h in sets]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([set_node(h) for h in sets], pa.int64()), pa.array(heads, pa.binary())], ["doc_id", "node", "head"])
-
-
-def _head_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """In how many different sets of a batch each shingle of the heads stands; a set counts once a task."""
-    seen: set[int] = set()
-    for batch in batches:
-        new = []
-        for node, head in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            if node not in seen:
-                seen.add(node)
-                new.append(np.frombuffer(head.as_py(), np.int64))
-        keys, n = np.unique(np.concatenate(new or [np.zeros(0, np.int64)]), return_counts=True)
-        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(n.astype(np.int64))], ["key", "n"])
-
-
-def _postings(batches: Iterator[pa.RecordBatch], hot, rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
-    """The prefix of every set, frequent shingles last: key, node, size, and the last key, or the largest long where it is a frequent one."""
-    keys, rank = hot.value
-    last, seen = np.iinfo(np.int64).max, set()
-    for batch in batches:
-        parts, nodes, sizes, ends = [np.zeros(0, np.int64)], [], [], []
-        for t in batch.column(0):
-            h = shingle_set(t.as_py(), rules)
-            node = set_node(h)
-            if not len(h) or node in seen:
-                continue
-            seen.add(node)
-            at = np.minimum(np.searchsorted(keys, h), max(0, len(keys) - 1))
-            common = keys[at] == h if len(keys) else np.zeros(len(h), bool)
-            p, rare = rules.prefix(len(h)), h[~common]
-            parts.append(rare[:p] if p <= len(rare) else np.concatenate([rare, h[common][np.argsort(rank[at[common]])][: p - len(rare)]]))
-            nodes.append(node)
-            sizes.append(len(h))
-            ends.append(rare[p - 1] if p <= len(rare) else last)
-        each = [len(x) for x in parts[1:]]
-        columns = [np.repeat(np.array(x, np.int64), each) for x in (nodes, sizes, ends)]
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(parts)), *map(pa.array, columns)], ["key", "node", "n", "last"])
-
-
-def _verified(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
-    """The pairs whose whole sets are similar."""
-    num, den = rules.ratio
-    for batch in batches:
-        ok = []
-        for x, y in zip(batch.column(2), batch.column(3), strict=True):
-            x, y = np.frombuffer(x.as_py(), np.int64), np.frombuffer(y.as_py(), np.int64)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            ok.append(den * both >= num * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-
-def _frequent(marked: DataFrame, rules: SimilarityRules) -> tuple[np.ndarray, np.ndarray]:
-    """The shingles that stand in many heads, sorted, and their rank by frequency."""
-    counts = map_batches(marked.select("node", "head"), _head_counts, "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
-    got = counts.where(F.col("n") > rules.hot_rows).orderBy(F.desc("n"), "key").limit(rules.most_hot).toArrow()
-    keys, n = got.column("key").to_numpy(), got.column("n").to_numpy()
-    keys, n = keys[order := np.argsort(keys)], n[order]
-    rank = np.empty(len(keys), np.int64)
-    rank[np.lexsort((keys, n))] = np.arange(len(keys))
-    return keys, rank
-
-
-def _similar_links(rows: DataFrame, marked: DataFrame, pairs: DataFrame, rules: SimilarityRules, label: str) -> DataFrame:
-    """Which of the pairs a, b of nodes are similar, by their whole sets; these are made anew for the texts of the pairs alone."""
-    pairs = store(pairs, f"{label}-pairs")
-    nodes = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-    least = store(marked.join(nodes, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("least")), f"{label}-nodes")
-    n = least.count()
-    ids = least.select("least").distinct()
-    found = rows.join(F.broadcast(ids) if n <= 500_000 else ids, F.col("doc_id").eqNullSafe(F.col("least")), "left_semi").select("text")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
-        for batch in batches:
-            out = {node: h for t in batch.column(0) if (node := set_node(h := shingle_set(t.as_py(), rules))) not in seen}
-            seen.update(out)
-            yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), pa.array([h.tobytes() for h in out.values()], pa.binary())], ["node", "items"])
-
-    # equal ids or none may bring other texts, and one set from several tasks
-    sets = map_batches(found, run, "node long, items binary").join(least.select("node"), "node", "left_semi").groupBy("node").agg(F.first("items").alias("items"))
-    sets = store(sets, f"{label}-sets")
-    whole = pairs.join(sets.select(F.col("node").alias("a"), F.col("items").alias("x")), "a").join(sets.select(F.col("node").alias("b"), F.col("items").alias("y")), "b")
-    return store(map_batches(whole.select("a", "b", "x", "y"), partial(_verified, rules=rules), "a long, b long"), f"{label}-links")
-
-
-def _enough(c, rules: SimilarityRules):
-    """Whether two sets with ``c`` common prefix shingles can be similar.
-
-    What is common up to the prefix that ends first is in both prefixes; the rest is in what follows that prefix.
-    """
-    num, den = rules.ratio
-    after = lambda n: F.ceil(F.lit(num) * F.col(n) / F.lit(den)) - 1
-    rest = F.when(F.col("la") < F.col("lb"), after("na")).when(F.col("la") > F.col("lb"), after("nb")).otherwise(F.greatest(after("na"), after("nb")))
-    return (den + num) * (c + rest) >= num * (F.col("na") + F.col("nb"))
-
-
-def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> DataFrame:
-    """doc_id and component_id (the smallest doc_id of its group of similar documents) of every row.
-
-    Groups are the components of all pairs whose sets of shingles have the similarity or more.  Similar sets share a
-    shingle of their prefixes; all pairs that do are candidates, unless too few are shared, and are verified on
-    the whole sets.  A first round links neighbours under a key and the first of it, so that the pairs inside
-    a large group of near copies, already joined, need not be made in the second.  Rows of one set are one node;
-    wordless texts are one group.
-    """
-    rules = rules or SimilarityRules()
-    num, den = rules.ratio
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"))
-    kind = rows.schema["doc_id"].dataType.simpleString()
-    marked = store(map_batches(rows, partial(_marks, rules=rules), f"doc_id {kind}, node long, head binary"), "similar")
-    size = marked.count()
-    hot = docs.sparkSession.sparkContext.broadcast(_frequent(marked, rules))
-    posted = map_batches(rows.select("text"), partial(_postings, hot=hot, rules=rules), "key long, node long, n long, last long")
-    in_key = Window.partitionBy("key")
-    shared = store(posted.withColumn("m", F.count(F.lit(1)).over(in_key)).where("m > 1").drop("m"), "similar-postings")
-
-    near = in_key.orderBy("n", "node")
-    close = shared.select(F.col("node").alias("b"), F.col("n").alias("nb"), *[F.struct(f("node").over(near).alias("a"), f("n").over(near).alias("na")).alias(x) for x, f in (("p", F.lag), ("q", F.first))])
-    close = close.select("b", "nb", F.explode(F.array("p", "q")).alias("x")).select("x.a", "b", "x.na", "nb").where(f"a <> b and {den} * na >= {num} * nb")
-    first = _similar_links(rows, marked, close.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), rules, "similar-first")
-    roots = connected_components(first, rows=size)
-
-    known = store(shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "similar-known")
-    a, b = (known.select("key", *[F.col(c).alias(x + k) for c, x in (("node", ""), ("n", "n"), ("last", "l"), ("root", "r"))]) for k in "ab")
-    meet = a.join(b, (a["key"] == b["key"]) & (a["a"] < b["b"]) & (a["ra"] != b["rb"]) & (den * F.least("na", "nb") >= num * F.greatest("na", "nb")))
-    counted = meet.groupBy("a", "b", "na", "nb", "la", "lb").agg(F.count(F.lit(1)).alias("c")).where(_enough(F.col("c"), rules))
-    links = first.union(_similar_links(rows, marked, counted.select("a", "b"), rules, "similar-second"))
-    roots = connected_components(links, rows=size)
-    tops = marked.groupBy("node").agg(F.min("doc_id").alias("least")).join(roots, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    tops = store(tops, "similar-roots", size)
-    lowest = tops.groupBy("root").agg(F.min("least").alias("component_id"))
-    return marked.select("doc_id", "node").join(tops.join(lowest, "root").select("node", "component_id"), "node").select("doc_id", "component_id")
-
-
-def drop_near_duplicates(docs: DataFrame, rules: SimilarityRules | None = None) -> DataFrame:
-    """The documents, of each group of similar ones the one of smallest doc_id, with the columns of ``docs``.
-
-    Rows that repeat a doc_id stay or go together, and rows without one stay.
-    """
-    gone = similar_groups(docs, rules).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)

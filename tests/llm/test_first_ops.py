@@ -13,7 +13,8 @@ from gridweave.llm import mixing
 from gridweave.llm.components import connected_components
 from gridweave.llm.decontaminate import find_benchmark_windows, remove_benchmark
 from gridweave.llm.quality_rules import WORD, apply_quality_rules, beta_prior
-from gridweave.llm.simhash import SimilarityRules, _search, drop_near_duplicates, fingerprint, near_duplicates, segments, similar_groups
+from gridweave.llm.simhash import _search, fingerprint, near_duplicates, segments
+from gridweave.llm.similar import SimilarityRules, drop_near_duplicates, may_be_similar, parity, shingle_set, similar_groups, word_hashes
 from gridweave.llm.token_counts import count_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -257,36 +258,6 @@ def test_search_finds_all_components():
     assert len(a) == len(b) and fingerprint("") == 0
 
 
-def test_similar_groups_against_jaccard(spark):
-    """Pairs of 0.8 or more share a group, nearly all of them; what shares a group is chained by likeness."""
-    rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
-    rng = __import__("random").Random(8)
-    base = [t for _, t in rows if 60 < len(t.split()) < 400][:60]
-    for i, t in enumerate(base):
-        words = t.split()
-        for _ in range(max(1, len(words) // 60)):
-            words[rng.randrange(len(words))] = "changed%d" % rng.randrange(10**6)
-        rows.append((20_000 + i, " ".join(words)))
-    shingles = {}
-    for i, t in rows:
-        w = t.lower().split()
-        shingles[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
-    by = {}
-    for i, s in shingles.items():
-        for x in s:
-            by.setdefault(x, []).append(i)
-    shared = Counter((a, b) for ids in by.values() if 1 < len(ids) < 80 for a, b in combinations(sorted(ids), 2))
-    like = {p: n / (len(shingles[p[0]]) + len(shingles[p[1]]) - n) for p, n in shared.items()}
-    group = {r.doc_id: r.component_id for r in similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    near = [p for p, j in like.items() if j >= 0.8]
-    assert len(near) > 80 and sum(group[a] == group[b] for a, b in near) >= 0.95 * len(near)
-    best = {}
-    for (a, b), j in like.items():
-        best[a], best[b] = max(best.get(a, 0), j), max(best.get(b, 0), j)
-    sizes = Counter(group.values())
-    assert all(best.get(i, 0) > 0.4 for i, g in group.items() if sizes[g] > 1)
-
-
 def test_similar_groups_are_the_components_of_all_pairs(spark):
     """Linked at exactly 0.8 and above, scattered changes and added passages included, and nothing below it."""
     rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
@@ -344,3 +315,42 @@ def test_documents_below_the_similarity_stay(spark):
     sets = {i: {tuple(t.split()[k : k + 5]) for k in range(len(t.split()) - 4)} for i, t in rows}
     assert all(0.66 < len(sets[2 * i] & sets[2 * i + 1]) / len(sets[2 * i] | sets[2 * i + 1]) < 0.8 for i in range(60))
     assert drop_near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).count() == len(rows)
+
+
+def test_word_hashes_follow_the_words():
+    """Whatever white space parts them and wherever blocks end; A-Z lower-cased only."""
+    from gridweave.llm import similar
+
+    rng = __import__("random").Random(4)
+    words = ["".join(rng.choice("abcÉé1.") for _ in range(rng.randint(1, 9))) for _ in range(500)] + ["z" * 700]
+    of = {w: word_hashes(w.encode())[0] for w in words}
+    assert len(set(of.values())) == len(of)
+    text = "".join(w + rng.choice([" ", "\n\t", "\r ", "\x0b\x0c"]) for w in words)
+    assert word_hashes(text.encode()).tolist() == [of[w] for w in words]
+    keep, similar.BLOCK = similar.BLOCK, 300
+    try:
+        short = word_hashes(text.encode()).tolist()
+        assert short[:-1] == [of[w] for w in words[:-1]] and len(short) == len(words)
+        assert short[-1] == word_hashes(("q " * 149 + "z" * 700 + " end").encode())[149]
+    finally:
+        similar.BLOCK = keep
+    assert len(word_hashes(b"")) == len(word_hashes(b" \n ")) == 0
+    rules = SimilarityRules()
+    assert shingle_set("A b C d E f", rules).tolist() == shingle_set("a B c\nD e  f ", rules).tolist()
+    assert len(shingle_set("one two", rules)) == 1 and len(shingle_set(None, rules)) == 0
+
+
+def test_parities_never_strike_out_a_similar_pair():
+    import numpy as np
+
+    rng, struck = np.random.default_rng(6), 0
+    for _ in range(400):
+        n, gone, new = int(rng.integers(1, 900)), int(rng.integers(0, 120)), int(rng.integers(0, 120))
+        a = np.unique(rng.integers(-(1 << 63), 1 << 63, n))
+        b = np.unique(np.concatenate([a[min(gone, n - 1) :], rng.integers(-(1 << 63), 1 << 63, new)]))
+        both = len(np.intersect1d(a, b))
+        alike = 5 * both >= 4 * (len(a) + len(b) - both)
+        ok = may_be_similar(len(a), parity(a), len(b), parity(b), (4, 5))
+        assert ok or not alike
+        struck += not ok
+    assert struck > 100
