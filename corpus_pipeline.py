@@ -13,7 +13,7 @@ from gridweave.llm.decontaminate import remove_benchmark
 from gridweave.llm.language_id import keep_identified
 from gridweave.llm.line_dedup import dedup_lines
 from gridweave.llm.mixing import mix_sources
-from gridweave.llm.simhash import drop_near_duplicates
+from gridweave.llm.similar import drop_near_duplicates
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
