@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import map_batches, store
+from gridweave.llm.common import map_batches, store, with_end
 from gridweave.llm.components import connected_components
 
 #: So many shingles are counted at a time, whatever the length of a text.
@@ -105,7 +105,7 @@ def _rule(max_bits: int) -> _Rule:
 def _links(batches: Iterator[pa.RecordBatch], rule: _Rule) -> Iterator[pa.RecordBatch]:
     """Verified links among the fingerprints of each key; the rows come sorted by key. The last column names the nodes."""
     held = None
-    for batch in _with_end(batches):
+    for batch in with_end(batches):
         last = batch is None
         if not last:
             now = [batch.column(0).to_numpy(), *(batch.column(i).to_numpy().view(np.uint64) for i in range(1, batch.num_columns))]
@@ -120,13 +120,6 @@ def _links(batches: Iterator[pa.RecordBatch], rule: _Rule) -> Iterator[pa.Record
         held = [x[cut:] for x in held]
 
 
-def _with_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
-    for batch in batches:
-        if batch.num_rows:
-            yield batch
-    yield None
-
-
 def _runs(key: np.ndarray, fps: list[np.ndarray], rule: _Rule) -> tuple[np.ndarray, np.ndarray]:
     new = np.concatenate([[True], key[1:] != key[:-1]]) if len(key) else np.zeros(0, bool)
     start = np.flatnonzero(new)

@@ -19,12 +19,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import discard, map_batches, store
+from gridweave.llm.common import discard, map_batches, store, with_end
 from gridweave.llm.components import connected_components
 from gridweave.llm.simhash import fingerprint_links
 
 #: Bytes of a text that are hashed together; a longer word has a hash of its own.
-BLOCK = 1 << 20
+BLOCK = 1 << 18
 _LETTER = np.random.default_rng(41).integers(0, 1 << 64, 256, np.uint64)
 _STEP = 0x9E3779B97F4A7C15
 _WORD = np.uint64(0xD6E8FEB86659FD93)
@@ -50,8 +50,9 @@ class SimilarityRules:
     """What counts as similar: Jaccard similarity of the sets of different ``width``-word shingles.
 
     ``max_bits`` is what the fingerprints of a first candidate differ in at most.  Shingles that stand in more
-    than ``hot_rows`` texts come last in the order of the prefixes, at most ``most_hot`` of them.  These three
-    change what candidates cost, never which pairs link.
+    than ``hot_rows`` texts come last in the order of the prefixes, at most ``most_hot`` of them.  The pairs under
+    a shingle of more than ``crowd`` texts are compared in blocks of about ``block_rows`` texts and ``block_bytes``
+    of parities.  All these change what candidates cost, never which pairs link.
     """
 
     width: int = 5
@@ -59,6 +60,9 @@ class SimilarityRules:
     max_bits: int = 5
     hot_rows: int = 50
     most_hot: int = 2_000_000
+    crowd: int = 32
+    block_rows: int = 2048
+    block_bytes: int = 8 << 20
 
     @property
     def ratio(self) -> tuple[int, int]:
@@ -249,6 +253,69 @@ def _possible(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iter
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
 
+def _few(batches: Iterator[pa.RecordBatch], ratio: tuple[int, int]) -> Iterator[pa.RecordBatch]:
+    """Pairs of different groups under keys of few nodes; rows key, node, n, root come sorted by key."""
+    num, den = ratio
+    held = None
+    for batch in with_end(batches):
+        if batch is not None:
+            now = np.stack([batch.column(i).to_numpy() for i in range(4)])
+            held = now if held is None else np.concatenate([held, now], axis=1)
+        if held is None:
+            return
+        cut = held.shape[1] if batch is None else int(np.searchsorted(held[0], held[0][-1]))
+        (key, node, n, root), held = held[:, :cut], held[:, cut:]
+        found, lag, at = set(), 1, np.arange(cut - 1)
+        while len(at := at[at + lag < cut]) and len(at := at[key[at] == key[at + lag]]):
+            x, y = n[at], n[at + lag]
+            ok = at[(root[at] != root[at + lag]) & (den * np.minimum(x, y) >= num * np.maximum(x, y))]
+            found.update(zip(np.minimum(node[ok], node[ok + lag]).tolist(), np.maximum(node[ok], node[ok + lag]).tolist(), strict=True))
+            lag += 1
+        pairs = np.array(list(found), np.int64).reshape(-1, 2)
+        yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+
+
+def _blocks(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
+    """Pairs of different groups in pairs of blocks that sizes and parities allow to be similar.
+
+    The rows crowd, i, j, block, node, n, root, bits come sorted by crowd, i, j and n; one pair of blocks is held.
+    """
+    held: list[tuple] = []
+
+    def pairs() -> pa.RecordBatch:
+        a, b = _block_pairs(held, rules.ratio)
+        held.clear()
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    for batch in batches:
+        for row in zip(*(batch.column(i).to_pylist() for i in range(8)), strict=True):
+            if held and held[-1][:3] != row[:3]:
+                yield pairs()
+            held.append(row)
+    if held:
+        yield pairs()
+
+
+def _block_pairs(held: list[tuple], ratio: tuple[int, int]) -> tuple[np.ndarray, np.ndarray]:
+    num, den = ratio
+    i, j = held[0][1:3]
+    block, node, n, root = (np.array([r[c] for r in held], np.int64) for c in (3, 4, 5, 6))
+    width = np.array([len(r[7]) for r in held])
+    out_a, out_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for w in np.unique(width).tolist():
+        mine = np.flatnonzero(width == w)
+        some = np.flatnonzero((width == w) | (width == 2 * w))  # sizes that differ more are not similar
+        bits = np.stack([np.bitwise_xor.reduce(np.frombuffer(held[x][7], np.uint8).reshape(-1, w), axis=0) for x in some.tolist()]).view(np.uint64)
+        for at, x in enumerate(mine.tolist()):  # sorted by n, so the first of ``some`` are of this width
+            past = int(np.searchsorted(n[some], den * n[x] // num, "right"))
+            ok = np.flatnonzero((root[some[at + 1 : past]] != root[x]) & ((block[some[at + 1 : past]] != block[x]) | (i == j))) + at + 1
+            differ = np.bitwise_count(bits[ok] ^ bits[at]).sum(axis=1, dtype=np.int64)
+            ok = some[ok[(den + num) * differ <= (den - num) * (n[x] + n[some[ok]])]]
+            out_a.append(np.minimum(node[ok], node[x]))
+            out_b.append(np.maximum(node[ok], node[x]))
+    return np.concatenate(out_a), np.concatenate(out_b)
+
+
 def _verified(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
     """The pairs whose whole sets are similar."""
     num, den = rules.ratio
@@ -280,11 +347,35 @@ def _frequent(rows: DataFrame, rules: SimilarityRules) -> tuple[np.ndarray, np.n
     return keys, rank
 
 
-def _similar_links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, rules: SimilarityRules, label: str) -> DataFrame:
-    """Which of the pairs a, b of nodes are similar: parities strike out most that are not, whole sets, made anew for what is left, decide."""
+def _possible_pairs(pairs: DataFrame, nodes: DataFrame, rules: SimilarityRules) -> DataFrame:
     side = lambda c: nodes.select(F.col("node").alias(c), F.col("n").alias(f"n{c}"), F.col("bits").alias(f"bits{c}"))
     ends = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "bitsa", "nb", "bitsb")
-    pairs = store(map_batches(ends, partial(_possible, rules=rules), "a long, b long"), f"{label}-pairs")
+    return map_batches(ends, partial(_possible, rules=rules), "a long, b long")
+
+
+def _crowded_pairs(met: DataFrame, nodes: DataFrame, rules: SimilarityRules) -> DataFrame:
+    """Pairs under keys of many nodes, of rows crowd, node, n, root.
+
+    Keys whose smallest node is the same, as those of one group of near copies mostly are, are one crowd, whose
+    nodes are compared once: in pairs of blocks, each a task's work of bounded size, and by numpy, so that no
+    pair is a row before the parities allow it.
+    """
+    crowd = met.select("crowd", "node", "root").distinct().join(nodes.select("node", "n", "bits"), "node")
+    crowd = store(crowd, "similar-crowds")
+    sizes = crowd.groupBy("crowd").agg(F.count(F.lit(1)).alias("m"), F.sum(F.length("bits")).alias("size"))
+    sizes = sizes.select("crowd", F.greatest(F.ceil(F.col("m") / rules.block_rows), F.ceil(F.col("size") / rules.block_bytes)).cast("int").alias("g"))
+    dealt = crowd.join(sizes, "crowd").withColumn("block", F.pmod(F.xxhash64("node"), F.col("g")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.expr("sequence(0, g - 1)")))
+    dealt = dealt.select("crowd", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "node", "n", "root", "bits")
+    dealt = dealt.repartition("crowd", "i", "j").sortWithinPartitions("crowd", "i", "j", "n")
+    out = store(map_batches(dealt, partial(_blocks, rules=rules), "a long, b long").distinct(), "similar-crowded")
+    discard(crowd)
+    return out
+
+
+def _similar_links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, rules: SimilarityRules, label: str) -> DataFrame:
+    """Which of the pairs a, b of nodes are similar, by whole sets that are made anew for the texts of the pairs alone."""
+    pairs = store(pairs, f"{label}-pairs")
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
     least = store(nodes.join(wanted, "node", "left_semi").select("node", "least"), f"{label}-nodes")
     n = least.count()
@@ -310,7 +401,6 @@ def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> Dat
     doc_id of their group, or none; an empty table gives an empty result; other columns are ignored.
     """
     rules = rules or SimilarityRules()
-    num, den = rules.ratio
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
     marked = store(map_batches(rows, partial(_marks, rules=rules), f"doc_id {kind}, node long, fp long, n long, bits binary"), "similar")
@@ -325,14 +415,19 @@ def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> Dat
     shared = store(map_batches(met, partial(_shared, ratio=rules.ratio), "key long, node long, n long, before long, first long"), "similar-postings")
     close = shared.select(F.col("node").alias("b"), F.explode(F.array("before", "first")).alias("a")).where("a is not null")
     close = close.select("a", "b").union(by_print.select("a", "b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    first = _similar_links(rows, nodes, close, rules, "similar-first")
+    first = _similar_links(rows, nodes, _possible_pairs(close, nodes, rules), rules, "similar-first")
     roots = connected_components(first, rows=size)
 
-    known = store(shared.select("key", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "similar-known")
+    known = shared.select("key", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    known = store(known.select("key", "node", "n", "root"), "similar-known")
     discard(shared)
-    a, b = (known.select("key", *[F.col(c).alias(x + k) for c, x in (("node", ""), ("n", "n"), ("root", "r"))]) for k in "ab")
-    meet = a.join(b, (a["key"] == b["key"]) & (a["a"] < b["b"]) & (a["ra"] != b["rb"]) & (den * F.least("na", "nb") >= num * F.greatest("na", "nb")))
-    second = _similar_links(rows, nodes, meet.select("a", "b").distinct(), rules, "similar-second")
+    keys = known.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min("node").alias("crowd"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").drop("lo", "hi")
+    mixed = store(known.join(keys, "key"), "similar-mixed")
+    few = mixed.where(F.col("m") <= rules.crowd).select("key", "node", "n", "root").repartition("key").sortWithinPartitions("key")
+    few = map_batches(few, partial(_few, ratio=rules.ratio), "a long, b long").distinct()
+    many = _crowded_pairs(mixed.where(F.col("m") > rules.crowd), nodes, rules)
+    second = _similar_links(rows, nodes, _possible_pairs(few, nodes, rules).union(many).distinct(), rules, "similar-second")
+    discard(many, mixed)
     joined = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(second)
     final = connected_components(joined, rows=size)
     discard(known, first)

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridweave.llm.bwt_merge import repeated_intervals
-from gridweave.llm.common import map_batches, store
+from gridweave.llm.common import map_batches, store, with_end
 from gridweave.llm.substring_scan import GRAM, WIDTH, blocks_of, mix, scan_block
 
 COVER = 255  # in the place of an anchor's offset: the row is a covered stretch
@@ -122,7 +122,7 @@ _STRETCH = pa.schema([("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32())
 def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """From pieces sorted by anchor, content, row and lo: covered stretches (rel COVER), and first pieces of anchors with several contents."""
     held = None
-    for batch in _with_end(batches):
+    for batch in with_end(batches):
         if batch is not None:
             now = [batch.column(i).to_numpy() for i in range(6)]
             held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
@@ -156,13 +156,6 @@ def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
-def _with_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | None]:
-    for batch in batches:
-        if batch.num_rows:
-            yield batch
-    yield None
-
-
 _TEXT = pa.schema([("anchor", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("rel", pa.int32()), ("bytes", pa.binary())])
 TEXT = "anchor long, row long, lo long, n int, rel int, bytes binary"
 
@@ -258,7 +251,7 @@ def _compare(batches: Iterator[pa.RecordBatch], rules: SubstringRules) -> Iterat
         r, a, n = _united(r, a, np.ones(len(r), np.int64))
         return pa.RecordBatch.from_arrays([pa.array(r), pa.array(a), pa.array(n.astype(np.int32)), pa.array(np.zeros(len(r), np.int64)), pa.array(np.full(len(r), COVER, np.int32))], schema=_STRETCH)
 
-    for batch in _with_end(batches):
+    for batch in with_end(batches):
         rows = []
         if batch is not None:
             passing = pc.equal(batch.column(4), COVER)
