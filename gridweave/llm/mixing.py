@@ -1,10 +1,11 @@
 """Mixing sources to target weights by Sainte-Lague apportionment of equal-token blocks.
 
-Sources get integer numbers of blocks by the highest quotients of their targets; each source's
-blocks are dealt to its shards the same way; inside a shard, documents lie in a seeded order on a
-line of tokens that is cut into blocks, and a seeded systematic draw picks the quota.  A draw of
-that kind has a closed form for the tokens it takes before any place on the line, so the words
-taken from a document are the difference at its two ends: no block is ever a row.
+Sources get integer numbers of blocks by the highest quotients of their targets, and then single words, in
+the same way, for what whole blocks cannot meet; a source's quota is dealt to its shards likewise.  Inside a
+shard, documents lie in a seeded order on a line of tokens; the line is cut into as many cells as blocks are
+due, and in each a block is taken at a seeded place.  How many tokens are taken before any place on the line
+has a closed form, so the words taken from a document are the difference at its two ends: no block is
+ever a row.
 """
 
 from __future__ import annotations
@@ -32,7 +33,7 @@ class MixPlan:
     max_epochs: int = 2
     block_words: int = 64
     shard_words: int = 50_000
-    max_shards: int = 1024
+    max_shards: int = 65_536
     seed: int = 42
     #: Sources are planned on the driver, one row each; more than this is refused.
     max_sources: int = 1_000_000
@@ -85,13 +86,25 @@ def sainte_lague(weights: Sequence[float], seats: int, caps: Sequence[int] | Non
     return got
 
 
+def word_quotas(weights: Sequence[float], words: int, caps: Sequence[int], block: int) -> list[int]:
+    """Words for each: whole blocks by the highest quotients, none beyond its due, then the words that are left by those of what is still due."""
+    whole = float(sum(weights)) or 1.0
+    due = [min(c, w * words / whole) for w, c in zip(weights, caps, strict=True)]
+    blocks = sainte_lague(due, int(sum(due)) // block, [int(d) // block for d in due])
+    rest = [max(0.0, d - block * q) for d, q in zip(due, blocks, strict=True)]
+    room = [c - block * q for c, q in zip(caps, blocks, strict=True)]
+    extra = sainte_lague(rest, min(words, sum(caps)) - block * sum(blocks), room)
+    return [block * q + e for q, e in zip(blocks, extra, strict=True)]
+
+
 def source_plan(sizes: list[tuple[str | None, int]], plan: MixPlan) -> list[tuple]:
-    """Per source: source, size, target, quota in blocks, shards. Sources by code point, null last."""
+    """Per source: source, size, target, quota in words, shards. Sources by code point, null last."""
     ranked = sorted(sizes, key=lambda x: (x[0] is None, x[0] or ""))
     weights = [float(plan.weights[i % len(plan.weights)]) for i in range(len(ranked))]
     size = [n for _, n in ranked]
-    targets = fill_targets(size, weights, plan.total_share * sum(size), [plan.max_epochs * n for n in size])
-    quotas = sainte_lague(targets, round(sum(targets) / plan.block_words))
+    caps = [plan.max_epochs * n for n in size]
+    targets = fill_targets(size, weights, plan.total_share * sum(size), caps)
+    quotas = word_quotas(targets, round(sum(targets)), caps, plan.block_words)
     shards = [max(1, min(plan.max_shards, n // plan.shard_words)) for n in size]
     return [(s, n, t, q, k) for (s, n), t, q, k in zip(ranked, targets, quotas, shards, strict=True)]
 
@@ -123,24 +136,35 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
     def deal(one: pd.DataFrame) -> pd.DataFrame:
         """Quotas of one source's shards, at most max_shards rows."""
         one = one.sort_values("shard")
-        blocks = [-(-int(n) // plan.block_words) for n in one["shard_size"]]
-        got = sainte_lague([float(n) for n in one["shard_size"]], int(one["quota"].iloc[0]), [plan.max_epochs * b for b in blocks])
-        return pd.DataFrame({"key": one["key"], "shard": one["shard"], "blocks": blocks, "dealt": got})
+        sizes = [int(n) for n in one["shard_size"]]
+        got = word_quotas([float(n) for n in sizes], int(one["quota"].iloc[0]), [plan.max_epochs * n for n in sizes], plan.block_words)
+        return pd.DataFrame({"key": one["key"], "shard": one["shard"], "line": sizes, "dealt": got})
 
-    dealt = per_shard.groupBy("key").applyInPandas(deal, "key string, shard int, blocks long, dealt long")
+    dealt = per_shard.groupBy("key").applyInPandas(deal, "key string, shard int, line long, dealt long")
     line = Window.partitionBy("key", "shard").orderBy(F.xxhash64(F.lit(plan.seed + 1), "doc_id"), "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     placed = rows.withColumn("to", F.sum("size").over(line)).join(dealt, ["key", "shard"])
-    blocks, drawn = F.greatest("blocks", F.lit(1)), F.col("dealt") % F.greatest("blocks", F.lit(1))
-    start = F.pmod(F.xxhash64(F.lit(plan.seed + 2), "key", "shard"), blocks)
-    return _take(placed, plan, blocks, drawn, start)
+    return _take(placed, plan)
 
 
-def _take(placed: DataFrame, plan: MixPlan, blocks, drawn, start) -> DataFrame:
-    """Words taken from each document, from its place on the line; all in whole numbers."""
-    b = plan.block_words
-    x = placed.select("doc_id", "source", "size", "source_size", "target", "shard", "to", (F.col("to") - F.col("size")).alias("from"), blocks.cast("long").alias("b"), drawn.cast("long").alias("r"), start.cast("long").alias("s"), F.expr("dealt div greatest(blocks, 1)").alias("full"))
+def _take(placed: DataFrame, plan: MixPlan) -> DataFrame:
+    """Words taken from each document, from its place on the line; all in whole numbers.
+
+    A line of L words gives its quota as whole rounds and ``rest`` words.  The lesser of rest and L - rest is
+    what is taken from the line, or left out of it, in r runs of at most a block, one in each of r cells of the
+    line: so a run is never longer than its cell.
+    """
+    x = placed.withColumns({
+        "from": F.col("to") - F.col("size"),
+        "L": F.greatest("line", F.lit(1)),
+        "seeded": F.pmod(F.xxhash64(F.lit(plan.seed + 2), "key", "shard"), F.lit(1025)),
+    })
+    x = x.withColumns({"full": F.expr("dealt div L"), "rest": F.expr("dealt % L")})
+    x = x.withColumn("some", F.expr("least(rest, L - rest)"))
+    x = x.withColumn("r", F.expr(f"greatest(1, (some + {plan.block_words - 1}) div {plan.block_words})"))
     for end in ("from", "to"):
-        chosen = f"((`{end}` div {b}) * r + s) div b"
-        following = f"((`{end}` div {b} + 1) * r + s) div b"
-        x = x.withColumn(f"t_{end}", F.expr(f"full * `{end}` + ({chosen}) * {b} + (`{end}` % {b}) * (({following}) - ({chosen}))"))
+        x = x.withColumn("i", F.expr(f"((`{end}` + 1) * r - 1) div L"))
+        x = x.withColumns({"start": F.expr("(i * L) div r"), "run": F.expr("((i + 1) * some) div r - (i * some) div r")})
+        x = x.withColumn("off", F.expr("((((i + 1) * L) div r - start - run) * seeded) div 1024"))
+        drawn = f"(i * some) div r + least(run, greatest(0, `{end}` - start - off))"
+        x = x.withColumn(f"t_{end}", F.expr(f"full * `{end}` + if(rest = some, {drawn}, `{end}` - ({drawn}))"))
     return x.select("doc_id", "source", "size", "source_size", "target", (F.col("t_to") - F.col("t_from")).alias("taken"), "shard")

@@ -237,7 +237,7 @@ def test_op10_whole_mix(spark, docs, rows):
         taken[r["source"]] += r["taken"]
         target[r["source"]] = r["target"]
         assert r["target"] <= 2 * r["source_size"] + 1e-6
-    assert all(abs(taken[s] - t) <= 128 for s, t in target.items())
+    assert all(abs(taken[s] - t) <= 1 for s, t in target.items())
     assert sum(target.values()) == pytest.approx(1.5 * sum(r["size"] for r in got))
     again = [r.asDict() for r in mixing.mix_sources(docs.repartition(5)).collect()]
     key = lambda r: (r["doc_id"], r["size"], r["taken"])
@@ -245,7 +245,55 @@ def test_op10_whole_mix(spark, docs, rows):
     assert mixing.mix_sources(empty(spark)).count() == 0
     some = mixing.mix_sources(docs, mixing.MixPlan(total_share=0.4, shard_words=500, block_words=16))
     sums = some.groupBy("source").agg(F.sum("taken").alias("t"), F.first("target").alias("g"), F.countDistinct("shard").alias("k")).collect()
-    assert all(abs(r.t - r.g) <= 16 * (r.k + 1) for r in sums) and max(r.k for r in sums) > 4
+    assert all(abs(r.t - r.g) <= 1 for r in sums) and max(r.k for r in sums) > 4
+
+
+def drawn_words(line, quota, block, seeded):
+    """How often each word of a line is taken, by laying out the cells and runs of the draw one by one."""
+    full, rest = divmod(quota, line)
+    some = min(rest, line - rest)
+    r = max(1, -(-some // block))
+    mark = [0] * line
+    for i in range(r):
+        a, b = i * line // r, (i + 1) * line // r
+        run = (i + 1) * some // r - i * some // r
+        assert run <= min(block, b - a)
+        at = a + (b - a - run) * seeded // 1024
+        mark[at : at + run] = [1] * run
+    return [full + (m if rest == some else 1 - m) for m in mark]
+
+
+def test_op10_against_a_drawn_line(spark):
+    """Every document's words against the laid-out draw, for small sources, whole rounds and empty documents too."""
+    rng = __import__("random").Random(7)
+    rows = [(i, " ".join("w" * rng.choice([0, 1, 3, 40, 200])), None, f"s{i % 5}", 0) for i in range(400)]
+    rows += [(1000 + i, " ".join("w" * 20), None, f"t{i:03d}", 0) for i in range(200)]
+    frame = spark.createDataFrame(rows, SCHEMA)
+    for plan in (mixing.MixPlan(), mixing.MixPlan(total_share=0.3, shard_words=300), mixing.MixPlan(total_share=1.97, block_words=7, shard_words=100)):
+        got = [r.asDict() for r in mixing.mix_sources(frame, plan).collect()]
+        sums = {}
+        for r in got:
+            a = sums.setdefault(r["source"], [r["target"], 0])
+            a[1] += r["taken"]
+        assert all(abs(t - n) <= 1 for t, n in sums.values())
+        order = frame.select("doc_id", F.xxhash64(F.lit(plan.seed + 1), "doc_id").alias("o")).collect()
+        place = {r.doc_id: (r.o, r.doc_id) for r in order}
+        start = {(r.key, r.shard): r.seeded for r in spark.createDataFrame([(f"1{s}", k) for s, k in {(r["source"], r["shard"]) for r in got}], "key string, shard int").withColumn("seeded", F.pmod(F.xxhash64(F.lit(plan.seed + 2), "key", "shard"), F.lit(1025))).collect()}
+        by = {}
+        for r in got:
+            by.setdefault((f"1{r['source']}", r["shard"]), []).append(r)
+        for key, docs in by.items():
+            docs.sort(key=lambda r: place[r["doc_id"]])
+            line, quota = sum(r["size"] for r in docs), sum(r["taken"] for r in docs)
+            if not line:
+                assert quota == 0
+                continue
+            words, at = drawn_words(line, quota, plan.block_words, start[key]), 0
+            for r in docs:
+                assert r["taken"] == sum(words[at : at + r["size"]])
+                at += r["size"]
+    small = [r for r in mixing.mix_sources(frame).collect() if r.source.startswith("t")]
+    assert all(r.taken > 0 for r in small)
 
 
 def test_search_finds_all_components():
