@@ -1,29 +1,34 @@
 """Benchmark decontamination: a hash set of normalised benchmark n-grams, scanned over token windows.
 
-A word is replaced by its number in the benchmark's own vocabulary, so a window can only occur
-where every word has a number; a rolling hash proposes windows and the words themselves verify
-them.  The set is broadcast behind a check of its size; a larger benchmark is joined by window hash.
+Words and windows are hashed by numpy, a bit table strikes out nearly all windows of clean texts, a sorted
+array of window hashes proposes places in the benchmark, and the words themselves verify them.  The set is
+broadcast behind a check of its size; a larger benchmark meets the windows that a bit table of fixed size lets
+pass in a join by hash.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
-from collections import defaultdict
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import ascii_lower, map_batches, store
+from gridweave.llm.common import map_batches, store
+from gridweave.llm.words import LETTERS, hashed_words, mix
 
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
-WORD_SQL = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 _LOWER = {c: c + 32 for c in range(65, 91)}
-#: Benchmark text in bytes up to which the window set is broadcast; as Python objects it is some ten times larger.
+#: Benchmark text in bytes up to which the window set is broadcast; the set takes some eight times that (a test holds it).
 MAX_BROADCAST = 8 << 20
+#: Bits, as a power of two, of the table that strikes out windows before the join of a larger benchmark: 16 MB.
+TABLE_BITS = 27
+#: Bits in a part of that table.
+PART_BITS = 19
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -34,57 +39,86 @@ def words_of(text: str | None) -> list[str]:
     return WORD.findall(text.lower() if text.isascii() else text.translate(_LOWER))
 
 
+def normalised(text: str | None) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes of a text with A-Z lower-cased, and hash, first byte and byte after the last of its words."""
+    raw = (text or "").encode("utf-8", "surrogatepass").lower()
+    return raw, *hashed_words(raw, LETTERS)
+
+
+def window_hashes(words: np.ndarray, lengths: list[int]) -> Iterator[tuple[int, np.ndarray]]:
+    """For each of the lengths, rising, the hashes of all windows of so many words."""
+    h = np.zeros(len(words), np.uint64)
+    for n in range(1, lengths[-1] + 1 if lengths else 0):
+        if len(words) < n:
+            return
+        h = (h[: len(words) - n + 1] + words[n - 1 :]) * MULTIPLIER
+        if n in lengths:
+            yield n, mix(h)
+
+
 class WindowSet:
-    """The windows of all benchmark items, by length; built on the driver, read by the executors."""
+    """The windows of all benchmark items, by length, as arrays; built on the driver, read by the executors."""
 
     def __init__(self, items: list[tuple], width: int):
-        self.width, self.vocab, self.items = width, {}, []
-        windows: dict[int, dict[tuple[int, ...], set[int]]] = defaultdict(lambda: defaultdict(set))
+        self.items: list[str] = []
+        raws, words, first, past, owner, lengths, at = [], [], [], [], [], [], 0
         for item_id, text in items:
-            ids = [self.vocab.setdefault(w, len(self.vocab) + 1) for w in words_of(text)]
-            if not ids:
+            raw, w, a, b = normalised(text)
+            if not len(w):
                 continue
+            raws.append(raw)
+            words.append(w)
+            first.append(a + at)
+            past.append(b + at)
+            owner.append(np.full(len(w), len(self.items), np.int32))
+            lengths.append(min(width, len(w)))
             self.items.append(str(item_id))
-            n = min(width, len(ids))
-            for i in range(len(ids) - n + 1):
-                windows[n][tuple(ids[i : i + n])].add(len(self.items) - 1)
-        self.windows = {n: dict(found) for n, found in windows.items()}
-        self.hashes = {n: np.unique(_rolling(np.array(list(found), np.uint64).reshape(-1), n)[::n]) for n, found in self.windows.items()}
-
-    def scan(self, words: list[str]) -> tuple[np.ndarray, set[int]]:
-        """Which words any window covers, and the numbers of the items that occur."""
-        ids = np.fromiter(map(self.vocab.get, words, _zeros()), np.uint64, len(words))
+            at += len(raw)
+        none = [np.zeros(0, np.int64)]
+        self.raw = b"".join(raws)
+        self.first, self.past = (np.concatenate(x or none).astype(np.uint32) for x in (first, past))
+        self.owner = np.concatenate(owner or none).astype(np.int32)
+        #: By length: sorted hashes, the word each window begins with, and a bit table over the hashes' upper bits.
+        self.windows: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, int]] = {}
+        starts = np.concatenate([[0], np.cumsum([len(w) for w in words])]).astype(np.int64)
+        for n in sorted(set(lengths)):
+            mine = [i for i, x in enumerate(lengths) if x == n]
+            h = np.concatenate([dict(window_hashes(words[i], [n]))[n] for i in mine])
+            where = np.concatenate([np.arange(starts[i], starts[i + 1] - n + 1, dtype=np.uint32) for i in mine])
+            order = np.argsort(h, kind="stable")
+            bits = max(10, int(len(h) - 1).bit_length() + 4)
+            table = np.zeros(1 << (bits - 3), np.uint8)
+            np.bitwise_or.at(table, (h >> np.uint64(64 - bits + 3)).astype(np.int64), np.left_shift(1, (h >> np.uint64(64 - bits)).astype(np.uint8) & 7).astype(np.uint8))
+            self.windows[n] = h[order], where[order], table, bits
+
+    def scan(self, text: str | None) -> tuple[np.ndarray, set[int]]:
+        """For each word of a text whether any window covers it, and the numbers of the items that occur."""
+        raw, words, first, past = normalised(text)
         covered, met = np.zeros(len(words) + 1, np.int64), set()
-        known = np.concatenate([[0], np.cumsum(ids > 0)])
-        for n, found in self.windows.items():
-            if len(words) < n:
-                continue
-            full = np.flatnonzero(known[n:] - known[:-n] == n)
-            if not len(full):
-                continue
-            hashes = np.zeros(len(full), np.uint64)
-            for j in range(n):
-                hashes = (hashes + ids[full + j]) * MULTIPLIER
-            table = self.hashes[n]
-            at = np.minimum(np.searchsorted(table, hashes), len(table) - 1)
-            for i in full[table[at] == hashes].tolist():
-                if (items := found.get(tuple(ids[i : i + n].tolist()))) is not None:
+        for n, h in window_hashes(words, list(self.windows)):
+            hashes, where, table, bits = self.windows[n]
+            maybe = np.flatnonzero(passes(table, bits, h))
+            lo = np.searchsorted(hashes, h[maybe], "left")
+            hi = np.searchsorted(hashes, h[maybe], "right")
+            for i, a, b in zip(maybe[hi > lo].tolist(), lo[hi > lo].tolist(), hi[hi > lo].tolist(), strict=True):
+                mine = _line(raw, first, past, i, n)
+                items = {int(self.owner[w]) for w in where[a:b].tolist() if _line(self.raw, self.first, self.past, w, n) == mine}
+                if items:
                     met |= items
                     covered[i] += 1
                     covered[i + n] -= 1
         return np.cumsum(covered)[:-1] > 0, met
 
 
-def _zeros() -> Iterator[int]:
-    while True:
-        yield 0
+def passes(table: np.ndarray, bits: int, h: np.ndarray) -> np.ndarray:
+    """Which hashes have their bit set in a table over their upper ``bits``."""
+    at = h >> np.uint64(64 - bits)
+    return (table[(at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 > 0
 
 
-def _rolling(ids: np.ndarray, n: int) -> np.ndarray:
-    out = np.zeros(max(0, len(ids) - n + 1), np.uint64)
-    for j in range(n):
-        out = (out + ids[j : len(ids) - n + 1 + j]) * MULTIPLIER
-    return out
+def _line(raw: bytes, first: np.ndarray, past: np.ndarray, i: int, n: int) -> bytes:
+    """The n words from the i-th on, space-joined."""
+    return b" ".join(raw[a:b] for a, b in zip(first[i : i + n].tolist(), past[i : i + n].tolist(), strict=True))
 
 
 def find_benchmark_windows(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_broadcast_bytes: int = MAX_BROADCAST, *, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
@@ -109,8 +143,8 @@ def find_benchmark_windows(docs: DataFrame, benchmark: DataFrame, width: int = 1
         for batch in batches:
             out = []
             for t in batch.column(1):
-                hit, met = have.scan(words := words_of(t.as_py()))
-                out.append((len(words), int(hit.sum()), sorted({have.items[i] for i in met}), [{"from": a, "to": b} for a, b in _edges(hit)]))
+                hit, met = have.scan(t.as_py())
+                out.append((len(hit), int(hit.sum()), sorted({have.items[i] for i in met}), [{"from": a, "to": b} for a, b in _edges(hit)]))
             yield _batch(batch.column(0), out)
 
     return map_batches(rows, run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
@@ -135,37 +169,87 @@ def _batch(ids: pa.Array, out: list[tuple]) -> pa.RecordBatch:
     )
 
 
+def _item_windows(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
+    """n, hash, words and item of the windows of items; each window of an item once."""
+    for batch in batches:
+        out: set[tuple] = set()
+        for item, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            raw, words, first, past = normalised(text)
+            for n, h in window_hashes(words, [min(width, len(words))] if len(words) else []):
+                out.update((n, x, _line(raw, first, past, i, n), item) for i, x in enumerate(h.view(np.int64).tolist()))
+        rows = list(out)
+        kinds = (pa.int32(), pa.int64(), pa.binary(), pa.string())
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], ["n", "h", "words", "item"])
+
+
+def _bit_parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Parts of a table with a bit for the upper TABLE_BITS of each hash; parts that meet are united."""
+    parts: dict[int, np.ndarray] = {}
+    for batch in batches:
+        if batch.schema.names == ["h"]:
+            at = batch.column(0).to_numpy().view(np.uint64) >> np.uint64(64 - TABLE_BITS)
+            for part in np.unique(at >> np.uint64(PART_BITS)).tolist():
+                mine = (at[at >> np.uint64(PART_BITS) == part] & np.uint64((1 << PART_BITS) - 1)).astype(np.int64)
+                bits = np.zeros(1 << PART_BITS, np.uint8)
+                bits[mine] = 1
+                made = np.packbits(bits, bitorder="little")
+                parts[part] = parts[part] | made if part in parts else made
+        else:
+            for part, made in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                made = np.frombuffer(made, np.uint8)
+                parts[part] = parts[part] | made if part in parts else made
+    yield pa.RecordBatch.from_arrays([pa.array(list(parts), pa.int32()), pa.array([x.tobytes() for x in parts.values()], pa.binary())], ["part", "bits"])
+
+
 def _joined(rows: DataFrame, bench: DataFrame, width: int) -> DataFrame:
-    """The way beyond the broadcast bound: windows of both sides meet by their words in a shuffle join.
+    """The way beyond the broadcast bound: window hashes of both sides meet in a shuffle join, words verify.
 
-    Rows are told apart by an id of their own, as doc_id may repeat or be null.
+    Of the documents' windows only those that a bit table of TABLE_BITS, of the same size whatever the benchmark,
+    lets pass are dealt out, as hashes.  Rows are told apart by an id of their own, as doc_id may repeat or be null.
     """
     rows = store(rows.withColumn("_row", F.expr("uuid()")), "decon-rows")
-    words = F.regexp_extract_all(ascii_lower(F.coalesce("text", F.lit(""))), F.lit(WORD_SQL), F.lit(0))
-    items = bench.select("item_id", words.alias("w")).where(F.size("w") > 0).withColumn("n", F.least(F.size("w"), F.lit(width)))
-    items = items.select("item_id", "n", F.explode(F.expr("transform(sequence(1, size(w) - n + 1), i -> array_join(slice(w, i, n), ' '))")).alias("gram")).distinct()
-    items = store(items.groupBy("n", "gram").agg(F.collect_set("item_id").alias("items")), "decon-grams")
-    lengths = [r[0] for r in items.select("n").distinct().collect()]  # at most ``width`` numbers
-    counted = rows.select("doc_id", "_row", words.alias("w"))
-    grams = counted.select("_row", "w", F.explode(F.array(*[F.lit(n) for n in lengths]).cast("array<int>")).alias("n")).where("size(w) >= n")
-    grams = grams.select("_row", "n", F.posexplode(F.expr("transform(sequence(1, size(w) - n + 1), i -> array_join(slice(w, i, n), ' '))")).alias("at", "gram"))
-    hits = grams.join(items, ["n", "gram"]).groupBy("_row").agg(F.collect_set(F.struct("at", "n")).alias("at"), F.array_sort(F.array_distinct(F.flatten(F.collect_set("items")))).alias("items"))
-    out = counted.select("doc_id", "_row", F.size("w").cast("long").alias("n_words")).join(hits, "_row", "left")
+    windows = map_batches(bench.select("item_id", "text"), partial(_item_windows, width=width), "n int, h long, words binary, item string")
+    windows = store(windows.groupBy("n", "h", "words").agg(F.array_sort(F.collect_set("item")).alias("items")), "decon-grams")
+    lengths = sorted(r[0] for r in windows.select("n").distinct().collect())  # at most ``width`` numbers
+    parts = map_batches(windows.select("h"), _bit_parts, "part int, bits binary")
+    parts = map_batches(parts.repartition("part"), _bit_parts, "part int, bits binary").collect()
+    table = np.zeros(1 << (TABLE_BITS - 3), np.uint8)
+    for r in parts:
+        table[r["part"] << (PART_BITS - 3) : (r["part"] + 1) << (PART_BITS - 3)] = np.frombuffer(r["bits"], np.uint8)
+    shared = rows.sparkSession.sparkContext.broadcast(table)
+
+    def proposed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list] = [[], [], [], []]
+            for row, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                for n, h in window_hashes(normalised(text.as_py())[1], lengths):
+                    at = np.flatnonzero(passes(shared.value, TABLE_BITS, h))
+                    for to, part in zip(out, ([row] * len(at), [n] * len(at), h[at].view(np.int64).tolist(), at.tolist()), strict=True):
+                        to += part
+            kinds = (pa.string(), pa.int32(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], ["_row", "n", "h", "at"])
+
+    found = map_batches(rows.select("_row", "text"), proposed, "_row string, n int, h long, at long").join(windows, ["n", "h"])
+    hits = found.groupBy("_row").agg(F.collect_list(F.struct("at", "n", "words", "items")).alias("hits"))
     kind = rows.schema["doc_id"].dataType.simpleString()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             made = []
-            for n_words, at, items in zip(*[batch.column(k).to_pylist() for k in (1, 2, 3)], strict=True):
-                cover = np.zeros(n_words + 1, np.int64)
-                for x in at or []:
-                    cover[x["at"]] += 1
-                    cover[x["at"] + x["n"]] -= 1
+            for text, hits in zip(batch.column(1), batch.column(2).to_pylist(), strict=True):
+                raw, words, first, past = normalised(text.as_py())
+                cover, met = np.zeros(len(words) + 1, np.int64), set()
+                for x in hits or []:
+                    if _line(raw, first, past, x["at"], x["n"]) == x["words"]:
+                        met.update(x["items"])
+                        cover[x["at"]] += 1
+                        cover[x["at"] + x["n"]] -= 1
                 hit = np.cumsum(cover)[:-1] > 0
-                made.append((n_words, int(hit.sum()), sorted(items or []), [{"from": a, "to": b} for a, b in _edges(hit)]))
+                made.append((len(words), int(hit.sum()), sorted(met), [{"from": a, "to": b} for a, b in _edges(hit)]))
             yield _batch(batch.column(0), made)
 
-    return map_batches(out.select("doc_id", "n_words", "at", "items"), run, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
+    out = rows.join(hits, "_row", "left").select("doc_id", "text", "hits")
+    return map_batches(out, verified, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
 
 
 def _items(benchmark: DataFrame, item_id: str = "item_id", text: str = "text") -> DataFrame:
@@ -208,7 +292,7 @@ def remove_benchmark(docs: DataFrame, benchmark: DataFrame, width: int = 10, *,
             keep, texts = [], []
             for t in batch.column(place):
                 text = t.as_py()
-                hit, _ = have.scan(words_of(text))
+                hit, _ = have.scan(text)
                 keep.append(spans or int(hit.sum()) <= max_hit_fraction * len(hit))
                 texts.append(_cut(text, _edges(hit)) if spans and hit.any() else text)
             out = list(batch.columns)

@@ -22,29 +22,11 @@ from pyspark.sql import functions as F
 from gridweave.llm.common import discard, map_batches, store, with_end
 from gridweave.llm.components import connected_components
 from gridweave.llm.simhash import fingerprint_links
+from gridweave.llm.words import hashed_words, mix
 
-#: Bytes of a text that are hashed together; a longer word has a hash of its own.
-BLOCK = 1 << 18
-_LETTER = np.random.default_rng(41).integers(0, 1 << 64, 256, np.uint64)
-_STEP = 0x9E3779B97F4A7C15
 _WORD = np.uint64(0xD6E8FEB86659FD93)
 
 
-def _powers(base: int, n: int) -> np.ndarray:
-    out = np.full(n, np.uint64(base))
-    out[0] = 1
-    return np.multiply.accumulate(out)
-
-
-_UP, _DOWN = _powers(_STEP, BLOCK + 1), _powers(pow(_STEP, -1, 1 << 64), BLOCK + 1)
-
-
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-    h = (h ^ (h >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
-    return h ^ (h >> np.uint64(32))
-
-
 @dataclass(frozen=True)
 class SimilarityRules:
     """What counts as similar: Jaccard similarity of the sets of different ``width``-word shingles.
@@ -61,7 +43,7 @@ class SimilarityRules:
     hot_rows: int = 50
     most_hot: int = 2_000_000
     crowd: int = 32
-    block_rows: int = 2048
+    block_rows: int = 512
     block_bytes: int = 8 << 20
 
     @property
@@ -75,42 +57,16 @@ class SimilarityRules:
         return n - -(-num * n // den) + 1 if n else 0
 
 
-def word_hashes(raw: bytes) -> np.ndarray:
-    """Hashes of the words of a text, which white space (space, tab to carriage return) parts."""
-    out, at = [], 0
-    while at < len(raw):
-        end = min(len(raw), at + BLOCK)
-        if end < len(raw):  # not inside a word, unless it is longer than a block
-            cut = max(raw.rfind(c, at, end) for c in (b" ", b"\t", b"\n", b"\x0b", b"\x0c", b"\r"))
-            if cut < 0:
-                stop = at
-                while stop < len(raw) and raw[stop] not in b" \t\n\x0b\x0c\r":
-                    stop += 1
-                out.append(np.array([xxhash.xxh64_intdigest(raw[at:stop])], np.uint64))
-                at = stop
-                continue
-            end = cut + 1
-        data = np.frombuffer(raw, np.uint8, end - at, at)
-        gap = (data == 32) | ((data >= 9) & (data <= 13))
-        edge = np.flatnonzero(np.diff(np.concatenate([[True], gap, [True]])))
-        first, past = edge[::2], edge[1::2]
-        sums = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(_LETTER[data] * _UP[: len(data)], out=sums[1:])
-        out.append(_mix((sums[past] - sums[first]) * _DOWN[first] + (past - first).astype(np.uint64)))
-        at = end
-    return np.concatenate(out) if out else np.zeros(0, np.uint64)
-
-
 def shingle_set(text: str | None, rules: SimilarityRules) -> np.ndarray:
     """Hashes of the different shingles of a text, sorted as signed longs; A-Z lower-cased, fewer words are one shingle."""
-    words = word_hashes((text or "").encode("utf-8", "surrogatepass").lower())
+    words = hashed_words((text or "").encode("utf-8", "surrogatepass").lower())[0]
     width = min(rules.width, len(words))
     if not width:
         return np.zeros(0, np.int64)
     h = np.full(len(words) - width + 1, np.uint64(width))
     for j in range(width):
         h = (h + words[j : len(words) - width + 1 + j]) * _WORD
-    return np.unique(_mix(h).view(np.int64))
+    return np.unique(mix(h).view(np.int64))
 
 
 def set_node(shingles: np.ndarray) -> int:

@@ -14,7 +14,7 @@ from gridweave.llm.components import connected_components
 from gridweave.llm.decontaminate import find_benchmark_windows, remove_benchmark
 from gridweave.llm.quality_rules import WORD, apply_quality_rules, beta_prior
 from gridweave.llm.simhash import _search, fingerprint, near_duplicates, segments
-from gridweave.llm.similar import SimilarityRules, drop_near_duplicates, may_be_similar, parity, shingle_set, similar_groups, word_hashes
+from gridweave.llm.similar import SimilarityRules, drop_near_duplicates, may_be_similar, parity, shingle_set, similar_groups
 from gridweave.llm.token_counts import count_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -181,7 +181,7 @@ def hits(text, items):
 
 
 def test_op8_both_ways(spark, docs):
-    items = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()][:12] + [(900, None), (901, "one TWO three"), (902, ".. !"), (903, "zürich")]
+    items = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()][:12] + [(900, None), (901, "one TWO three"), (902, ".. !"), (903, "zürich"), (904, "ZÜRICH ß"), (905, "one two three"), (905, None)]
     bench = spark.createDataFrame(items, "item_id long, text string")
     small = docs.where("doc_id % 4 = 0 or doc_id >= 10000").union(spark.createDataFrame([(50_000, f"before {items[3][1]} after", None, None, 0, 1, "x", 2)], docs.schema))
     small = small.where("length(text) < 20000 or text is null").cache()
@@ -202,6 +202,26 @@ def test_op8_both_ways(spark, docs):
     assert pairs(remove_benchmark(small, bench, spans=True, max_broadcast_bytes=0)) == pairs(cut)
 
 
+def test_op8_window_set_is_small_and_verifies_words():
+    """8 MiB of benchmark, nearly all words different, in under 150 MB; equal hashes of other words are no hit."""
+    import pickle
+
+    from gridweave.llm import decontaminate as d
+
+    rng = __import__("random").Random(2)
+    items = [(i, " ".join(f"{rng.randrange(10**6):x}" for _ in range(12_000))) for i in range(110)]
+    assert 7 << 20 < sum(len(t) for _, t in items) < 9 << 20
+    have = d.WindowSet(items, 10)
+    assert len(pickle.dumps(have)) < 100 << 20
+    part = " ".join(items[7][1].split()[500:515])
+    hit, met = have.scan(f"before {part} after")
+    assert hit.tolist() == [False] + [True] * 15 + [False] and met == {7}
+    n = 10
+    hashes, where, table, bits = have.windows[n]
+    where[:] = (where + 5) % (len(have.first) - n)  # every hash now names other words
+    assert have.scan(part)[1] == set()
+
+
 def highest_quotients(weights, seats, caps):
     got = [0] * len(weights)
     for _ in range(seats):
@@ -367,7 +387,12 @@ def test_documents_below_the_similarity_stay(spark):
 
 def test_word_hashes_follow_the_words():
     """Whatever white space parts them and wherever blocks end; A-Z lower-cased only."""
-    from gridweave.llm import similar
+    from gridweave.llm import words as module
+
+    def word_hashes(raw):
+        hashes, first, past = module.hashed_words(raw)
+        assert [raw[a:b] for a, b in zip(first, past, strict=True)] == raw.split()
+        return hashes
 
     rng = __import__("random").Random(4)
     words = ["".join(rng.choice("abcÉé1.") for _ in range(rng.randint(1, 9))) for _ in range(500)] + ["z" * 700]
@@ -375,13 +400,13 @@ def test_word_hashes_follow_the_words():
     assert len(set(of.values())) == len(of)
     text = "".join(w + rng.choice([" ", "\n\t", "\r ", "\x0b\x0c"]) for w in words)
     assert word_hashes(text.encode()).tolist() == [of[w] for w in words]
-    keep, similar.BLOCK = similar.BLOCK, 300
+    keep, module.BLOCK = module.BLOCK, 300
     try:
         short = word_hashes(text.encode()).tolist()
         assert short[:-1] == [of[w] for w in words[:-1]] and len(short) == len(words)
         assert short[-1] == word_hashes(("q " * 149 + "z" * 700 + " end").encode())[149]
     finally:
-        similar.BLOCK = keep
+        module.BLOCK = keep
     assert len(word_hashes(b"")) == len(word_hashes(b" \n ")) == 0
     rules = SimilarityRules()
     assert shingle_set("A b C d E f", rules).tolist() == shingle_set("a B c\nD e  f ", rules).tolist()
