@@ -1,18 +1,23 @@
 """WARC archives and their index: written and read by Spark's own file sources, merged by loser trees.
 
 Archives are gzip files of records, written by the text writer, so they are committed like any other
-output and lie wherever Spark can write.  A reader task holds whole files and parses them as a stream,
-giving each file's captures as a sorted run; the runs are cut by key ranges and merged k ways.
+output and lie wherever Spark can write.  A reader task parses whole files as a stream, sorts its captures by
+URL key and time, on disk where memory is short, and writes them as a run.  Runs are cut into blocks at keys
+that part the whole evenly; the blocks of a key range meet in a task, and a loser tree merges them, each read in
+when the merge reaches its first key.
 """
 
 from __future__ import annotations
 
 import base64
+import bisect
 import hashlib
 import uuid
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from functools import partial
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -37,6 +42,7 @@ class ArchiveRules:
     first_capture: str = "2020-01-01 00:00:00"
     broadcast_groups: int = 500_000
     captures_per_merge: int = 200_000
+    captures_per_block: int = 2_000
 
 
 def base32_sha1(payload: Column) -> Column:
@@ -168,9 +174,17 @@ class LoserTree:
     """k-way merge of sorted runs: each inner node holds the loser of its match, the winner is at the top."""
 
     def __init__(self, runs: Iterable[Iterator], key):
-        self.key, self.runs = key, list(runs)
+        self.key, self.runs, self.heads = key, [], []
+        self.load(runs)
+
+    def load(self, more: Iterable[Iterator]) -> None:
+        """Take in further runs and leave out those that have ended; all matches are played anew."""
+        live = [i for i, head in enumerate(self.heads) if head is not None]
+        self.runs, self.heads = [self.runs[i] for i in live], [self.heads[i] for i in live]
+        for run in more:
+            self.runs.append(run)
+            self.heads.append(next(run, None))
         self.k = len(self.runs)
-        self.heads = [next(r, None) for r in self.runs]
         self.losers = [-1] * max(1, self.k)
         for i in range(self.k):
             self._play(i)
@@ -194,49 +208,134 @@ class LoserTree:
             node //= 2
         self.losers[0] = i
 
+    def peek(self):
+        """The least head of all runs, or None after the last."""
+        return self.heads[self.losers[0]] if self.k else None
+
+    def pop(self) -> None:
+        """Take the least head off its run."""
+        i = self.losers[0]
+        self.heads[i] = next(self.runs[i], None)
+        node = (i + self.k) // 2
+        while node > 0:
+            if self._beats(self.losers[node], i):
+                i, self.losers[node] = self.losers[node], i
+            node //= 2
+        self.losers[0] = i
+
     def __iter__(self):
-        while self.k and (head := self.heads[self.losers[0]]) is not None:
+        while (head := self.peek()) is not None:
             yield head
-            i = self.losers[0]
-            self.heads[i] = next(self.runs[i], None)
-            node = (i + self.k) // 2
-            while node > 0:
-                if self._beats(self.losers[node], i):
-                    i, self.losers[node] = self.losers[node], i
-                node //= 2
-            self.losers[0] = i
-
-
-def _merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Merge the run slices of one key range; the rows come run by run, each run in order."""
-    tables = [pa.Table.from_batches([b]) for b in batches if b.num_rows]
-    if not tables:
-        return
-    whole = pa.concat_tables(tables)
-    keys = list(zip(*[whole.column(k).to_pylist() for k in ("url_key", "date", "page_id")], strict=True))
-    keys = [(a, b or "", c is None, c or 0) for a, b, c in keys]
-    files = whole.column("file").to_pylist()
-    edge = [0, *[i for i in range(1, len(files)) if files[i] != files[i - 1]], len(files)]
-    order = list(LoserTree([iter(range(a, b)) for a, b in zip(edge, edge[1:], strict=False)], keys.__getitem__))
-    yield from whole.take(pa.array(order)).combine_chunks().to_batches(max_chunksize=10_000)
+            self.pop()
+
+
+KEY = ("url_key", "date", "page_id")
+BLOCK = "range int, first_url string, first_date string, first_page long, run long, rank long, captures binary"
+
+
+def _keys(batch: pa.RecordBatch) -> list[tuple]:
+    """Keys that compare as captures are ordered: no date first, no page last."""
+    return [(a, b or "", c is None, c or 0) for a, b, c in zip(*[batch.column(k).to_pylist() for k in KEY], strict=True)]
+
+
+def _cut(batches: Iterator[pa.RecordBatch], splits: list[tuple], most: int) -> Iterator[pa.RecordBatch]:
+    """Blocks of sorted runs: up to ``most`` captures of one run and one key range, as they lie."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        keys, runs = _keys(batch), batch.column("run").to_numpy()
+        edge = {0, batch.num_rows, *(np.flatnonzero(runs[1:] != runs[:-1]) + 1).tolist()}
+        ordered = sorted(edge)
+        for a, b in zip(ordered, ordered[1:], strict=False):
+            at = bisect.bisect_right(splits, keys[a])
+            edge.update(bisect.bisect_left(keys, x, a, b) for x in splits[at : bisect.bisect_right(splits, keys[b - 1])])
+        ordered = sorted(edge)
+        rows = []
+        for a, b in zip(ordered, ordered[1:], strict=False):
+            for at in range(a, b, most):
+                part = batch.slice(at, min(most, b - at))
+                sink = pa.BufferOutputStream()
+                with pa.ipc.new_stream(sink, part.schema) as out:
+                    out.write_batch(part)
+                first = [part.column(k)[0].as_py() for k in (*KEY, "run", "rank")]
+                rows.append((bisect.bisect_right(splits, keys[at]), *first, sink.getvalue().to_pybytes()))
+        kinds = [pa.int32(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], [x.split()[0] for x in BLOCK.split(", ")])
+
+
+def _merged(batches: Iterator[pa.RecordBatch], names: list[str], most_rows: int = 10_000) -> Iterator[pa.RecordBatch]:
+    """Merge the blocks of one key range, which come in the order of their first keys.
+
+    A block is read in when the merge reaches its first key, with some that follow it, so only blocks that
+    overlap are held.
+    """
+
+    def blocks() -> Iterator[tuple[tuple, pa.RecordBatch]]:
+        for batch in batches:
+            for raw in batch.column("captures"):
+                block = pa.ipc.open_stream(raw.as_py()).read_next_batch()
+                yield _keys(block), block
+
+    def run(keys: list[tuple], block: pa.RecordBatch) -> Iterator[tuple]:
+        return ((key, block, i) for i, key in enumerate(keys))
+
+    def taken(rows: list[tuple]) -> pa.RecordBatch:
+        held = {id(block): block for _, block, _ in rows}
+        start, at = {}, 0
+        for name, block in held.items():
+            start[name], at = at, at + block.num_rows
+        whole = pa.Table.from_batches(list(held.values())).select(names)
+        return whole.take(pa.array([start[id(block)] + i for _, block, i in rows])).combine_chunks().to_batches()[0]
+
+    coming = blocks()
+    ahead, tree, out = next(coming, None), LoserTree([], lambda x: x[0]), []
+    while ahead is not None or tree.peek() is not None:
+        while ahead is not None and (tree.peek() is None or ahead[0][0] <= tree.peek()[0]):
+            more = []
+            while ahead is not None and len(more) < max(16, tree.k // 4):
+                more.append(run(*ahead))
+                ahead = next(coming, None)
+            tree.load(more)
+        out.append(tree.peek())
+        tree.pop()
+        if len(out) == most_rows:
+            yield taken(out)
+            out = []
+    if out:
+        yield taken(out)
 
 
 def merge_index(captures: DataFrame, rules: ArchiveRules | None = None) -> DataFrame:
     """The captures in global order of url_key, date and page_id: partitions follow the ranges, rows the merge.
 
-    Equal keys of many captures are cut by date and page, so a hot address is no hot partition.
+    Runs are sorted where they are read and stay as they are: they are cut at evenly spaced keys of theirs, some
+    twenty a range of which reach the driver, and merged.  Equal keys of many captures are cut by date and
+    page, so a hot address is no hot partition.  An empty table gives an empty index.
     """
     rules = rules or ArchiveRules()
-    runs = store(captures.withColumn("url_key", url_key(F.col("target"))), "warc-runs")
-    ranges = max(runs.sparkSession.sparkContext.defaultParallelism, -(-runs.count() // rules.captures_per_merge))
-    cut = runs.repartitionByRange(ranges, "url_key", "date", F.col("page_id").asc_nulls_last(), "file", "offset")
-    return map_batches(cut.sortWithinPartitions("file", "url_key", "date", F.col("page_id").asc_nulls_last(), "offset"), _merged, runs.schema)
+    order = ["url_key", F.col("date").asc_nulls_first(), F.col("page_id").asc_nulls_last()]
+    runs = captures.withColumn("url_key", url_key(F.col("target"))).sortWithinPartitions(*order, "file", "offset")
+    runs = runs.withColumn("_at", F.monotonically_increasing_id())
+    runs = store(runs.withColumns({"run": F.shiftright("_at", 33), "rank": F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))}).drop("_at"), "warc-runs")
+    count = runs.count()
+    ranges = max(runs.sparkSession.sparkContext.defaultParallelism, -(-count // rules.captures_per_merge))
+    step = max(1, count // (20 * ranges))
+    sample = runs.where(F.col("rank") % step == 0).select(*KEY).toArrow()
+    keys = sorted(x for batch in sample.to_batches() for x in _keys(batch))
+    splits = sorted({keys[len(keys) * i // ranges] for i in range(1, ranges)}) if keys else []
+    names = [*FIELDS, "url_key"]
+    blocks = map_batches(runs.select(*names, "run", "rank"), partial(_cut, splits=splits, most=rules.captures_per_block), BLOCK)
+    met = blocks.repartitionById(len(splits) + 1, "range")
+    met = met.sortWithinPartitions("first_url", F.col("first_date").asc_nulls_first(), F.col("first_page").asc_nulls_last(), "run", "rank")
+    return map_batches(met, partial(_merged, names=names), f"{CAPTURE}, url_key string")
 
 
 def archive_pages(pages: DataFrame, rules: ArchiveRules | None = None) -> DataFrame:
     """Write the pages as archives in the shared folder, read them back, and return the merged index.
 
-    Columns: those of CAPTURE and url_key.  Empty tables give an empty index.
+    Columns: those of CAPTURE and url_key.  A null html is an empty payload, a null url has no target, a null page_id
+    ranks last and is no response to others' revisits where one has an id; repeated rows are records of their own;
+    very long payloads are records like any other; an empty table gives an empty index; other columns are ignored.
     """
     spark = pages.sparkSession
     path = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from gridweave.llm import language_id as lid
 from gridweave.llm.license_scan import BASE, TemplateIndex, ScanRules, scan_licenses
 from gridweave.llm.line_dedup import LineRules, dedup_lines, line_report
-from gridweave.llm.warc import ArchiveRules, LoserTree, RecordParser, archive_pages, merge_index, url_key
+from gridweave.llm.warc import CAPTURE, ArchiveRules, LoserTree, RecordParser, archive_pages, merge_index, url_key
 
 SF = "/root/testdata/sf0.001"
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -99,6 +99,22 @@ def test_loser_tree_merges_like_heapq():
         assert list(LoserTree([iter(r) for r in runs], lambda x: x[0])) == list(heapq.merge(*runs, key=lambda x: x[0]))
 
 
+@pytest.mark.parametrize("block", [1, 7, 2000])
+def test_op6_runs_are_merged_not_sorted_again(spark, block):
+    """After the exchange of ranges only blocks are sorted, by their first keys; nulls, ties and repeated captures keep their order."""
+    rng = random.Random(block)
+    rows = [(i, f"http://h{rng.randrange(4)}.org/{rng.randrange(6)}" if rng.random() < 0.9 else None, rng.choice(["2020", "2021", None]), f"file{i % 9}", i) for i in range(900)]
+    rows += [(None, "http://h1.org/1", "2020", "file1", 5), (3, "http://h1.org/1", "2020", "file1", 6), (3, "http://h1.org/1", "2020", "file1", 6)]
+    frame = spark.createDataFrame([(p, u, d, "response", None, "x", 0, True, f, o) for p, u, d, f, o in rows], CAPTURE)
+    merged = merge_index(frame.repartition(7), ArchiveRules(captures_per_block=block))
+    plan = merged._jdf.queryExecution().executedPlan().toString()
+    key = lambda r: (r.url_key, r.date or "", r.page_id is None, r.page_id or 0)
+    got = merged.collect()
+    assert [key(r) for r in got] == sorted(key(r) for r in got)
+    assert Counter((r.page_id, r.target, r.date, r.file, r.offset) for r in got) == Counter(rows)
+    assert plan.count("Exchange") == 1 and plan.count("Sort [") == 1 and "Sort [first_url" in plan
+
+
 def test_parser_survives_marks_anywhere():
     payload = b"a WARC/1.1\r\nWARC-Type: fake\r\n\r\nWARC/1.WARC/1."
     record = b"WARC/1.0\r\nWARC-Type: response\r\nWARC-Target-URI: http://x/WARC/1.\r\nContent-Length: %d\r\n\r\n" % len(payload) + payload + b"\r\n\r\n"
