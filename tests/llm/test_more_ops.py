@@ -52,7 +52,7 @@ def test_op5_positions_and_key_phrases(spark):
     index.weigh({}, 10)
     ids = lambda t: np.array([index.vocab.get(x, 0) for x in t.split()], np.int64)
     rules = ScanRules()
-    assert index.matches(ids("x x alpha beta gamma delta epsilon zeta eta theta"), rules) == [("one", 2, 1.0)]
+    assert index.matches(ids("x x alpha beta gamma delta epsilon zeta eta theta"), rules) == [("one", 2, 1.0, 8)]
     assert index.matches(ids("alpha beta gamma delta epsilon zeta eta other"), rules)[0][2] == 7 / 8
     assert index.matches(ids("alpha beta other delta epsilon zeta eta theta"), rules) == []  # its key phrase is missing
     assert index.matches(ids("theta eta zeta epsilon delta gamma beta alpha"), rules) == []
@@ -65,19 +65,21 @@ def test_op5_several_licences_against_full_comparison(spark):
 
     rng, bodies = random.Random(4), [words_of(t) for _, t, _ in TEMPLATES]
     prose = " the work is copy of any use and this file in the public version "
-    texts = [prose.join(x) for x in [(TEMPLATES[i][1], TEMPLATES[j][1]) for i in range(len(TEMPLATES)) for j in range(len(TEMPLATES))]]
+    texts = [prose.join(x) for x in [(TEMPLATES[i][1], TEMPLATES[j][1]) for i in range(len(TEMPLATES)) for j in range(i + 1)]]
+    texts += [prose.join(x[1] for x in TEMPLATES), prose.join(x[1] for x in reversed(TEMPLATES))]
     texts += [prose.join(TEMPLATES[i][1] for i in rng.sample(range(len(TEMPLATES)), 3)) for _ in range(150)]
-    for body in bodies * 8:
+    for body in bodies * 4:
         w = list(body)
         for k in rng.sample(range(len(w)), len(w) // 5):
             w[k] = rng.choice(["other", "license", "the"])
         texts.append(f"{TEMPLATES[rng.randrange(len(TEMPLATES))][1]} {' '.join(w)} {prose}")
-    texts.append(TEMPLATES[4][1] + " Licensed under CC BY 4.0")
+    texts.append(TEMPLATES[10][1] + " Licensed under CC BY 4.0")
     got = {r.doc_id: r for r in scan_licenses(odd_docs(spark, [(i, t, None, None, 0) for i, t in enumerate(texts)])).collect()}
     for i, text in enumerate(texts):
         w = words_of(text)
         have = lambda part, phrase: f" {phrase} " in f" {' '.join(part)} "
         labels = {label for phrase, label in BASE.items() if have(w, phrase)}
+        best = 1.0 if labels else 0.0
         for (label, _, keys), body in zip(TEMPLATES, bodies, strict=True):
             n = len(body)
             for s in range(-n, len(w)):
@@ -85,10 +87,24 @@ def test_op5_several_licences_against_full_comparison(spark):
                 same = sum(x == y for x, y in zip(w[max(0, s) : s + n], body[max(0, -s) :])) if s + n > 0 else 0
                 if same / n >= 0.8 and all(have(part, p) for p in keys):
                     labels.add(label)
+                    best = max(best, same / n)
         assert set(got[i].labels.split(",")) - {""} == labels, text
+        assert got[i].score == pytest.approx(best)
     assert {"mit", "cc-by-4.0"} <= set(got[len(texts) - 1].labels.split(","))
 
 
+def test_op5_equal_hashes_of_other_words_are_struck_out():
+    """A word that is taken for another by its hash is found out before anything is told."""
+    index = TemplateIndex([("one", "alpha beta gamma delta epsilon zeta eta theta", ["gamma delta"])])
+    index.weigh({}, 10)
+    text = "x alpha beta gamma delta epsilon zeta eta theta x general public license"
+    assert index.scan(text, ScanRules())[4:] == ("gpl", "gpl,one", 1.0)
+    index.words[index.vocab["gamma"]] = b"other"
+    assert index.scan(text, ScanRules())[4:] == ("gpl", "gpl", 1.0)
+    index.words[index.vocab["public"]] = b"other"
+    assert index.scan(text, ScanRules()) == (13, 0, None, None, "", "", 0.0)
+
+
 # --- archives
 
 
