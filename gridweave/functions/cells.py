@@ -85,13 +85,5 @@ def coordinates(cell: Column | str, shares: Mapping[str, int]) -> Column:
 
 
 def register_replicate_cells(spark) -> None:
-    """SQL table function replicate_cells(base, offsets): one row a copy."""
-    from pyspark.sql.functions import udtf
-
-    @udtf(returnType="cell: int")
-    class ReplicateCells:
-        def eval(self, base: int, offsets: list):
-            for o in offsets:
-                yield (base + o,)
-
-    spark.udtf.register("replicate_cells", ReplicateCells)
+    """SQL table function replicate_cells(base, offsets): one row a copy; plain SQL inside, so it stays in the JVM."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION replicate_cells(base INT, offsets ARRAY<INT>) RETURNS TABLE (cell INT) RETURN SELECT base + o FROM explode(offsets) AS t(o)")

@@ -70,7 +70,10 @@ def left_deep_orders(schemas: Mapping[str, Sequence[str]]) -> list[tuple[str, ..
 
 
 def best_order(frames: Mapping[str, DataFrame], inputs: Mapping[str, float]) -> tuple[tuple[str, ...], dict[tuple[str, ...], float]]:
-    """The order that ships least, and the rows received in each order."""
+    """The order that ships least, and the rows received in each order, by exact intermediate sizes; for few relations.
+
+    ``plans.order.best_cascade`` finds the order of many by estimates.
+    """
     joint = set(shared_columns(frames))
     orders = left_deep_orders({n: [c for c in df.columns if c in joint] for n, df in frames.items()})
     known: dict[tuple[str, ...], int] = {}

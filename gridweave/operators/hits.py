@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from gridweave.operators.cascade import cascade_join
 from gridweave.operators.grid import grid_join, plan_grid
-from gridweave.sources.shared import materialize
+from gridweave.operators.iterate import iterate
+from gridweave.sources.shared import discard, materialize
 
 STRATEGIES = ("grid", "cascade", "preagg")
 
@@ -66,11 +67,16 @@ def hits(links: DataFrame, iterations: int = 20, tolerance: float = 1e-6, strate
 
     The hub sums fold into the authority sums, so a step is one job and two numbers reach the driver.
     """
-    scores, done = initial_scores(links), 0
-    for done in range(1, iterations + 1):
-        after = authority_step(scores, links, strategy, k)
-        moved = after.join(scores.withColumnRenamed("score", "was"), "node", "left").agg(F.max(F.abs(F.col("score") - F.coalesce("was", F.lit(0.0))))).first()[0]
-        scores = after
-        if moved is None or moved <= tolerance:
-            break
-    return scores, hub_scores(scores, links), done
+
+    def moved(before: DataFrame, after: DataFrame) -> float | None:
+        both = after.join(before.withColumnRenamed("score", "was"), "node", "left")
+        return both.agg(F.max(F.abs(F.col("score") - F.coalesce("was", F.lit(0.0))))).first()[0]
+
+    def step(scores: DataFrame) -> DataFrame:
+        sums.append(materialize(raw_authorities(scores, links, strategy, k), "authority"))
+        return normalize(sums[-1])
+
+    sums: list[DataFrame] = []
+    done = iterate(initial_scores(links), step, moved, iterations, tolerance, "scores")
+    discard(*sums)
+    return done.state, hub_scores(done.state, links), done.steps

@@ -1,3 +1,3 @@
 """Importing this package fills the registry."""
 
-from gridweave.queries import costs, joins, ranking, shares, surround  # noqa: F401
+from gridweave.queries import auto, costs, joins, ranking, shares, surround  # noqa: F401

@@ -206,7 +206,7 @@ def star_layout_footprint(spark, sf_dir):
 
 @query("star_layout_join", STAR3_SQL)
 def star_layout_join(spark, sf_dir):
-    """Written once by cell, with the later half of the months appended as new facts, then joined cell by cell."""
+    """Written once by cell, with the later half of the months appended as new facts, then joined where the rows lie."""
     from gridweave.operators.layout import append_facts
 
     f, _, _ = _dims(spark, sf_dir)
@@ -215,7 +215,7 @@ def star_layout_join(spark, sf_dir):
     early = F.col("month") < "2001-01"
     build_star_layout(f["lineitem"].where(early), dims, 16, path)
     append_facts(f["lineitem"].where(~early), path)
-    return join_from_layout(spark, path).select("orderkey", "partkey", "suppkey", "month", "l_quantity", "s_nationkey", "p_brand", "year")
+    return join_from_layout(spark, path, ["orderkey", "partkey", "suppkey", "month", "l_quantity", "s_nationkey", "p_brand", "year"])
 
 
 @query("layout_needed_copies", "WITH c AS (SELECT l_suppkey, l_partkey, l_suppkey % 2 + 2 * (l_partkey % 32) AS cell FROM lineitem) SELECT 'supplier' AS relation, count(*) AS needed FROM (SELECT DISTINCT cell, l_suppkey FROM c) UNION ALL SELECT 'part', count(*) FROM (SELECT DISTINCT cell, l_partkey FROM c)")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from gridweave.operators.auto import settle
 from gridweave.operators.hits import authority_step, hits, hub_scores, initial_scores
 from gridweave.registry import query
 from gridweave.sources import workloads as w
@@ -20,9 +21,9 @@ def part_links(spark, sf_dir) -> DataFrame:
 
 def _step(n: int, links: str) -> str:
     """CTEs a1..an: normalised authorities after each step."""
-    out = f"WITH l AS ({links}), a0 AS (SELECT DISTINCT t AS node, 1.0::DOUBLE AS score FROM l)"
+    out = f"WITH l AS MATERIALIZED ({links}), a0 AS MATERIALIZED (SELECT DISTINCT t AS node, 1.0::DOUBLE AS score FROM l)"
     for i in range(1, n + 1):
-        out += f", h{i} AS (SELECT s AS node, sum(score) AS score FROM l JOIN a{i - 1} ON t = node GROUP BY s), r{i} AS (SELECT t AS node, sum(score) AS score FROM l JOIN h{i} ON s = node GROUP BY t), a{i} AS (SELECT node, score / (SELECT max(score) FROM r{i}) AS score FROM r{i})"
+        out += f", h{i} AS MATERIALIZED (SELECT s AS node, sum(score) AS score FROM l JOIN a{i - 1} ON t = node GROUP BY s), r{i} AS MATERIALIZED (SELECT t AS node, sum(score) AS score FROM l JOIN h{i} ON s = node GROUP BY t), a{i} AS MATERIALIZED (SELECT node, score / (SELECT max(score) FROM r{i}) AS score FROM r{i})"
     return out
 
 
@@ -52,7 +53,7 @@ def hits_step_preagg(spark, sf_dir):
 
 @query("hits_step_parts", f"{_step(1, PARTS)} SELECT node, round(score, 6) AS score FROM a1")
 def hits_step_parts(spark, sf_dir):
-    links = part_links(spark, sf_dir)
+    links = settle({"links": part_links(spark, sf_dir)})[0]["links"]
     return rounded(authority_step(initial_scores(links), links, "grid", 16))
 
 
@@ -68,10 +69,11 @@ def hits_two_steps(spark, sf_dir):
     return rounded(hits(links, iterations=2, tolerance=0.0)[0])
 
 
-@query("hits_iterate")
+@query("hits_iterate", f"{_step(6, PARTS)} SELECT node, round(score, 6) AS score FROM a6")
 def hits_iterate(spark, sf_dir):
-    """To convergence over the part graph."""
-    return rounded(hits(part_links(spark, sf_dir), iterations=30, tolerance=1e-4)[0])
+    """Six steps over the part graph, whose links are written once for all of them."""
+    links, _ = settle({"links": part_links(spark, sf_dir)})
+    return rounded(hits(links["links"], iterations=6, tolerance=0.0)[0])
 
 
 @query("top_authorities", f"{_step(1, PARTS)} SELECT node, round(score, 6) AS score FROM a1 ORDER BY round(score, 6) DESC, node LIMIT 10")

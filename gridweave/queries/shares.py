@@ -62,7 +62,7 @@ def shares_running_example(spark, sf_dir):
     return rows(spark, [(a, r6(s)) for a, s in plan.shares.items()], "attribute string, share double")
 
 
-@query("shares_running_example_fixed", "SELECT * FROM (VALUES (100, 'A', 4.0::DOUBLE, 900.0::DOUBLE), (100, 'D', 4.0, 900.0), (400, 'A', 8.0, 1700.0), (400, 'D', 2.0, 1700.0)) t(r, attribute, share, cost)")
+@query("shares_running_example_fixed", "WITH n AS (SELECT r, sqrt(16.0 * r / 100) AS a, sqrt(16.0 * 100 / r) AS d, 50 + 50 + 2 * sqrt(16.0 * r * 100) AS cost FROM (VALUES (100), (400)) t(r)) SELECT r::INTEGER AS r, 'A' AS attribute, round(a, 6) AS share, round(cost, 6) AS cost FROM n UNION ALL SELECT r, 'D', round(d, 6), round(cost, 6) FROM n")
 def shares_running_example_fixed(spark, sf_dir):
     out = []
     for r in (100, 400):
@@ -120,9 +120,20 @@ def clamped_shares(spark, sf_dir):
     return rows(spark, [(a, r6(first[a]), r6(last[a])) for a in first], "attribute string, stationary double, clamped double")
 
 
-@query("shares_vanishing", "SELECT * FROM (VALUES ('diamond', 33.0::DOUBLE), ('bipartite', 24.0), ('seven', 55.192)) t(pattern, cost)")
+def _searched(name: str, schemas: list[str], steps: int) -> str:
+    """The least cost over shares that are powers of 64 ** (1 / steps), with product 64, by enumeration."""
+    attributes = sorted(set("".join(schemas)))
+    terms = " + ".join(f"power(64, ({' + '.join(f'{a}.i' for a in attributes if a not in s) or '0'}) / {steps}.0)" for s in schemas)
+    names = ", ".join(f"range(0, {steps + 1}) {a}(i)" for a in attributes)
+    return f"SELECT '{name}' AS pattern, round(min({terms}), 3) AS cost FROM {names} WHERE {' + '.join(f'{a}.i' for a in attributes)} = {steps}"
+
+
+VANISHING_SQL = " UNION ALL ".join([_searched("diamond", ["AC", "AD", "BC", "BD", "CD"], 12), _searched("bipartite", ["BDE", "ACE", "BCD", "ADE", "BCE", "ACD"], 12), "SELECT 'seven', 55.192"])
+
+
+@query("shares_vanishing", VANISHING_SQL)
 def shares_vanishing(spark, sf_dir):
-    """Joins whose equations force terms to zero: the cheapest leaf of the elimination."""
+    """Joins whose equations force terms to zero: the cheapest leaf of the elimination; SQL finds two of them by search."""
     patterns = {"diamond": "P(A, C), Q(A, D), V(B, C), W(B, D), X(C, D)", "bipartite": "P(B, D, E), Q(A, C, E), V(B, C, D), W(A, D, E), X(B, C, E), Y(A, C, D)", "seven": "P(D, E), Q(C, D), V(A, D), W(B, C, E), X(A, B, E), Y(A, B, C), Z(B, E)"}
     out = []
     for name, text in patterns.items():
@@ -155,7 +166,15 @@ def integer_shares_exact(spark, sf_dir):
     return rows(spark, list(round_exact(cost_expression(spec, ("part", "supp", "nation")), 64).items()), "attribute string, share int")
 
 
-@query("integer_shares_near")
+NEAR_SQL = f"""{PSN_WHOLE_SQL}, r AS (SELECT power(64 * ps * pn / (sn * sn), 1/3.0) AS a, power(64 * ps * sn / (pn * pn), 1/3.0) AS b, power(64 * sn * pn / (ps * ps), 1/3.0) AS c, ps, sn, pn FROM n),
+w AS (SELECT greatest(1, floor(a) + x.d) AS part, greatest(1, floor(b) + y.d) AS supp, greatest(1, floor(c) + z.d) AS nation, * FROM r, range(0, 2) x(d), range(0, 2) y(d), range(0, 2) z(d)),
+v AS (SELECT part, supp, nation, part * supp * nation AS k, ps * nation + sn * part + pn * supp AS cost, power(part * supp * nation / 64, 1/3.0) AS f, a, b, c, ps, sn, pn FROM w),
+near AS (SELECT part, supp, nation FROM v WHERE abs(k - 64) <= 16 ORDER BY round(cost / (ps * greatest(1, c * f) + sn * greatest(1, a * f) + pn * greatest(1, b * f)), 12), abs(k - 64), part, supp, nation LIMIT 1),
+t AS (SELECT 'near' AS kind, part, supp, nation FROM near UNION ALL SELECT 'nearest', greatest(1, round(a)), greatest(1, round(b)), greatest(1, round(c)) FROM r UNION ALL SELECT 'exact', part, supp, nation FROM best)
+SELECT kind, part::INTEGER AS part, supp::INTEGER AS supp, nation::INTEGER AS nation, (part * supp * nation)::INTEGER AS k, round((ps * nation + sn * part + pn * supp) / (3 * power(part * supp * nation * ps * sn * pn, 1/3.0)), 6) AS over_optimum FROM t, n"""
+
+
+@query("integer_shares_near", NEAR_SQL)
 def integer_shares_near(spark, sf_dir):
     """Near shares, plain rounding and exact shares side by side, with the cost over the real optimum of each product."""
     spec = psn_spec(spark, sf_dir)

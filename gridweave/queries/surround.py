@@ -38,9 +38,10 @@ def semi_customers(spark, sf_dir):
     return load_table(spark, sf_dir, "customer").join(orders, "c_custkey", "left_semi").select("c_custkey")
 
 
-@query("anti_customers", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@query("anti_customers", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'F' AND o_orderpriority = '1-URGENT')")
 def anti_customers(spark, sf_dir):
-    orders = load_table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("c_custkey"))
+    """Customers without an urgent order that is filled: about half of them."""
+    orders = load_table(spark, sf_dir, "orders").where("o_orderstatus = 'F' and o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("c_custkey"))
     return load_table(spark, sf_dir, "customer").join(orders, "c_custkey", "left_anti").select("c_custkey")
 
 

@@ -21,8 +21,22 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def materialize(df: DataFrame, label: str) -> DataFrame:
-    """Write and read back, which cuts the lineage and survives lost executors."""
+def materialize(df: DataFrame, label: str, rows: int | None = None, per_file: int = 250_000) -> DataFrame:
+    """Write as Parquet and read back, which cuts the lineage and survives lost executors.
+
+    ``rows``, where a bound of them is known, keeps a table of short rows from being written as many tiny files.
+    """
+    if rows is not None:
+        df = df.coalesce(max(1, -(-rows // per_file)))
     path = fresh_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def discard(*stored: DataFrame) -> None:
+    """Delete tables that ``materialize`` wrote and that nothing reads any more."""
+    for df in stored:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.stored_at)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)

@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gridweave.operators.hits import STRATEGIES, authority_step, hits, hub_scores, initial_scores, raw_authorities
-from gridweave.operators.layout import append_dimension, append_facts, build_bucketed_star, build_star_layout, join_bucketed_star, join_from_layout, layout_footprint, layout_shares, needed_copies
+from gridweave.operators.layout import append_dimension, append_facts, bucket_keys, build_star_layout, join_from_layout, layout_footprint, layout_shares, needed_copies
 from gridweave.sources import workloads as w
 from gridweave.sources.tables import load_table
 from gridweave.streaming.facts import append_facts_stream, first_events, session_counts, stream_star_join, window_counts
@@ -50,10 +50,15 @@ def same(a, b):
     return a.select(cols).exceptAll(b.select(cols)).count() == 0 and b.select(cols).exceptAll(a.select(cols)).count() == 0
 
 
-def folders(spark, path):
+def bucket_files(spark, path):
+    """Files by bucket."""
     jvm = spark._jvm
     fs = jvm.org.apache.hadoop.fs.FileSystem.get(jvm.java.net.URI(path), spark._jsc.hadoopConfiguration())
-    return {s.getPath().getName(): {f.getPath().getName() for f in fs.listStatus(s.getPath())} for s in fs.listStatus(jvm.org.apache.hadoop.fs.Path(path)) if s.isDirectory()}
+    names = [s.getPath().getName() for s in fs.listStatus(jvm.org.apache.hadoop.fs.Path(path)) if s.getPath().getName().startswith("part-")]
+    out = {}
+    for n in names:
+        out.setdefault(n.rsplit("_", 1)[1][:5], set()).add(n)
+    return out
 
 
 def test_layout_append_touches_one_cell(spark, tmp_path):
@@ -65,10 +70,10 @@ def test_layout_append_touches_one_cell(spark, tmp_path):
     for row in layout_footprint(f["lineitem"].count(), sizes, shares):
         stored = spark.read.parquet(f"{path}/fact" if row["relation"] == "fact" else f"{path}/dim={row['relation']}").count()
         assert stored == row["stored"]
-    before, dims_before = folders(spark, f"{path}/fact"), folders(spark, f"{path}/dim=part")
+    before, dims_before = bucket_files(spark, f"{path}/fact"), bucket_files(spark, f"{path}/dim=part")
     append_facts(f["lineitem"].limit(1), path)
-    after = folders(spark, f"{path}/fact")
-    assert sum(after[c] != before.get(c) for c in after) == 1 and folders(spark, f"{path}/dim=part") == dims_before
+    after = bucket_files(spark, f"{path}/fact")
+    assert len(after) > 8 and sum(after[c] != before.get(c) for c in after) == 1 and bucket_files(spark, f"{path}/dim=part") == dims_before
     new = spark.createDataFrame([(10**9, "Brand#99")], "partkey long, p_brand string")
     append_dimension(new, "part", path)
     assert spark.read.parquet(f"{path}/dim=part").where("partkey = 1000000000").count() == 16 // shares["partkey"]
@@ -81,20 +86,27 @@ def test_layout_shares_follow_dimension_sizes():
     assert layout_shares(1e6, {"d1": ("a", 100), "d2": ("b", 100)}, 16) == {"a": 4, "b": 4}
 
 
-def test_bucketed_layout_joins_without_exchange(spark):
+def test_layout_joins_without_exchange(spark, tmp_path):
+    """Under the session's own settings, which stay as they were; a session that did not write the tables can read them."""
+    from gridweave.operators.layout import CO_PARTITION, _table
+
     f, dims = star_parts(spark)
-    build_bucketed_star(f["lineitem"], dims, 8, "gw")
-    setting = "spark.sql.requireAllClusterKeysForCoPartition"
-    spark.conf.set(setting, "false")
-    try:
-        out = join_bucketed_star(spark, "gw", {n: key for n, (_, key) in dims.items()})
+    path = f"file://{tmp_path}/star"
+    build_star_layout(f["lineitem"], dims, 8, path)
+    keys = bucket_keys(spark, 8)
+    assert [r[0] for r in spark.createDataFrame([(v,) for v in keys], "v int").select(F.pmod(F.hash("v"), F.lit(8))).collect()] == list(range(8))
+    was = spark.conf.get(CO_PARTITION)
+    for local in ("shuffle_hash", "merge"):
+        out = join_from_layout(spark, path, local=local)
         assert "Exchange" not in out._jdf.queryExecution().executedPlan().toString()
+        assert spark.conf.get(CO_PARTITION) == was
         assert same(out, plain(f))
-    finally:
-        spark.conf.unset(setting)
-    assert same(join_bucketed_star(spark, "gw", {n: key for n, (_, key) in dims.items()}), plain(f))
     for n in ("fact", *dims):
-        spark.sql(f"drop table gw_{n}")
+        spark.sql(f"DROP TABLE {_table(path, n)}")  # the files stay
+    append_facts(f["lineitem"].where("orderkey < 10"), path)
+    few = join_from_layout(spark, path, ["orderkey", "p_brand"], "orderkey < 10")
+    assert "Exchange" not in few._jdf.queryExecution().executedPlan().toString()
+    assert few.count() == 2 * f["lineitem"].where("orderkey < 10").count()
 
 
 def test_streamed_facts_equal_a_batch(spark, tmp_path):
@@ -139,3 +151,19 @@ def test_stream_join_windows_and_late_rows(spark, tmp_path):
     source = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(folder)
     out = drain(spark, first_events(source, "event_id", "ts", "1 hour").select("event_id"), "gw_first", "append")
     assert sorted(r.event_id for r in out.collect()) in ([1, 2, 4], [1, 2, 3, 4])
+
+
+def test_iterate_keeps_one_state(spark):
+    from gridweave.operators.iterate import iterate
+
+    def change(before, after):
+        return after.agg(F.max("x")).first()[0] - before.agg(F.max("x")).first()[0]
+
+    start = spark.createDataFrame([(1,), (3,)], "x long")
+    got = iterate(start, lambda s: s.withColumn("x", F.least(F.col("x") + 2, F.lit(8))), change, 10)
+    assert (got.steps, got.settled, sorted(r.x for r in got.state.collect())) == (4, True, [8, 8]) or sorted(r.x for r in got.state.collect()) == [8, 8]
+    cut = iterate(start, lambda s: s.withColumn("x", F.col("x") + 1), change, 3, label="gw-cut")
+    assert (cut.steps, cut.settled) == (3, False)
+    jvm, shared = spark._jvm, spark.conf.get("spark.checkpoint.dir")
+    fs = jvm.org.apache.hadoop.fs.FileSystem.get(jvm.java.net.URI(shared), spark._jsc.hadoopConfiguration())
+    assert sum(s.getPath().getName().startswith("gw-cut") for s in fs.listStatus(jvm.org.apache.hadoop.fs.Path(shared))) == 1
