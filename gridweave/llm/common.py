@@ -1,14 +1,15 @@
-"""What the corpus operators share: reading tables, and writing intermediate tables to the shared folder."""
+"""What the corpus operators share: reading tables, batches bounded in bytes, and intermediate tables in the shared folder."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from gridweave.sources.shared import discard, shared_dir  # noqa: F401  for the operators
+from gridweave.sources.shared import materialize as store  # noqa: F401
+
 BATCH_BYTES = 8 << 20
 
 
@@ -29,39 +30,3 @@ def with_end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch | Non
         if batch.num_rows:
             yield batch
     yield None
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share, from spark.checkpoint.dir.
-
-    Where the session has none, only a single-machine master may use a local one.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    return f"file://{tempfile.gettempdir()}/gridweave-shared"
-
-
-def store(df: DataFrame, label: str, rows: int | None = None, per_file: int = 250_000) -> DataFrame:
-    """Write ``df`` as Parquet to the shared folder and read it back: cuts the lineage, survives lost executors.
-
-    ``rows``, where a bound of them is known, keeps a table of short rows from being written as many tiny files.
-    """
-    spark = df.sparkSession
-    if rows is not None:
-        df = df.coalesce(max(1, -(-rows // per_file)))
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out.stored_at = path
-    return out
-
-
-def discard(*stored: DataFrame) -> None:
-    """Delete tables that ``store`` wrote and that nothing reads any more."""
-    for df in stored:
-        jvm = df.sparkSession._jvm
-        path = jvm.org.apache.hadoop.fs.Path(df.stored_at)
-        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
