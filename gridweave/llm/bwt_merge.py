@@ -4,7 +4,7 @@ A collection is strings with an end mark, read as rings.  A shard's transform li
 sorted rotations, what precedes each of them.  Two shards are merged without sorting rotations again: start
 with one shard after the other, and again and again sort the merged sequence stably by what precedes; after t
 rounds of STEP characters the interleave is right for prefixes of t * STEP, and the places where neighbours
-part give the common prefixes.  Intervals that are still whole at DEPTH are the repeated strings.
+part give the common prefixes.  Places whose common prefixes reach DEPTH are an interval: a repeated string.
 """
 
 from __future__ import annotations
@@ -78,8 +78,8 @@ def _ranks(keys: np.ndarray, order: np.ndarray) -> np.ndarray:
     return out
 
 
-def merge(one: Shard, two: Shard) -> tuple[Shard, np.ndarray, np.ndarray]:
-    """The merged shard, for each place the interval it lies in at DEPTH, and common prefixes with the place before, in whole STEPs."""
+def merge(one: Shard, two: Shard) -> tuple[Shard, np.ndarray]:
+    """The merged shard, and each place's common prefix with the place before, in whole STEPs up to DEPTH."""
     n, m = len(one.order), len(two.order)
     _, code = np.unique(np.concatenate([one.before, two.before]), return_inverse=True)
     code = code.astype(np.uint16 if code.max() < 1 << 16 else np.int32)
@@ -102,7 +102,7 @@ def merge(one: Shard, two: Shard) -> tuple[Shard, np.ndarray, np.ndarray]:
     merged = Shard(np.empty(n + m, np.int64), np.empty(n + m, np.int64))
     merged.order[~side], merged.order[side] = one.order, two.order
     merged.before[~side], merged.before[side] = one.before, two.before
-    return merged, block, shared
+    return merged, shared
 
 
 def repeated_intervals(strings: list[bytes], shard_bytes: int = 32_768) -> tuple[Layout, np.ndarray, np.ndarray]:
@@ -127,11 +127,11 @@ def repeated_intervals(strings: list[bytes], shard_bytes: int = 32_768) -> tuple
     empty = Shard(np.zeros(0, np.int64), np.zeros(0, np.int64))
     if len(shards) == 1:
         shards.append(empty)
-    block = None
+    shared = None
     while len(shards) > 1:
         merged = []
         for i in range(0, len(shards) - 1, 2):
-            one, block, _ = merge(shards[i], shards[i + 1])
+            one, shared = merge(shards[i], shards[i + 1])
             merged.append(one)
         shards = merged + shards[len(shards) - len(shards) % 2 :]
-    return text, shards[0].order, block
+    return text, shards[0].order, np.cumsum(shared < DEPTH) - 1

@@ -1,8 +1,9 @@
 """Exact removal of repeated substrings: windows of 100 bytes that also start earlier.
 
-1. Texts are cut into pieces by anchors (substring_scan), so equal windows meet in one bucket, and pieces
-   meet by anchor in one shuffle.  An anchor of one piece has no repeat; of equal pieces all but the
-   first are covered whole.  Both are settled on hashes, without text.
+1. Texts are cut into pieces by anchors (substring_scan), so equal windows meet in one bucket.  Equal pieces of
+   a batch, compared as bytes, are one, the others are covered; the rest meet by anchor in one shuffle.  An
+   anchor of one piece has no repeat; of pieces with equal hashes, 128 bits of them, all but the first are
+   covered whole, without text.
 2. What is left are anchors with different pieces.  Their first pieces are fetched, and bucket by bucket
    shard transforms are built and merged by interleave refinement (bwt_merge); an interval that is still
    whole at 100 characters is a repeated string, and all of it but the earliest start is covered.
@@ -33,15 +34,16 @@ HALF = (WIDTH - GRAM + 1) // 2
 class SubstringRules:
     """Bounds of what one task holds; all of them only choose between ways that give the same result."""
 
-    #: Anchors of more pieces than this are given window by window, each under its own content.
+    #: Anchors of more pieces than this are given window by window, each under its own content, and aggregated in parts first.
     hot_pieces: int = 200_000
+    hot_parts: int = 64
     #: One in so many texts is looked at to find such anchors.
     hot_sample: int = 64
     most_hot: int = 100_000
     #: Characters that are transformed together; a single anchor may need more.
     block_chars: int = 60_000
-    #: Different pieces of one anchor above which windows are compared by offset instead of transformed.
-    most_pieces: int = 20_000
+    #: Different pieces of one anchor above which those with the same bytes on one side of it are transformed at a time.
+    most_pieces: int = 2_000
 
 
 def _with_row_id(docs: DataFrame) -> DataFrame:
@@ -74,27 +76,37 @@ def _united(row: np.ndarray, lo: np.ndarray, n: np.ndarray) -> tuple[np.ndarray,
     return row[at], lo[at], reach[last] - lo[at] - (WIDTH - 1)
 
 
-PIECE = "anchor long, content long, row long, lo long, n int, rel int"
-_PIECE = pa.schema([("anchor", pa.int64()), ("content", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("rel", pa.int32())])
+PIECE = "anchor long, content long, row long, lo long, n int, rel int, part int"
+_PIECE = pa.schema([("anchor", pa.int64()), ("content", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("rel", pa.int32()), ("part", pa.int32())])
 
 
-def _pieces(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """Pieces of the texts; those equal to an earlier one of the same batch are given as covered stretches."""
+def _pieces(batches: Iterator[pa.RecordBatch], hot: np.ndarray, parts: int) -> Iterator[pa.RecordBatch]:
+    """Pieces of the texts; those equal to an earlier one of the same batch are given as covered stretches.
+
+    The windows of hot anchors have a part from 1 to ``parts``, all else part 0.
+    """
     for batch in batches:
         ids = batch.column(0).to_numpy()
-        found = [[] for _ in range(6)]
-        for text, off, data, edges in blocks_of([t.as_py().encode("utf-8", "surrogatepass") for t in batch.column(1)]):
+        found = [[] for _ in range(7)]
+        raws = [t.as_py().encode("utf-8", "surrogatepass") for t in batch.column(1)]
+        for text, off, data, edges in blocks_of(raws):
             one = scan_block(data, edges, hot)
-            for to, part in zip(found, (ids[text[one[0]]], one[1] + off[one[0]], *one[2:]), strict=True):
+            for to, part in zip(found, (text[one[0]], one[1] + off[one[0]], *one[2:]), strict=True):
                 to.append(part)
         if not found[0]:
             continue
-        row, lo, n, rel, anchor, content = (np.concatenate(x) for x in found)
+        text, lo, n, rel, anchor, content, split = (np.concatenate(x) for x in found)
+        row = ids[text]
         order = np.lexsort((lo, row, content, anchor))
-        row, lo, n, rel, anchor, content = (x[order] for x in (row, lo, n, rel, anchor, content))
+        text, row, lo, n, rel, anchor, content, split = (x[order] for x in (text, row, lo, n, rel, anchor, content, split))
         again = np.concatenate([[False], (anchor[1:] == anchor[:-1]) & (content[1:] == content[:-1])])
+        first = np.maximum.accumulate(np.where(again, 0, np.arange(len(again))))
+        for i in np.flatnonzero(again).tolist():  # hashes propose, bytes decide; what differs goes on as a piece of its own
+            a, b, size = int(lo[i]), int(lo[first[i]]), int(n[i]) + WIDTH - 1
+            again[i] = n[i] == n[first[i]] and raws[text[i]][a : a + size] == raws[text[first[i]]][b : b + size]
         crow, clo, cn = _united(row[again], lo[again], n[again])
         fresh = ~again
+        part = np.where(split[fresh], 1 + mix(row[fresh].view(np.uint64)) % np.uint64(parts), 0)
         columns = [
             np.concatenate([anchor[fresh], mix(crow.view(np.uint64) + clo.view(np.uint64))]).view(np.int64),
             np.concatenate([content[fresh].view(np.int64), np.zeros(len(crow), np.int64)]),
@@ -102,6 +114,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[pa.R
             np.concatenate([lo[fresh], clo]),
             np.concatenate([n[fresh], cn]).astype(np.int32),
             np.concatenate([rel[fresh], np.full(len(crow), COVER)]).astype(np.int32),
+            np.concatenate([part, np.zeros(len(crow))]).astype(np.int32),
         ]
         yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], schema=_PIECE)
 
@@ -109,7 +122,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[pa.R
 def _hot_anchors(rows: DataFrame, rules: SubstringRules) -> np.ndarray:
     """Anchors that seem to have more than hot_pieces pieces, from one text in hot_sample; only the route depends on them."""
     some = rows.where(F.pmod(F.xxhash64("row"), F.lit(rules.hot_sample)) == 0).select("row", "text")
-    pieces = map_batches(some, lambda it: _pieces(it, np.zeros(0, np.uint64)), PIECE).where(F.col("rel") != COVER)
+    pieces = map_batches(some, lambda it: _pieces(it, np.zeros(0, np.uint64), 1), PIECE).where(F.col("rel") != COVER)
     counted = pieces.groupBy("anchor").count().where(F.col("count") * rules.hot_sample > rules.hot_pieces)
     found = counted.orderBy(F.desc("count"), "anchor").limit(rules.most_hot).collect()
     return np.sort(np.array([r["anchor"] for r in found], np.int64).view(np.uint64))
@@ -119,30 +132,36 @@ STRETCH = "row long, lo long, n int, anchor long, rel int"
 _STRETCH = pa.schema([("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("anchor", pa.int64()), ("rel", pa.int32())])
 
 
-def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From pieces sorted by anchor, content, row and lo: covered stretches (rel COVER), and first pieces of anchors with several contents."""
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
+    """Columns of whole anchors, or parts of them, of pieces that come sorted by anchor and part."""
     held = None
     for batch in with_end(batches):
         if batch is not None:
-            now = [batch.column(i).to_numpy() for i in range(6)]
+            now = [batch.column(i).to_numpy() for i in range(7)]
             held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
         if held is None:
             return
         cut = len(held[0])
         if batch is not None:  # the last anchor may go on
             cut = int(np.searchsorted(held[0], held[0][-1]))
-        anchor, content, row, lo, n, rel = (x[:cut] for x in held)
+        if cut:
+            yield [x[:cut] for x in held]
         held = [x[cut:] for x in held]
-        if not cut:
-            continue
-        new_anchor = np.concatenate([[True], anchor[1:] != anchor[:-1]])
+
+
+def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From pieces sorted by anchor, part, content, row and lo: covered stretches (rel COVER), and first pieces of anchors with several contents.
+
+    Of parts 1 and up the first pieces are not known to be first yet and are left to ``_firsts``.
+    """
+    for anchor, content, row, lo, n, rel, part in _groups(batches):
+        new_anchor = np.concatenate([[True], (anchor[1:] != anchor[:-1]) | (part[1:] != part[:-1])])
         new = new_anchor | np.concatenate([[True], content[1:] != content[:-1]])
         group = np.cumsum(new_anchor) - 1
         several = np.bincount(group, new)[group] > 1
         cover = (rel == COVER) | ~new
-        open_ = several & new & ~cover
         crow, clo, cn = _united(row[cover], lo[cover], n[cover].astype(np.int64))
-        pick = np.flatnonzero(open_)
+        pick = np.flatnonzero(several & new & ~cover & (part == 0))
         none = len(crow)
         yield pa.RecordBatch.from_arrays(
             [
@@ -156,6 +175,14 @@ def _settled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
+def _firsts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The first piece of each content in each part of a hot anchor, now without a part: no more rows a content than parts."""
+    for columns in _groups(batches):
+        anchor, content, part = columns[0], columns[1], columns[6]
+        new = np.concatenate([[True], (anchor[1:] != anchor[:-1]) | (content[1:] != content[:-1]) | (part[1:] != part[:-1])]) & (part > 0)
+        yield pa.RecordBatch.from_arrays([*(pa.array(x[new]) for x in columns[:6]), pa.array(np.zeros(int(new.sum()), np.int32))], schema=_PIECE)
+
+
 _TEXT = pa.schema([("anchor", pa.int64()), ("row", pa.int64()), ("lo", pa.int64()), ("n", pa.int32()), ("rel", pa.int32()), ("bytes", pa.binary())])
 TEXT = "anchor long, row long, lo long, n int, rel int, bytes binary"
 
@@ -214,21 +241,19 @@ def _later(group: np.ndarray, row: np.ndarray, at: np.ndarray) -> tuple[np.ndarr
     return row[again], at[again]
 
 
-def _repeats_by_offset(row: np.ndarray, lo: np.ndarray, rel: np.ndarray, strings: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """The same for one anchor with very many pieces: the windows at one distance before the anchor at a time."""
-    out_row, out_at = [], []
-    size = np.array([len(s) for s in strings])
-    for back in range(int(rel.max()) + 1):
-        have = np.flatnonzero((rel >= back) & (size - (rel - back) >= WIDTH))
-        if len(have) < 2:
-            continue
-        cut = np.array([strings[i][rel[i] - back : rel[i] - back + WIDTH] for i in have.tolist()], dtype=f"V{WIDTH}")
-        _, group = np.unique(cut, return_inverse=True)
-        r, a = _later(group, row[have], (lo + rel - back)[have])
-        out_row.append(r)
-        out_at.append(a)
-    none = [np.zeros(0, np.int64)]
-    return np.concatenate(out_row or none), np.concatenate(out_at or none)
+def _repeats_by_side(row: np.ndarray, lo: np.ndarray, rel: np.ndarray, strings: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The same for one anchor with very many pieces: those that agree on HALF bytes before it, and those that agree on HALF bytes after it, at a time."""
+    sides: dict[tuple, list[int]] = {}
+    for i, (s, r) in enumerate(zip(strings, rel.tolist(), strict=True)):
+        if r >= HALF:
+            sides.setdefault((0, s[r - HALF : r]), []).append(i)
+        if len(s) - r - GRAM >= HALF:
+            sides.setdefault((1, s[r + GRAM : r + GRAM + HALF]), []).append(i)
+    found = [_repeats(row[some], lo[some], [strings[i] for i in some]) for some in sides.values() if len(some) > 1]
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    both = np.unique(np.stack([np.concatenate(x) for x in zip(*found, strict=True)]), axis=1)
+    return both[0], both[1]
 
 
 def _compare(batches: Iterator[pa.RecordBatch], rules: SubstringRules) -> Iterator[pa.RecordBatch]:
@@ -247,7 +272,7 @@ def _compare(batches: Iterator[pa.RecordBatch], rules: SubstringRules) -> Iterat
             row, lo, rel = (np.array(x, np.int64)[keep] for x in (row, lo, rel))
             strings = [strings[i] for i in keep.tolist()]
             single = len({anchor[i] for i in keep.tolist()}) == 1
-            r, a = _repeats_by_offset(row, lo, rel, strings) if single and len(keep) > rules.most_pieces else _repeats(row, lo, strings)
+            r, a = _repeats_by_side(row, lo, rel, strings) if single and len(keep) > rules.most_pieces else _repeats(row, lo, strings)
         r, a, n = _united(r, a, np.ones(len(r), np.int64))
         return pa.RecordBatch.from_arrays([pa.array(r), pa.array(a), pa.array(n.astype(np.int32)), pa.array(np.zeros(len(r), np.int64)), pa.array(np.full(len(r), COVER, np.int32))], schema=_STRETCH)
 
@@ -311,9 +336,13 @@ def covered_stretches(rows: DataFrame, rules: SubstringRules | None = None) -> D
     rules = rules or SubstringRules()
     hot = _hot_anchors(rows, rules)
     shared = rows.sparkSession.sparkContext.broadcast(hot)
-    pieces = map_batches(rows.select("row", "text"), lambda it: _pieces(it, shared.value), PIECE)
-    met = pieces.repartition("anchor").sortWithinPartitions("anchor", "content", "row", "lo")
+    pieces = map_batches(rows.select("row", "text"), lambda it: _pieces(it, shared.value, rules.hot_parts), PIECE)
+    order = ("anchor", "part", "content", "row", "lo")
+    met = pieces.repartition("anchor", "part").sortWithinPartitions(*order)
     settled = map_batches(met, _settled, STRETCH)
+    if len(hot):
+        firsts = map_batches(met, _firsts, PIECE).repartition("anchor").sortWithinPartitions(*order)
+        settled = settled.union(map_batches(firsts, _settled, STRETCH))
     by_row = settled.groupBy("row").agg(F.collect_list(F.struct("anchor", "lo", "n", "rel")).alias("pieces"))
     texts = map_batches(rows.join(by_row, "row", "left").select("row", "text", "doc_id", "pieces"), _fetch, TEXT)
     found = map_batches(texts.repartition("anchor").sortWithinPartitions("anchor"), lambda it: _compare(it, rules), STRETCH)

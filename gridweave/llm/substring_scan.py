@@ -53,7 +53,7 @@ def _stretch(prefix: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 def scan_block(data: np.ndarray, edges: np.ndarray, hot: np.ndarray) -> tuple[np.ndarray, ...]:
     """Pieces of several texts laid end to end: text number, first window, windows, place of the anchor in the
-    piece, anchor hash, content hash.
+    piece, anchor hash, content hash, and whether the anchor is hot.
 
     ``edges`` are the texts' borders; every text has WIDTH bytes or more.  A piece whose anchor is in the sorted
     array ``hot`` is given window by window, each under the hash of its own content.
@@ -80,6 +80,7 @@ def scan_block(data: np.ndarray, edges: np.ndarray, hot: np.ndarray) -> tuple[np
     a, b, text = cuts[keep], ends[keep], text[keep]
     prefix = _prefix(data, 1)
     anchor, content, rel = h[at[a]], _stretch(prefix, a, b - 1 + WIDTH), at[a] - a
+    split = np.zeros(len(a), bool)
     if len(hot) and len(a):
         found = hot[np.minimum(np.searchsorted(hot, anchor), len(hot) - 1)] == anchor
         if found.any():
@@ -88,7 +89,8 @@ def scan_block(data: np.ndarray, edges: np.ndarray, hot: np.ndarray) -> tuple[np
             other = _prefix(data, 0)
             parts = (np.repeat(text[found], count), one, one + 1, np.zeros(len(one), np.int64), mix(_stretch(other, one, one + WIDTH)), _stretch(prefix, one, one + WIDTH))
             text, a, b, rel, anchor, content = (np.concatenate([x[~found], y]) for x, y in zip((text, a, b, rel, anchor, content), parts, strict=True))
-    return text, a - first[text], b - a, rel, anchor, content
+            split = np.concatenate([split[~found], np.ones(len(one), bool)])
+    return text, a - first[text], b - a, rel, anchor, content, split
 
 
 def blocks_of(texts: list[bytes], limit: int = BLOCK):

@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gridweave.llm import bwt_merge, substring_scan
-from gridweave.llm.substring_dedup import SubstringRules, _repeats_by_offset, _union, _united, dedup_substrings
+from gridweave.llm.substring_dedup import SubstringRules, _repeats_by_side, _union, _united, dedup_substrings
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -63,7 +63,7 @@ def test_merge_gives_common_prefixes():
     ahead = packed >> (9 * (bwt_merge.PACK - bwt_merge.STEP))
     before = ahead[text.shift(np.arange(len(ahead)), -bwt_merge.STEP)]
     shards = [bwt_merge.Shard(o := bwt_merge.sort_rotations(text, i, i + 1, packed), before[o]) for i in range(2)]
-    one, _, shared = bwt_merge.merge(*shards)
+    one, shared = bwt_merge.merge(*shards)
     ring = lambda p: bytes(int(text.chars[text.shift(np.array([p]), j)[0]]) & 255 for j in range(100))
     rings = [ring(p) for p in one.order.tolist()]
     for i in range(1, len(rings)):
@@ -78,7 +78,7 @@ def test_equal_windows_have_equal_anchors(limit):
     texts = [bytes(rng.choice(b"abc") for _ in range(rng.randint(0, 900))) + part + bytes(rng.choice(b"xyz") for _ in range(rng.randint(0, 99))) for _ in range(12)] + [b"q" * 1000, b"", b"z" * 99, part]
     windows, where = set(), {}
     for num, off, data, edges in substring_scan.blocks_of(texts, limit):
-        text, lo, n, rel, anchor, content = substring_scan.scan_block(data, edges, np.zeros(0, np.uint64))
+        text, lo, n, rel, anchor, content, _ = substring_scan.scan_block(data, edges, np.zeros(0, np.uint64))
         for i, a, k, r, h, c in zip(num[text].tolist(), (lo + off[text]).tolist(), n.tolist(), rel.tolist(), anchor.tolist(), content.tolist(), strict=True):
             assert where.setdefault((h, c), (texts[i][a : a + k + 99], r)) == (texts[i][a : a + k + 99], r)
             for s in range(a, a + k):
@@ -103,7 +103,7 @@ def test_unions():
     assert _union(None) == []
 
 
-def test_by_offset_equals_transforms():
+def test_by_side_equals_whole_transforms():
     from gridweave.llm.substring_dedup import _repeats
 
     rng = random.Random(9)
@@ -111,7 +111,7 @@ def test_by_offset_equals_transforms():
     sides = [bytes(rng.choice(b"ab") for _ in range(60)) for _ in range(4)]
     strings = list({rng.choice(sides) + middle + rng.choice(sides) + bytes([i % 256]) for i in range(40)})
     row, lo, rel = np.arange(len(strings)), np.zeros(len(strings), np.int64), np.full(len(strings), 60)
-    one, two = _repeats(row, lo, strings), _repeats_by_offset(row, lo, rel, strings)
+    one, two = _repeats(row, lo, strings), _repeats_by_side(row, lo, rel, strings)
     common = lambda x: {(r, a) for r, a in zip(x[0].tolist(), x[1].tolist(), strict=True) if 0 <= 60 - a and a + 100 >= 92}  # noqa: E731  windows that hold the anchor
     assert common(one) == common(two) and common(two)
 
@@ -124,6 +124,7 @@ def test_op3_on_the_smallest_table(spark):
     assert got(frame) == want
     assert sum(k[2] > 0 for k in want) > 5
     assert got(frame.repartition(7), SubstringRules(hot_pieces=64, hot_sample=1, block_chars=2000)) == want
+    assert got(frame.repartition(7), SubstringRules(hot_pieces=2, hot_sample=1, hot_parts=3)) == want
     assert got(frame, SubstringRules(most_pieces=1, block_chars=1)) == want
 
 
@@ -140,3 +141,22 @@ def test_op3_odd_rows(spark):
     order = sorted(twice, key=lambda x: (x[0] is None, x[0] or 0, x[1]))
     assert got(spark.createDataFrame([(i, t, None, None, 0) for i, t in twice], DOCS)) == brute(order)
     assert dedup_substrings(spark.createDataFrame([], DOCS)).count() == 0
+
+
+def test_op3_equal_hashes_of_other_bytes(monkeypatch):
+    """Within a batch hashes only propose: with all content hashes equal, only equal bytes are covered."""
+    import pyarrow as pa
+
+    from gridweave.llm import substring_dedup as sd
+
+    real = sd.scan_block
+    monkeypatch.setattr(sd, "scan_block", lambda *a: (*(x := real(*a))[:5], np.zeros_like(x[5]), x[6]))
+    rng = random.Random(6)
+    passage = "".join(rng.choice("abcd ") for _ in range(400))
+    texts = [passage, passage[:200] + "!" + passage[201:], passage]
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2, 3], pa.int64()), pa.array(texts)], ["row", "text"])
+    (out,) = sd._pieces(iter([batch]), np.zeros(0, np.uint64), 1)
+    covered = [(r["row"], r["lo"], r["lo"] + r["n"] + 99) for r in out.to_pylist() if r["rel"] == sd.COVER]
+    assert (3, 0, 400) in covered and covered
+    for row, a, b in covered:
+        assert texts[row - 1][a:b] in texts[0] or row == 3
