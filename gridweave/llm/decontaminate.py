@@ -207,7 +207,7 @@ def _joined(rows: DataFrame, bench: DataFrame, width: int) -> DataFrame:
     Of the documents' windows only those that a bit table of TABLE_BITS, of the same size whatever the benchmark,
     lets pass are dealt out, as hashes.  Rows are told apart by an id of their own, as doc_id may repeat or be null.
     """
-    rows = store(rows.withColumn("_row", F.expr("uuid()")), "decon-rows")
+    rows = store(rows.withColumn("_gridweave_row", F.expr("uuid()")), "decon-rows")
     windows = map_batches(bench.select("item_id", "text"), partial(_item_windows, width=width), "n int, h long, words binary, item string")
     windows = store(windows.groupBy("n", "h", "words").agg(F.array_sort(F.collect_set("item")).alias("items")), "decon-grams")
     lengths = sorted(r[0] for r in windows.select("n").distinct().collect())  # at most ``width`` numbers
@@ -227,10 +227,10 @@ def _joined(rows: DataFrame, bench: DataFrame, width: int) -> DataFrame:
                     for to, part in zip(out, ([row] * len(at), [n] * len(at), h[at].view(np.int64).tolist(), at.tolist()), strict=True):
                         to += part
             kinds = (pa.string(), pa.int32(), pa.int64(), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], ["_row", "n", "h", "at"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], ["_gridweave_row", "n", "h", "at"])
 
-    found = map_batches(rows.select("_row", "text"), proposed, "_row string, n int, h long, at long").join(windows, ["n", "h"])
-    hits = found.groupBy("_row").agg(F.collect_list(F.struct("at", "n", "words", "items")).alias("hits"))
+    found = map_batches(rows.select("_gridweave_row", "text"), proposed, "_gridweave_row string, n int, h long, at long").join(windows, ["n", "h"])
+    hits = found.groupBy("_gridweave_row").agg(F.collect_list(F.struct("at", "n", "words", "items")).alias("hits"))
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -248,7 +248,7 @@ def _joined(rows: DataFrame, bench: DataFrame, width: int) -> DataFrame:
                 made.append((len(words), int(hit.sum()), sorted(met), [{"from": a, "to": b} for a, b in _edges(hit)]))
             yield _batch(batch.column(0), made)
 
-    out = rows.join(hits, "_row", "left").select("doc_id", "text", "hits")
+    out = rows.join(hits, "_gridweave_row", "left").select("doc_id", "text", "hits")
     return map_batches(out, verified, f"doc_id {kind}, {SCHEMA}").withColumn("contaminated", F.col("n_hit") > 0)
 
 
@@ -265,16 +265,18 @@ def remove_benchmark(docs: DataFrame, benchmark: DataFrame, width: int = 10, *,
 
     By default a document with more than ``max_hit_fraction`` of its words hit goes as a whole.  With
     ``spans`` no document goes, but every maximal covered span is cut from its text.  With a broadcast set
-    the scan runs in one pass over the rows and no text is shuffled; a larger benchmark is joined.
+    the scan runs in one pass over the rows and no text is shuffled; a larger benchmark is joined.  Null, empty
+    and wordless texts hold nothing and stay; rows are judged by their own text, whatever ids repeat; null and
+    wordless items have no window; empty tables leave nothing or everything.
     """
     bench, place, columns = _items(benchmark), docs.columns.index("text"), docs.columns
     if _size(bench) > max_broadcast_bytes:
-        rows = store(docs.withColumn("_id", F.expr("uuid()")), "decon-docs")
-        found = _joined(rows.select(F.col("_id").alias("doc_id"), F.col("text").cast("string").alias("text")), bench, width)
-        found = found.select(F.col("doc_id").alias("_id"), "n_words", "n_hit", F.col("spans").alias("_spans")).where("n_hit > 0")
+        rows = store(docs.withColumn("_gridweave_id", F.expr("uuid()")), "decon-docs")
+        found = _joined(rows.select(F.col("_gridweave_id").alias("doc_id"), F.col("text").cast("string").alias("text")), bench, width)
+        found = found.select(F.col("doc_id").alias("_gridweave_id"), "n_words", "n_hit", F.col("spans").alias("_gridweave_spans")).where("n_hit > 0")
         if not spans:
-            return rows.join(found.where(F.col("n_hit") > max_hit_fraction * F.col("n_words")), "_id", "left_anti").select(columns)
-        hit = rows.join(found.select("_id", "_spans"), "_id", "left").select(*columns, "_spans")
+            return rows.join(found.where(F.col("n_hit") > max_hit_fraction * F.col("n_words")), "_gridweave_id", "left_anti").select(columns)
+        hit = rows.join(found.select("_gridweave_id", "_gridweave_spans"), "_gridweave_id", "left").select(*columns, "_gridweave_spans")
 
         def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:

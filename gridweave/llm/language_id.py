@@ -13,7 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridweave.llm.common import map_batches
@@ -245,8 +245,9 @@ class Labeller:
 def draw_sample(docs: DataFrame, settings: Training | None = None) -> list[tuple[str, bytes]]:
     """Windows of a bounded sample of labelled rows outside the held-out fifth.
 
-    At most docs_per_language rows a language, those of smallest seeded hash of doc_id, and of each at
-    most windows_per_doc windows spread over the whole text.
+    At most docs_per_language rows a language, those of smallest seeded hash of doc_id (repeated ids by the
+    hash of their texts), and of each at most windows_per_doc windows spread over the whole text.  No more than
+    these rows are dealt out or reach the driver, however often an id is repeated.
     """
     settings = settings or Training()
     labelled = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.crc32(F.col("doc_id").cast("string")) % 5 != 0))
@@ -258,6 +259,8 @@ def draw_sample(docs: DataFrame, settings: Training | None = None) -> list[tuple
     share = F.create_map(*[F.lit(x) for r in counts for x in (r["lang"], min(1.0, 2 * settings.docs_per_language / r["count"] + 1e-9))])
     draw = F.pmod(F.xxhash64(F.lit(settings.seed), "doc_id"), F.lit(1 << 40)) / float(1 << 40)
     picked = labelled.select("lang", draw.alias("u"), F.col("text").cast("string").alias("text")).where(F.col("u") < share[F.col("lang")])
+    first = Window.partitionBy("lang").orderBy("u", F.xxhash64("text"))
+    picked = picked.withColumn("place", F.row_number().over(first)).where(F.col("place") <= settings.docs_per_language).select("lang", "u", "text")
     most = settings.windows_per_doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -270,12 +273,7 @@ def draw_sample(docs: DataFrame, settings: Training | None = None) -> list[tuple
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate((pa.string(), pa.float64(), pa.list_(pa.binary())))], ["lang", "u", "windows"])
 
     rows = sorted(map_batches(picked, run, "lang string, u double, windows array<binary>").collect(), key=lambda r: (r[0], r[1], r[2]))
-    out, taken = [], {}
-    for lang, _, windows in rows:
-        taken[lang] = taken.get(lang, 0) + 1
-        if taken[lang] <= settings.docs_per_language:
-            out += [(lang, bytes(w)) for w in windows]
-    return out
+    return [(lang, bytes(w)) for lang, _, windows in rows for w in windows]
 
 
 def identify_languages(docs: DataFrame, net: BiGRU | None = None, settings: Training | None = None) -> DataFrame:
@@ -299,7 +297,12 @@ def identify_languages(docs: DataFrame, net: BiGRU | None = None, settings: Trai
 
 
 def keep_identified(docs: DataFrame, min_score: float = 0.3, net: BiGRU | None = None, settings: Training | None = None) -> DataFrame:
-    """The documents whose language is told with at least ``min_score``; und goes. Columns of ``docs`` stay."""
+    """The documents whose language is told with at least ``min_score``, with the columns of ``docs``.
+
+    Null text, and text without a letter, is und and goes, as everything does where no row is labelled; equal
+    texts are told alike, so repeated rows stay or go together; a null doc_id is a row like any other, but not
+    learned from; texts are read whole; an empty table stays empty.
+    """
     net = net or train(draw_sample(docs, settings), settings)
     shared = docs.sparkSession.sparkContext.broadcast(net)
     place = docs.columns.index("text")

@@ -104,28 +104,29 @@ def _remover(docs: DataFrame, lines: DataFrame, rules: LineRules) -> _Table | No
 
 
 def _joined(docs: DataFrame, lines: DataFrame, rules: LineRules) -> DataFrame:
-    """The way beyond the broadcast bound: docs with _n (lines), _gone (numbers of lines to remove)."""
-    rows = store(docs.withColumn("_row", F.expr("uuid()")), "line-rows")
-    site = _keyed(rows.select(F.struct("_row", "doc_id").alias("doc_id"), F.lit(None).alias("source"), "text"))
+    """The way beyond the broadcast bound: docs with _gridweave_n (lines), _gridweave_gone (numbers of lines to remove)."""
+    rows = store(docs.withColumn("_gridweave_row", F.expr("uuid()")), "line-rows")
+    site = _keyed(rows.select(F.struct("_gridweave_row", "doc_id").alias("doc_id"), F.lit(None).alias("source"), "text"))
     found = site.join(lines.select("k1", "k2", F.col("doc_id").alias("first_doc"), F.col("at").alias("first_at")), ["k1", "k2"], "left")
     place = F.col("first_at").isNotNull()
     if rules.keep_first:
         place = place & ~(F.col("doc_id.doc_id").eqNullSafe(F.col("first_doc")) & (F.col("at") == F.col("first_at")))
-    gone = found.groupBy(F.col("doc_id._row").alias("_row")).agg(F.count(F.lit(1)).alias("_n"), F.collect_list(F.when(place, F.col("at"))).alias("_gone"))
-    return rows.join(gone, "_row", "left").withColumns({"_n": F.coalesce("_n", F.lit(0)), "_gone": F.coalesce("_gone", F.array().cast("array<int>"))}).drop("_row")
+    gone = found.groupBy(F.col("doc_id._gridweave_row").alias("_gridweave_row")).agg(F.count(F.lit(1)).alias("_gridweave_n"), F.collect_list(F.when(place, F.col("at"))).alias("_gridweave_gone"))
+    return rows.join(gone, "_gridweave_row", "left").withColumns({"_gridweave_n": F.coalesce("_gridweave_n", F.lit(0)), "_gridweave_gone": F.coalesce("_gridweave_gone", F.array().cast("array<int>"))}).drop("_gridweave_row")
 
 
 def dedup_lines(docs: DataFrame, rules: LineRules | None = None) -> DataFrame:
     """``docs`` with the cross-site lines cut from its texts; every row and column stays.
 
     Null text stays null and blank lines stay.  Rows that repeat a doc_id count as one place, so both
-    keep a first line.  An empty table gives an empty result.
+    keep a first line; a null source is a site of its own; texts of any length are cut whole.  An empty table
+    gives an empty result.
     """
     rules = rules or LineRules()
     lines = boilerplate_lines(docs.select("doc_id", "source", F.col("text").cast("string").alias("text")), rules)
     table = _remover(docs, lines, rules)
     if table is None:
-        kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("_gone", i)), "\n")
+        kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("_gridweave_gone", i)), "\n")
         return _joined(docs, lines, rules).withColumn("text", kept).select(docs.columns)
     shared = docs.sparkSession.sparkContext.broadcast(table)
     ids, place = docs.columns.index("doc_id"), docs.columns.index("text")
@@ -149,8 +150,8 @@ def line_report(docs: DataFrame, rules: LineRules | None = None) -> DataFrame:
     lines = boilerplate_lines(rows, rules)
     table = _remover(docs, lines, rules)
     if table is None:
-        kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("_gone", i)), "\n")
-        return _joined(rows, lines, rules).select("doc_id", F.col("_n").alias("n_lines"), F.size("_gone").cast("long").alias("n_removed"), F.array_sort("_gone").alias("removed"), F.sha2(kept, 256).alias("kept_sha256"))
+        kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("_gridweave_gone", i)), "\n")
+        return _joined(rows, lines, rules).select("doc_id", F.col("_gridweave_n").alias("n_lines"), F.size("_gridweave_gone").cast("long").alias("n_removed"), F.array_sort("_gridweave_gone").alias("removed"), F.sha2(kept, 256).alias("kept_sha256"))
     shared = docs.sparkSession.sparkContext.broadcast(table)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

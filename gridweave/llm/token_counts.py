@@ -26,6 +26,8 @@ PLAIN_BYTES = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
 #: pre-tokenizer, as the two may know different versions of the character tables.
 SAFE_TEXT = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xac\xae-ȳΑ-ΡΣ-ώА-я‐-‧€]*\Z")
 LONG_TEXT = 1 << 20
+#: Where the library's pre-tokens end whatever follows: before a space or line break after a Latin letter or digit.
+SAFE_CUT = re.compile(r"(?<=[A-Za-z0-9])[ \n]")
 
 
 def byte_symbols() -> list[str]:
@@ -127,7 +129,7 @@ class TokenCounter:
     def _plain(self, text: str) -> int:
         one = self.counts.__getitem__
         if not SAFE_TEXT.match(text):
-            return sum(self._library(text))
+            return sum(sum(self._library(part)) for part in parts_of(text))
         if len(text) < LONG_TEXT:
             return sum(map(one, self.pattern.findall(text)))
         return sum(one(m[0]) for m in self.pattern.finditer(text))
@@ -137,6 +139,15 @@ class TokenCounter:
             yield self.counts[text[a:b]]
 
 
+def parts_of(text: str, size: int = LONG_TEXT) -> Iterator[str]:
+    """A long text in parts of about ``size`` characters that have the same pre-tokens as the whole, where it can be cut."""
+    at = 0
+    while len(text) - at > size and (cut := SAFE_CUT.search(text, at + size)):
+        yield text[at : cut.start()]
+        at = cut.start()
+    yield text[at:]
+
+
 @lru_cache(maxsize=2)
 def _counter(path: str, whole: tuple[str, ...]) -> TokenCounter:
     return TokenCounter(path, list(whole))
@@ -154,7 +165,8 @@ def count_tokens(docs: DataFrame, vocabulary: str, limit: int = 512, *, doc_id:
 
     ``vocabulary`` is the path of a byte-level BPE .json that every executor has.  Null text is
     empty and has no tokens; repeated ids stay repeated; an empty table gives an empty result;
-    other columns are ignored.  Texts are counted whole, in bounded memory, without a shuffle.
+    other columns are ignored.  Texts are counted whole and without a shuffle; a long text is read piece by piece, but
+    for one in characters beyond SAFE_TEXT that has no place to cut it at.
     """
     shared = docs.sparkSession.sparkContext.broadcast(prove_whole_tokens(vocabulary))  # the vocabulary bounds its size
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))

@@ -134,6 +134,25 @@ def test_op2_random_strings():
         assert counter.count(t) == len(library.encode(t, add_special_tokens=False).ids), repr(t)
 
 
+def test_op2_long_texts_are_cut_without_effect():
+    """Parts of a text that only the library may cut have the tokens of the whole."""
+    import random
+
+    from gridweave import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from gridweave.llm import token_counts as tc
+
+    path = str(_tokenizer_assets.path("byte_bpe_50k.json"))
+    library, counter, rng = Tokenizer.from_file(path), tc.TokenCounter(path, list(tc.prove_whole_tokens(path))), random.Random(9)
+    for _ in range(200):
+        t = "".join(rng.choice(["word", " ", "  ", "\n", "\n ", "12", "'s", "नमस्ते", "\u2003", "x\t", "!", "\xa0", "한국"]) for _ in range(120))
+        parts = list(tc.parts_of(t, 15))
+        assert "".join(parts) == t
+        assert sum(sum(counter._library(p)) for p in parts) == len(library.encode(t, add_special_tokens=False).ids)
+    assert len(list(tc.parts_of("é 한국 " * 1000, 15))) == 1 and len(list(tc.parts_of("word 한국 " * 1000, 15))) > 300
+
+
 def test_op4_base_columns(spark, docs, rows):
     got = Counter((r.doc_id, r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words, r.base_failed) for r in apply_quality_rules(docs).collect())
 

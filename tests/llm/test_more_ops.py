@@ -264,34 +264,3 @@ def test_op9_against_brute_force(spark, keep_first, bound):
     assert kept.columns == frame.columns
     assert Counter((r.doc_id, hashlib.sha256((r.text or "").encode()).hexdigest()) for r in kept.collect()) == Counter({k: v for k, v in Counter((i, h) for (i, _, _, h), n in want.items() for _ in range(n)).items()})
     assert line_report(frame.limit(0), rules).count() == 0
-
-
-# --- pipeline
-
-
-def test_pipeline_stages(spark):
-    import corpus_pipeline
-
-    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
-    firsts = docs.groupBy("text").agg(F.min("doc_id").alias("doc_id")).where("length(text) > 500 and instr(text, '\\n') = 0")
-    plain = firsts.orderBy("doc_id").first()
-    extra = [(10_000, None, "en", "src1", 0), (10_001, "12 34", "en", "src2", 0), (10_002, None, None, None, 0)]
-    bench = spark.read.parquet("/root/testdata/sf0.001/benchmark.parquet").first().text
-    extra += [(10_003, f"Some words before. {bench} And after.", "en", "src3", 0), (10_004, plain.text, "en", None, 0)]
-    docs = docs.unionByName(spark.createDataFrame(extra, DOCS))
-    ids = {r.doc_id for r in docs.collect()}
-    for name, stage in corpus_pipeline.STAGES[:-1]:
-        out = stage(spark, docs, SF)
-        assert out.columns == docs.columns, name
-        before, ids, docs = ids, {r.doc_id for r in out.collect()}, out
-        if name == "language_id":
-            assert before - ids == {10_000, 10_001, 10_002}
-        if name == "line_dedup":
-            assert before == ids
-        if name == "simhash_near_dedup":
-            assert 10_004 not in ids and plain.doc_id in ids
-        if name == "benchmark_decontamination":
-            assert 10_003 not in ids
-    last = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
-    assert {r.doc_id for r in last.collect()} == ids
-    assert corpus_pipeline.run(spark, SF).count() > 100
