@@ -221,14 +221,17 @@ def _few(batches: Iterator[pa.RecordBatch], ratio: tuple[int, int]) -> Iterator[
             return
         cut = held.shape[1] if batch is None else int(np.searchsorted(held[0], held[0][-1]))
         (key, node, n, root), held = held[:, :cut], held[:, cut:]
-        found, lag, at = set(), 1, np.arange(cut - 1)
+        found, lag, at = [np.zeros((2, 0), np.int64)], 1, np.arange(cut - 1)
         while len(at := at[at + lag < cut]) and len(at := at[key[at] == key[at + lag]]):
             x, y = n[at], n[at + lag]
             ok = at[(root[at] != root[at + lag]) & (den * np.minimum(x, y) >= num * np.maximum(x, y))]
-            found.update(zip(np.minimum(node[ok], node[ok + lag]).tolist(), np.maximum(node[ok], node[ok + lag]).tolist(), strict=True))
+            found.append(np.stack([np.minimum(node[ok], node[ok + lag]), np.maximum(node[ok], node[ok + lag])]))
             lag += 1
-        pairs = np.array(list(found), np.int64).reshape(-1, 2)
-        yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+        a, b = np.concatenate(found, axis=1)
+        order = np.lexsort((b, a))
+        a, b = a[order], b[order]
+        new = np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])])[: len(a)]
+        yield pa.RecordBatch.from_arrays([pa.array(a[new]), pa.array(b[new])], ["a", "b"])
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], rules: SimilarityRules) -> Iterator[pa.RecordBatch]:
