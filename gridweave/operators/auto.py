@@ -2,22 +2,18 @@
 
 from __future__ import annotations
 
-import json
 from collections.abc import Mapping
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridweave.operators.cascade import cascade_join
 from gridweave.operators.grid import BROADCAST_BYTES, HASH_ROWS, bind, estimated_bytes, grid_join_with_heavy, heavy_values, plan_grid, grid_join, shared_columns, spec_of_frames
+from gridweave.operators.inputs import settle
 from gridweave.plans.dominance import select_grid
 from gridweave.plans.order import best_cascade
 from gridweave.plans.planner import choose_plan, smallest_k
-from gridweave.sources.shared import materialize
-
-#: What makes an input dear to compute twice.
-DERIVED = ("Join", "Aggregate", "Generate", "Window", "Distinct", "Sort", "MapIn")
 
 
 @dataclass(frozen=True)
@@ -39,34 +35,6 @@ class Decision:
     heavy: dict[str, list] = field(default_factory=dict)
 
 
-def is_derived(df: DataFrame) -> bool:
-    """Whether more than scans, filters and projections make an input."""
-    nodes = json.loads(df._jdf.queryExecution().optimizedPlan().toJSON())
-    return any(n["class"].rsplit(".", 1)[-1].startswith(DERIVED) for n in nodes)
-
-
-def settle(frames: Mapping[str, DataFrame]) -> tuple[dict[str, DataFrame], dict[str, float]]:
-    """The inputs with their rows, derived ones written once.
-
-    Renamed copies of one input share its table and its count, which the write itself observes.  Rows of
-    plain scans are counted from file footers.
-    """
-    out, rows, known = {}, {}, []
-    for name, df in frames.items():
-        same = next((k for k in known if len(k[0].columns) == len(df.columns) and df.sameSemantics(k[0])), None)
-        if same is None:
-            if is_derived(df):
-                seen = Observation()
-                made = materialize(df.observe(seen, F.count(F.lit(1)).alias("rows")), "input")
-                n = float(seen.get["rows"])
-            else:
-                made, n = df, float(df.count())
-            same = (df, made, n)
-            known.append(same)
-        out[name], rows[name] = same[1].toDF(*df.columns), same[2]
-    return out, rows
-
-
 def profile(frames: Mapping[str, DataFrame], rows: Mapping[str, float], exact: bool = False) -> Profile:
     """Different values of the join attributes, one pass over those columns of each input; by sketches unless ``exact``."""
     joint, count = shared_columns(frames), F.countDistinct if exact else F.approx_count_distinct

@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from gridweave.functions.cells import base_cell, missing_offsets, offsets_column
+from gridweave.operators.inputs import settle
 from gridweave.plans.cost import cost_expression
 from gridweave.plans.dominance import select_grid
 from gridweave.plans.rounding import round_exact, round_near
@@ -224,8 +225,11 @@ def grid_join(
 def optimal_grid_join(frames: Mapping[str, DataFrame], k: int, sizes: Mapping[str, float] | None = None, **how) -> DataFrame:
     """Grid join with optimised shares, hashing or sorting inside the cells as their predicted sizes allow.
 
-    ``sizes`` must be rows, or be left out to have the rows counted.
+    ``sizes`` must be rows.  Where they are left out, derived inputs are written once and counted by that write,
+    copies of one input share both, and plain scans are counted.
     """
+    if sizes is None:
+        frames, sizes = settle(frames)
     plan = plan_grid(frames, k, sizes)
     return grid_join(frames, plan.shares, **{"local": plan.local, **how})
 
@@ -260,6 +264,7 @@ def grid_join_with_heavy(frames: Mapping[str, DataFrame], k: int, attribute: str
     """
     if not heavy:
         return optimal_grid_join(frames, k, **how)
+    frames, _ = settle(frames)
     value = F.col(attribute).isin(list(heavy))
     light = {n: df.where(~value) if attribute in df.columns else df for n, df in frames.items()}
     hot = {n: df.where(value) if attribute in df.columns else df for n, df in frames.items()}

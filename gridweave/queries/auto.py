@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from gridweave.operators.auto import auto_join, profile, sampled_rows, settle
+from gridweave.operators.auto import auto_join, profile, sampled_rows
 from gridweave.operators.grid import grid_join, optimal_grid_join, spec_of_frames
+from gridweave.operators.inputs import settle
 from gridweave.plans.cost import cost_expression
 from gridweave.plans.dominance import select_grid
 from gridweave.plans.order import best_cascade

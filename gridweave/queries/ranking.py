@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridweave.operators.auto import settle
 from gridweave.operators.hits import authority_step, hits, hub_scores, initial_scores
+from gridweave.operators.inputs import settle
 from gridweave.registry import query
 from gridweave.sources import workloads as w
 

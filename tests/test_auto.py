@@ -5,8 +5,9 @@ from itertools import permutations
 
 import pytest
 
-from gridweave.operators.auto import auto_join, decide, is_derived, profile, settle
+from gridweave.operators.auto import auto_join, decide, profile
 from gridweave.operators.cascade import cascade_join
+from gridweave.operators.inputs import is_derived, settle
 from gridweave.plans.order import best_cascade, estimate_rows
 from gridweave.plans.spec import JoinSpec
 from gridweave.queries.joins import triangle
