@@ -49,14 +49,16 @@ def connected_components(links: DataFrame, most_rounds: int = 60, rows: int | No
     Alternates large-star and small-star rounds on a written table until the links stand still.  A
     star's centre is reduced by a partial aggregate before it is shuffled, and the joins on centres
     are ones that adaptive execution splits when a centre is hot.  No links give an empty result.  ``rows``
-    is about how many links there are, if known.
+    is about how many links there are, if known.  What is superseded is deleted; ``discard`` deletes the result's table.
     """
     now = store(map_batches(links.where("a <> b").select("a", "b").distinct(), _forest, "a long, b long"), "cc", rows)
     mark = None
     for _ in range(most_rounds):
         seen = now.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b")), F.sum(F.xxhash64("b", "a") % 1000003)).first()
         if seen == mark or not seen[0]:
-            return now.select(F.col("a").alias("node"), F.col("b").alias("root")).union(now.select("b", "b").distinct())
+            out = now.select(F.col("a").alias("node"), F.col("b").alias("root")).union(now.select("b", "b").distinct())
+            out.stored_at = now.stored_at
+            return out
         mark = seen
         both = now.select(F.col("a").alias("u"), F.col("b").alias("v")).union(now.select("b", "a"))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))

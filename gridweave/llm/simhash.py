@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import map_batches, store, with_end
+from gridweave.llm.common import discard, map_batches, store, with_end
 from gridweave.llm.components import connected_components
 
 #: So many shingles are counted at a time, whatever the length of a text.
@@ -175,7 +175,9 @@ def fingerprint_links(nodes: DataFrame, max_bits: int, size: int) -> DataFrame:
     links = _dealt_links(variant_index(spread, max_bits), _rule(max_bits))
     named = links.join(least.select(F.col("fp").alias("a"), F.col("least").alias("x")), "a").join(least.select(F.col("fp").alias("b"), F.col("least").alias("y")), "b")
     equal = nodes.join(least, "fp").where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"))
-    return named.select(F.col("x").alias("a"), F.col("y").alias("b")).union(equal)
+    out = named.select(F.col("x").alias("a"), F.col("y").alias("b")).union(equal)
+    out.stored_at = least.stored_at
+    return out
 
 
 def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed: int = 42, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -193,6 +195,7 @@ def near_duplicates(docs: DataFrame, *, width: int = 4, max_bits: int = 4, seed:
     roots = connected_components(links, rows=size)
     tops = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     tops = store(tops, "simhash-roots", size)
+    discard(nodes, roots)
     first = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     named = tops.join(first, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")

@@ -375,6 +375,7 @@ def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> Dat
     close = shared.select(F.col("node").alias("b"), F.explode(F.array("before", "first")).alias("a")).where("a is not null")
     close = close.select("a", "b").union(by_print.select("a", "b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     first = _similar_links(rows, nodes, _possible_pairs(close, nodes, rules), rules, "similar-first")
+    discard(by_print)
     roots = connected_components(first, rows=size)
 
     known = shared.select("key", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
@@ -389,9 +390,10 @@ def similar_groups(docs: DataFrame, rules: SimilarityRules | None = None) -> Dat
     discard(many, mixed)
     joined = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).union(second)
     final = connected_components(joined, rows=size)
-    discard(known, first)
+    discard(known, first, roots, second)
     tops = nodes.select("node", "least").join(final, "node", "left").select("node", "least", F.coalesce("root", "node").alias("root"))
     tops = store(tops, "similar-roots", size)
+    discard(nodes, final)
     lowest = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     return marked.select("doc_id", "node").join(tops.join(lowest, "root").select("node", "component_id"), "node").select("doc_id", "component_id")
 

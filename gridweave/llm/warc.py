@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridweave.llm.common import map_batches, shared_dir, store
+from gridweave.llm.common import discard, map_batches, shared_dir, store
 
 # Fixed values of the archive format and of base32.
 END = "\r\n"
@@ -73,9 +73,8 @@ def write_archives(pages: DataFrame, path: str, rules: ArchiveRules | None = Non
     rows = rows.withColumns({"digest": base32_sha1(F.col("html").cast("binary")), "n": F.octet_length("html").cast("long")})
     groups = rows.where(F.col("n") >= rules.min_bytes).groupBy("digest", "n").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("copies")).where("copies > 1").drop("copies")
     groups = store(groups, "warc-groups")
-    if groups.count() <= rules.broadcast_groups:
-        groups = F.broadcast(groups)
-    rows = rows.join(groups, ["digest", "n"], "left")
+    few = groups.count() <= rules.broadcast_groups
+    rows = rows.join(F.broadcast(groups) if few else groups, ["digest", "n"], "left")
     again = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
     date = F.date_format(F.timestamp_seconds(F.unix_timestamp(F.lit(rules.first_capture)) + F.coalesce(F.col("page_id"), F.lit(0))), "yyyy-MM-dd'T'HH:mm:ss'Z'")
     target = F.when(F.col("url").rlike(r"[\x00-\x20\x7f]"), F.url_encode("url")).otherwise(F.col("url"))
@@ -95,6 +94,7 @@ def write_archives(pages: DataFrame, path: str, rules: ArchiveRules | None = Non
         F.when(again, F.lit("")).otherwise(F.col("html")),
     )
     rows.select(record.alias("value")).write.option("lineSep", END + END).option("compression", "gzip").option("maxRecordsPerFile", rules.records_per_file).text(path)
+    discard(groups)
 
 
 class RecordParser:
