@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridweave.llm.common import store, table
+from gridweave.llm.common import discard, store, table
 from gridweave.llm.decontaminate import remove_benchmark
 from gridweave.llm.language_id import keep_identified
 from gridweave.llm.line_dedup import dedup_lines
@@ -27,7 +27,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays, on shingles of five words."""
+    """One document of each group of similar texts stays: five-word shingles, Jaccard similarity of 0.8 or more."""
     return drop_near_duplicates(docs)
 
 
@@ -49,7 +49,9 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents of ``sf_dir``."""
-    docs = table(spark, sf_dir, "documents")
+    docs, written = table(spark, sf_dir, "documents"), []
     for name, stage in STAGES[:-1]:
         docs = store(stage(spark, docs, sf_dir), f"stage-{name}")
+        discard(*written)  # what came before is in what has just been written
+        written = [docs]
     return STAGES[-1][1](spark, docs, sf_dir)
