@@ -82,6 +82,14 @@ def decide(frames: Mapping[str, DataFrame], stats: Profile, cell_rows: int = HAS
     return Decision(way, cells, order, predicted, {a: v for a, v in heavy.items() if v})
 
 
+def broadcast_is_least(frames: Mapping[str, DataFrame], rows: Mapping[str, float], broadcast_bytes: int = BROADCAST_BYTES) -> bool:
+    """Whether a copy of the smaller inputs for each core is less than any other way ships, which is every input at least once."""
+    largest = max(rows, key=rows.__getitem__)
+    small = sum(n for r, n in rows.items() if r != largest)
+    cores = next(iter(frames.values())).sparkSession.sparkContext.defaultParallelism
+    return cores * small <= rows[largest] + small and sum(estimated_bytes(df) for r, df in frames.items() if r != largest) <= broadcast_bytes
+
+
 def auto_join(frames: Mapping[str, DataFrame], *, cell_rows: int = HASH_ROWS, heavy_rows: int | None = None, broadcast_bytes: int = BROADCAST_BYTES, way: str | None = None) -> DataFrame:
     """Natural join of the frames in the way that ships least, or in the way named.
 
@@ -89,7 +97,10 @@ def auto_join(frames: Mapping[str, DataFrame], *, cell_rows: int = HASH_ROWS, he
     attribute that has most of them get a grid of their own.
     """
     frames, rows = settle(bind(frames))
-    found = decide(frames, profile(frames, rows), cell_rows, heavy_rows, broadcast_bytes, way)
+    if way is None and broadcast_is_least(frames, rows, broadcast_bytes):
+        found = Decision("broadcast", 0, tuple(sorted(rows, key=rows.__getitem__)), {})
+    else:
+        found = decide(frames, profile(frames, rows), cell_rows, heavy_rows, broadcast_bytes, way)
     if found.way == "grid":
         attribute = max(found.heavy, key=lambda a: len(found.heavy[a]), default=None)
         if attribute:

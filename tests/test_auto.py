@@ -5,7 +5,7 @@ from itertools import permutations
 
 import pytest
 
-from gridweave.operators.auto import auto_join, decide, profile
+from gridweave.operators.auto import auto_join, broadcast_is_least, decide, profile
 from gridweave.operators.cascade import cascade_join
 from gridweave.operators.inputs import is_derived, settle
 from gridweave.plans.order import best_cascade, estimate_rows
@@ -41,7 +41,9 @@ def test_choices_follow_the_sizes(spark):
     star = w.star(spark, SF, 3)
     star, rows = settle(star)
     rows = {**rows, "lineitem": 1e9}
-    assert decide(star, profile(star, rows)).way == "broadcast"
+    assert decide(star, profile(star, rows)).way == "broadcast" and broadcast_is_least(star, rows)
+    assert not broadcast_is_least(star, {**rows, "lineitem": 1.0}) and not broadcast_is_least(star, rows, 0)
+    assert "BroadcastHashJoin" in auto_join(w.star(spark, SF, 3))._jdf.queryExecution().executedPlan().toString()
     assert decide(star, profile(star, rows), broadcast_bytes=0).way in ("grid", "cascade")
     graph, rows = settle(triangle(spark, SF))
     stats = profile(graph, rows)
