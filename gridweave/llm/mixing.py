@@ -1,9 +1,9 @@
 """Mixing sources to target weights by Sainte-Lague apportionment of equal-token blocks.
 
-Sources get integer numbers of blocks by the highest quotients of their targets, and then single words, in
-the same way, for what whole blocks cannot meet; a source's quota is dealt to its shards likewise.  Inside a
-shard, documents lie in a seeded order on a line of tokens; the line is cut into as many cells as blocks are
-due, and in each a block is taken at a seeded place.  How many tokens are taken before any place on the line
+Sources get integer numbers of blocks of equal size by the highest quotients of their targets; a source's
+blocks are dealt to its shards likewise.  Blocks are made so small that the smallest target has enough of
+them to be met closely.  Inside a shard, documents lie in a seeded order on a line of tokens; the line is cut into as many cells as runs are
+due, and in each a run of up to ``block_words`` is taken at a seeded place.  How many tokens are taken before any place on the line
 has a closed form, so the words taken from a document are the difference at its two ends: no block is
 ever a row.
 """
@@ -32,6 +32,8 @@ class MixPlan:
     total_share: float = 1.5
     max_epochs: int = 2
     block_words: int = 64
+    #: The smallest target has so many blocks at least, unless they would be under a word.
+    least_blocks: int = 64
     shard_words: int = 50_000
     max_shards: int = 65_536
     seed: int = 42
@@ -86,27 +88,30 @@ def sainte_lague(weights: Sequence[float], seats: int, caps: Sequence[int] | Non
     return got
 
 
+def block_size(targets: Sequence[float], plan: MixPlan) -> int:
+    """Words of a block, the same for all sources: block_words, halved until the smallest target has least_blocks of them."""
+    size, least = plan.block_words, min((t for t in targets if t > 0), default=0)
+    while size > 1 and size * plan.least_blocks > least:
+        size //= 2
+    return size
+
+
 def word_quotas(weights: Sequence[float], words: int, caps: Sequence[int], block: int) -> list[int]:
-    """Words for each: whole blocks by the highest quotients, none beyond its due, then the words that are left by those of what is still due."""
-    whole = float(sum(weights)) or 1.0
-    due = [min(c, w * words / whole) for w, c in zip(weights, caps, strict=True)]
-    blocks = sainte_lague(due, int(sum(due)) // block, [int(d) // block for d in due])
-    rest = [max(0.0, d - block * q) for d, q in zip(due, blocks, strict=True)]
-    room = [c - block * q for c, q in zip(caps, blocks, strict=True)]
-    extra = sainte_lague(rest, min(words, sum(caps)) - block * sum(blocks), room)
-    return [block * q + e for q, e in zip(blocks, extra, strict=True)]
-
-
-def source_plan(sizes: list[tuple[str | None, int]], plan: MixPlan) -> list[tuple]:
-    """Per source: source, size, target, quota in words, shards. Sources by code point, null last."""
+    """Words for each, in whole blocks by the highest quotients, within the caps."""
+    return [block * q for q in sainte_lague(weights, round(words / block), [c // block for c in caps])]
+
+
+def source_plan(sizes: list[tuple[str | None, int]], plan: MixPlan) -> tuple[list[tuple], int]:
+    """Per source: source, size, target, quota in words, shards; and the size of a block. Sources by code point, null last."""
     ranked = sorted(sizes, key=lambda x: (x[0] is None, x[0] or ""))
     weights = [float(plan.weights[i % len(plan.weights)]) for i in range(len(ranked))]
     size = [n for _, n in ranked]
     caps = [plan.max_epochs * n for n in size]
     targets = fill_targets(size, weights, plan.total_share * sum(size), caps)
-    quotas = word_quotas(targets, round(sum(targets)), caps, plan.block_words)
+    block = block_size(targets, plan)
+    quotas = word_quotas(targets, round(sum(targets)), caps, block)
     shards = [max(1, min(plan.max_shards, n // plan.shard_words)) for n in size]
-    return [(s, n, t, q, k) for (s, n), t, q, k in zip(ranked, targets, quotas, shards, strict=True)]
+    return [(s, n, t, q, k) for (s, n), t, q, k in zip(ranked, targets, quotas, shards, strict=True)], block
 
 
 def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
@@ -125,7 +130,7 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
     found = totals.limit(plan.max_sources + 1).collect()  # one row a source, refused beyond the bound below
     if len(found) > plan.max_sources:
         raise ValueError(f"more than {plan.max_sources} sources to weigh")
-    planned = source_plan([(r[0], r[1]) for r in found], plan)
+    planned, block = source_plan([(r[0], r[1]) for r in found], plan)
     sources = spark.createDataFrame(planned, "source string, source_size long, target double, quota long, shards int")
     rows = sized.join(F.broadcast(sources), sized["source"].eqNullSafe(sources["source"])).select(sized["*"], "source_size", "target", "quota", "shards")
     rows = rows.withColumn("shard", F.pmod(F.xxhash64(F.lit(plan.seed), "doc_id"), F.col("shards")).cast("int"))
@@ -137,7 +142,7 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
         """Quotas of one source's shards, at most max_shards rows."""
         one = one.sort_values("shard")
         sizes = [int(n) for n in one["shard_size"]]
-        got = word_quotas([float(n) for n in sizes], int(one["quota"].iloc[0]), [plan.max_epochs * n for n in sizes], plan.block_words)
+        got = word_quotas([float(n) for n in sizes], int(one["quota"].iloc[0]), [plan.max_epochs * n for n in sizes], block)
         return pd.DataFrame({"key": one["key"], "shard": one["shard"], "line": sizes, "dealt": got})
 
     dealt = per_shard.groupBy("key").applyInPandas(deal, "key string, shard int, line long, dealt long")
@@ -150,8 +155,8 @@ def _take(placed: DataFrame, plan: MixPlan) -> DataFrame:
     """Words taken from each document, from its place on the line; all in whole numbers.
 
     A line of L words gives its quota as whole rounds and ``rest`` words.  The lesser of rest and L - rest is
-    what is taken from the line, or left out of it, in r runs of at most a block, one in each of r cells of the
-    line: so a run is never longer than its cell.
+    what is taken from the line, or left out of it, in r runs of at most block_words, one in each of r cells of
+    the line: so a run is never longer than its cell.
     """
     x = placed.withColumns({
         "from": F.col("to") - F.col("size"),

@@ -276,7 +276,8 @@ def test_op10_whole_mix(spark, docs, rows):
         taken[r["source"]] += r["taken"]
         target[r["source"]] = r["target"]
         assert r["target"] <= 2 * r["source_size"] + 1e-6
-    assert all(abs(taken[s] - t) <= 1 for s, t in target.items())
+    block = mixing.block_size(list(target.values()), mixing.MixPlan())
+    assert all(abs(taken[s] - t) <= block + t / 64 for s, t in target.items())
     assert sum(target.values()) == pytest.approx(1.5 * sum(r["size"] for r in got))
     again = [r.asDict() for r in mixing.mix_sources(docs.repartition(5)).collect()]
     key = lambda r: (r["doc_id"], r["size"], r["taken"])
@@ -284,7 +285,7 @@ def test_op10_whole_mix(spark, docs, rows):
     assert mixing.mix_sources(empty(spark)).count() == 0
     some = mixing.mix_sources(docs, mixing.MixPlan(total_share=0.4, shard_words=500, block_words=16))
     sums = some.groupBy("source").agg(F.sum("taken").alias("t"), F.first("target").alias("g"), F.countDistinct("shard").alias("k")).collect()
-    assert all(abs(r.t - r.g) <= 1 for r in sums) and max(r.k for r in sums) > 4
+    assert all(abs(r.t - r.g) <= 1 + r.g / 64 for r in sums) and max(r.k for r in sums) > 4
 
 
 def drawn_words(line, quota, block, seeded):
@@ -314,7 +315,7 @@ def test_op10_against_a_drawn_line(spark):
         for r in got:
             a = sums.setdefault(r["source"], [r["target"], 0])
             a[1] += r["taken"]
-        assert all(abs(t - n) <= 1 for t, n in sums.values())
+        assert all(abs(t - n) <= 1 + t / 64 for t, n in sums.values())
         order = frame.select("doc_id", F.xxhash64(F.lit(plan.seed + 1), "doc_id").alias("o")).collect()
         place = {r.doc_id: (r.o, r.doc_id) for r in order}
         start = {(r.key, r.shard): r.seeded for r in spark.createDataFrame([(f"1{s}", k) for s, k in {(r["source"], r["shard"]) for r in got}], "key string, shard int").withColumn("seeded", F.pmod(F.xxhash64(F.lit(plan.seed + 2), "key", "shard"), F.lit(1025))).collect()}
@@ -333,6 +334,9 @@ def test_op10_against_a_drawn_line(spark):
                 at += r["size"]
     small = [r for r in mixing.mix_sources(frame).collect() if r.source.startswith("t")]
     assert all(r.taken > 0 for r in small)
+    assert mixing.block_size([5000.0, 1e6], mixing.MixPlan()) == 64 and mixing.block_size([1000.0, 1e6], mixing.MixPlan()) == 8 and mixing.block_size([0.0, 3.0], mixing.MixPlan()) == 1
+    quotas = mixing.word_quotas([10_000.0, 5_000.0, 30.0], 15_030, [20_000] * 3, 1)
+    assert quotas == [10_000, 5_000, 30] == highest_quotients([10_000.0, 5_000.0, 30.0], 15_030, [20_000] * 3)
 
 
 def test_search_finds_all_components():

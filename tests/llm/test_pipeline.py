@@ -115,7 +115,7 @@ def test_stages_against_brute_force(spark):
         assert 0 <= r.taken <= 2 * r.size
         taken[r.source] += r.taken
         target[r.source] = r.target
-    assert all(abs(taken[s] - t) <= 1 for s, t in target.items())
+    assert all(abs(taken[s] - t) <= 1 + t / 64 for s, t in target.items())
 
 
 @pytest.mark.parametrize("rows", [0, 1])
