@@ -1,6 +1,6 @@
 """Mixing sources to target weights by Sainte-Lague apportionment of equal-token blocks.
 
-Sources get integer numbers of blocks of equal size by the highest quotients of their targets; a source's
+Sources get integer numbers of blocks of equal size by the highest quotients of their targets (apportion); a source's
 blocks are dealt to its shards likewise.  Blocks are made so small that the smallest target has enough of
 them to be met closely.  Inside a shard, documents lie in a seeded order on a line of tokens; the line is cut into as many cells as runs are
 due, and in each a run of up to ``block_words`` is taken at a seeded place.  How many tokens are taken before any place on the line
@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from gridweave.llm.apportion import highest_quotients, ranked, water_fill
 from gridweave.llm.common import store
 
 WORD = r"[^\x20\x09-\x0D]+"
@@ -37,22 +38,6 @@ class MixPlan:
     shard_words: int = 50_000
     max_shards: int = 65_536
     seed: int = 42
-    #: Sources are planned on the driver, one row each; more than this is refused.
-    max_sources: int = 1_000_000
-
-
-def fill_targets(sizes: Sequence[int], weights: Sequence[float], total: float, caps: Sequence[float]) -> list[float]:
-    """Share ``total`` by weight; what would exceed a cap is shared again among the others."""
-    out, left, weight = [0.0] * len(sizes), float(total), float(sum(weights))
-    order = sorted(range(len(sizes)), key=lambda i: caps[i] / weights[i])
-    for n, i in enumerate(order):
-        if caps[i] * weight > left * weights[i]:
-            for j in order[n:]:
-                out[j] = left * weights[j] / weight
-            break
-        out[i] = float(caps[i])
-        left, weight = left - caps[i], weight - weights[i]
-    return out
 
 
 def sainte_lague(weights: Sequence[float], seats: int, caps: Sequence[int] | None = None) -> list[int]:
@@ -88,9 +73,9 @@ def sainte_lague(weights: Sequence[float], seats: int, caps: Sequence[int] | Non
     return got
 
 
-def block_size(targets: Sequence[float], plan: MixPlan) -> int:
-    """Words of a block, the same for all sources: block_words, halved until the smallest target has least_blocks of them."""
-    size, least = plan.block_words, min((t for t in targets if t > 0), default=0)
+def block_size(least: float, plan: MixPlan) -> int:
+    """Words of a block, the same for all sources: block_words, halved until the least positive target has least_blocks of them."""
+    size = plan.block_words
     while size > 1 and size * plan.least_blocks > least:
         size //= 2
     return size
@@ -101,17 +86,20 @@ def word_quotas(weights: Sequence[float], words: int, caps: Sequence[int], block
     return [block * q for q in sainte_lague(weights, round(words / block), [c // block for c in caps])]
 
 
-def source_plan(sizes: list[tuple[str | None, int]], plan: MixPlan) -> tuple[list[tuple], int]:
-    """Per source: source, size, target, quota in words, shards; and the size of a block. Sources by code point, null last."""
-    ranked = sorted(sizes, key=lambda x: (x[0] is None, x[0] or ""))
-    weights = [float(plan.weights[i % len(plan.weights)]) for i in range(len(ranked))]
-    size = [n for _, n in ranked]
-    caps = [plan.max_epochs * n for n in size]
-    targets = fill_targets(size, weights, plan.total_share * sum(size), caps)
-    block = block_size(targets, plan)
-    quotas = word_quotas(targets, round(sum(targets)), caps, block)
-    shards = [max(1, min(plan.max_shards, n // plan.shard_words)) for n in size]
-    return [(s, n, t, q, k) for (s, n), t, q, k in zip(ranked, targets, quotas, shards, strict=True)], block
+def source_plan(totals: DataFrame, plan: MixPlan) -> tuple[DataFrame, int]:
+    """Per source of totals(source, n): source, source_size, target, quota in words, shards; and the size of a block.
+
+    Sources rank by code point, null last.  The driver sees sums over them, however many there are.
+    """
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in plan.weights]), (F.col("rank") % len(plan.weights) + 1).cast("int"))
+    sources = ranked(totals).select("source", "n", "rank", weight.alias("weight"), (plan.max_epochs * F.col("n")).alias("cap"))
+    target, whole = water_fill(sources, plan.total_share * (sources.agg(F.sum("n")).first()[0] or 0))
+    aimed = sources.select("source", "n", "rank", target.alias("weight"), "cap")
+    block = block_size(aimed.where("weight > 0").agg(F.min("weight")).first()[0] or 0.0, plan)
+    aimed = aimed.withColumn("cap", F.expr(f"cap div {block}"))
+    seats = highest_quotients(aimed, round(round(whole) / block))
+    shards = F.greatest(F.lit(1), F.least(F.lit(plan.max_shards), F.expr(f"n div {plan.shard_words}"))).cast("int")
+    return aimed.select("source", F.col("n").alias("source_size"), F.col("weight").alias("target"), (block * seats).alias("quota"), shards.alias("shards")), block
 
 
 def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
@@ -123,19 +111,14 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
     other columns are ignored.  The same input and seed give the same mix.
     """
     plan = plan or MixPlan()
-    spark = docs.sparkSession
     words = F.size(F.regexp_extract_all(F.coalesce(F.col(text).cast("string"), F.lit("")), F.lit(WORD), F.lit(0)))
     sized = store(docs.select(F.col(doc_id).alias("doc_id"), F.col(source).cast("string").alias("source"), words.cast("long").alias("size")), "mix-sizes")
     totals = sized.groupBy("source").agg(F.sum("size").alias("n"))
-    found = totals.limit(plan.max_sources + 1).collect()  # one row a source, refused beyond the bound below
-    if len(found) > plan.max_sources:
-        raise ValueError(f"more than {plan.max_sources} sources to weigh")
-    planned, block = source_plan([(r[0], r[1]) for r in found], plan)
-    sources = spark.createDataFrame(planned, "source string, source_size long, target double, quota long, shards int")
-    rows = sized.join(F.broadcast(sources), sized["source"].eqNullSafe(sources["source"])).select(sized["*"], "source_size", "target", "quota", "shards")
-    rows = rows.withColumn("shard", F.pmod(F.xxhash64(F.lit(plan.seed), "doc_id"), F.col("shards")).cast("int"))
+    planned, block = source_plan(totals, plan)
     key = F.coalesce(F.concat(F.lit("1"), F.col("source")), F.lit("0"))
-    rows = rows.withColumn("key", key)
+    sources = planned.select(key.alias("key"), "source_size", "target", "quota", "shards")
+    rows = sized.withColumn("key", key).join(sources, "key")  # broadcast where the written table is small, else dealt by source
+    rows = rows.withColumn("shard", F.pmod(F.xxhash64(F.lit(plan.seed), "doc_id"), F.col("shards")).cast("int"))
     per_shard = rows.groupBy("key", "shard").agg(F.sum("size").alias("shard_size"), F.first("quota").alias("quota"))
 
     def deal(one: pd.DataFrame) -> pd.DataFrame:

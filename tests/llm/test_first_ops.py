@@ -252,6 +252,51 @@ def highest_quotients(weights, seats, caps):
     return got
 
 
+def filled(sizes, weights, total, caps):
+    """Targets of a list of sources, the one that reaches its cap first before the others."""
+    out, left, weight = [0.0] * len(sizes), float(total), float(sum(weights))
+    order = sorted(range(len(sizes)), key=lambda i: caps[i] / weights[i])
+    for n, i in enumerate(order):
+        if caps[i] * weight > left * weights[i]:
+            for j in order[n:]:
+                out[j] = left * weights[j] / weight
+            break
+        out[i] = float(caps[i])
+        left, weight = left - caps[i], weight - weights[i]
+    return out
+
+
+def test_op10_sources_are_planned_without_a_list(spark):
+    """Targets and quotas by passes over a table of sources against a list of them: ties, caps, empty and null sources."""
+    rng = __import__("random").Random(11)
+    cases = [[0], [5], [20] * 200, [10**12, 3, 0, 10**12], [rng.randrange(10 ** rng.randrange(1, 8)) for _ in range(300)], [rng.randrange(1, 5) for _ in range(400)]]
+    for sizes in cases:
+        names = [f"s{i:04d}" for i in range(len(sizes) - 1)] + [None]
+        totals = spark.createDataFrame(list(zip(names, sizes, strict=True)), "source string, n long").repartition(3)
+        for share in (0.3, 1.5, 2.5) if len(sizes) < 5 else (0.3, 1.5):
+            plan = mixing.MixPlan(total_share=share)
+            planned, block = mixing.source_plan(totals, plan)
+            got = {r.source: r for r in planned.collect()}
+            weights = [float(plan.weights[i % 3]) for i in range(len(sizes))]
+            caps = [2 * n for n in sizes]
+            want = filled(sizes, weights, share * sum(sizes), caps)
+            assert [got[s].target for s in names] == pytest.approx(want)
+            assert block == mixing.block_size(min((t for t in want if t > 0), default=0), plan)
+            quotas = mixing.word_quotas(want, round(sum(want)), caps, block)
+            mine = [got[s].quota // block for s in names]
+            assert sum(mine) == sum(quotas) // block
+            # no seat's quotient is below one left out, and among equal ones the earlier sources are seated
+            seated = [(t / (2 * n - 1), i) for i, (t, n) in enumerate(zip(want, mine, strict=True)) if n]
+            left_out = [(t / (2 * n + 1), i) for i, (t, n) in enumerate(zip(want, mine, strict=True)) if t and n < caps[i] // block]
+            if seated and left_out:
+                low, high = min(seated)[0], max(left_out)[0]
+                assert low >= high * (1 - 1e-13)
+                if low <= high * (1 + 1e-13):
+                    assert max(i for q, i in seated if q <= low * (1 + 1e-13)) <= min(i for q, i in left_out if q >= high * (1 - 1e-13))
+    planned, _ = mixing.source_plan(spark.createDataFrame([], "source string, n long"), mixing.MixPlan())
+    assert planned.count() == 0
+
+
 def test_sainte_lague_and_targets():
     import random
 
@@ -262,7 +307,7 @@ def test_sainte_lague_and_targets():
         caps = [rng.randint(0, 40) if rng.random() < 0.3 else 10**9 for _ in range(n)]
         seats = rng.randint(0, 120)
         assert mixing.sainte_lague(w, seats, caps) == highest_quotients(w, seats, caps)
-    got = mixing.fill_targets([100, 10, 100], [3, 1, 2], 315, [200, 20, 200])
+    got = filled([100, 10, 100], [3, 1, 2], 315, [200, 20, 200])
     assert sum(got) == pytest.approx(315) and got[1] == 20 and got[0] == pytest.approx(177) and got[2] == pytest.approx(118)
 
 
@@ -276,7 +321,7 @@ def test_op10_whole_mix(spark, docs, rows):
         taken[r["source"]] += r["taken"]
         target[r["source"]] = r["target"]
         assert r["target"] <= 2 * r["source_size"] + 1e-6
-    block = mixing.block_size(list(target.values()), mixing.MixPlan())
+    block = mixing.block_size(min(target.values()), mixing.MixPlan())
     assert all(abs(taken[s] - t) <= block + t / 64 for s, t in target.items())
     assert sum(target.values()) == pytest.approx(1.5 * sum(r["size"] for r in got))
     again = [r.asDict() for r in mixing.mix_sources(docs.repartition(5)).collect()]
@@ -334,7 +379,7 @@ def test_op10_against_a_drawn_line(spark):
                 at += r["size"]
     small = [r for r in mixing.mix_sources(frame).collect() if r.source.startswith("t")]
     assert all(r.taken > 0 for r in small)
-    assert mixing.block_size([5000.0, 1e6], mixing.MixPlan()) == 64 and mixing.block_size([1000.0, 1e6], mixing.MixPlan()) == 8 and mixing.block_size([0.0, 3.0], mixing.MixPlan()) == 1
+    assert mixing.block_size(5000.0, mixing.MixPlan()) == 64 and mixing.block_size(1000.0, mixing.MixPlan()) == 8 and mixing.block_size(3.0, mixing.MixPlan()) == 1
     quotas = mixing.word_quotas([10_000.0, 5_000.0, 30.0], 15_030, [20_000] * 3, 1)
     assert quotas == [10_000, 5_000, 30] == highest_quotients([10_000.0, 5_000.0, 30.0], 15_030, [20_000] * 3)
 
