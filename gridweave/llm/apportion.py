@@ -25,18 +25,20 @@ def ranked(totals: DataFrame, column: str = "source") -> DataFrame:
     """``totals`` with ``rank``, 0 and up by ``column``, null last.
 
     Rows are dealt out by ranges; each partition is numbered from where those before it end, one number of
-    each reaching the driver.
+    each reaching the driver.  ``discard`` deletes the result's table.
     """
     spark, order = totals.sparkSession, F.col(column).asc_nulls_last()
     ranged = totals.repartitionByRange(order).sortWithinPartitions(order)
-    ranged = store(ranged.withColumn("_at", F.monotonically_increasing_id()), "mix-sources")
-    ranged = ranged.withColumns({"_part": F.shiftright("_at", 33), "_at": F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))})
+    stored = store(ranged.withColumn("_at", F.monotonically_increasing_id()), "mix-sources")
+    ranged = stored.withColumns({"_part": F.shiftright("_at", 33), "_at": F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))})
     begins, at = [], 0
     for part, n in sorted(tuple(r) for r in ranged.groupBy("_part").count().collect()):
         begins.append((part, at))
         at += n
     begin = spark.createDataFrame(begins, "_part long, _begin long")
-    return ranged.join(F.broadcast(begin), "_part").withColumn("rank", F.col("_begin") + F.col("_at")).drop("_part", "_at", "_begin")
+    out = ranged.join(F.broadcast(begin), "_part").withColumn("rank", F.col("_begin") + F.col("_at")).drop("_part", "_at", "_begin")
+    out.stored_at = stored.stored_at
+    return out
 
 
 def water_fill(sources: DataFrame, total: float) -> tuple[Column, float]:

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from gridweave.llm.apportion import highest_quotients, ranked, water_fill
-from gridweave.llm.common import store
+from gridweave.llm.common import discard, store
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -92,14 +92,18 @@ def source_plan(totals: DataFrame, plan: MixPlan) -> tuple[DataFrame, int]:
     Sources rank by code point, null last.  The driver sees sums over them, however many there are.
     """
     weight = F.element_at(F.array(*[F.lit(float(w)) for w in plan.weights]), (F.col("rank") % len(plan.weights) + 1).cast("int"))
-    sources = ranked(totals).select("source", "n", "rank", weight.alias("weight"), (plan.max_epochs * F.col("n")).alias("cap"))
+    numbered = ranked(totals)
+    sources = numbered.select("source", "n", "rank", weight.alias("weight"), (plan.max_epochs * F.col("n")).alias("cap"))
     target, whole = water_fill(sources, plan.total_share * (sources.agg(F.sum("n")).first()[0] or 0))
     aimed = sources.select("source", "n", "rank", target.alias("weight"), "cap")
     block = block_size(aimed.where("weight > 0").agg(F.min("weight")).first()[0] or 0.0, plan)
     aimed = aimed.withColumn("cap", F.expr(f"cap div {block}"))
     seats = highest_quotients(aimed, round(round(whole) / block))
     shards = F.greatest(F.lit(1), F.least(F.lit(plan.max_shards), F.expr(f"n div {plan.shard_words}"))).cast("int")
-    return aimed.select("source", F.col("n").alias("source_size"), F.col("weight").alias("target"), (block * seats).alias("quota"), shards.alias("shards")), block
+    planned = aimed.select("source", F.col("n").alias("source_size"), F.col("weight").alias("target"), (block * seats).alias("quota"), shards.alias("shards"))
+    planned = store(planned, "mix-plan")
+    discard(numbered)
+    return planned, block
 
 
 def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
@@ -117,8 +121,9 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
     planned, block = source_plan(totals, plan)
     key = F.coalesce(F.concat(F.lit("1"), F.col("source")), F.lit("0"))
     sources = planned.select(key.alias("key"), "source_size", "target", "quota", "shards")
-    rows = sized.withColumn("key", key).join(sources, "key")  # broadcast where the written table is small, else dealt by source
+    rows = sized.withColumn("key", key).join(sources, "key")  # broadcast where the written plan is small, else adaptive execution splits a hot source
     rows = rows.withColumn("shard", F.pmod(F.xxhash64(F.lit(plan.seed), "doc_id"), F.col("shards")).cast("int"))
+    rows = rows.repartition("key", "shard")  # lest a join by source leave a whole source in one task; read by the sums and the lines alike
     per_shard = rows.groupBy("key", "shard").agg(F.sum("size").alias("shard_size"), F.first("quota").alias("quota"))
 
     def deal(one: pd.DataFrame) -> pd.DataFrame:
