@@ -123,7 +123,7 @@ def mix_sources(docs: DataFrame, plan: MixPlan | None = None, *, doc_id: str = "
     sources = planned.select(key.alias("key"), "source_size", "target", "quota", "shards")
     rows = sized.withColumn("key", key).join(sources, "key")  # broadcast where the written plan is small, else adaptive execution splits a hot source
     rows = rows.withColumn("shard", F.pmod(F.xxhash64(F.lit(plan.seed), "doc_id"), F.col("shards")).cast("int"))
-    rows = rows.repartition("key", "shard")  # lest a join by source leave a whole source in one task; read by the sums and the lines alike
+    rows = rows.repartition("key", "shard")  # lest a join by source leave a whole source in one task
     per_shard = rows.groupBy("key", "shard").agg(F.sum("size").alias("shard_size"), F.first("quota").alias("quota"))
 
     def deal(one: pd.DataFrame) -> pd.DataFrame:
