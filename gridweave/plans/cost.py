@@ -74,11 +74,18 @@ def score_step_costs(scores: float, links: float, k: float) -> tuple[float, floa
 
     The cascade joins scores with links, whose result has a row a link, and that with the links again.
     """
-    ratio = links / scores
-    grid = k * scores + 2 * links if k <= ratio else 2 * math.sqrt(k * scores * links) + links
+    grid = k * scores + 2 * links if scores and k <= links / scores else score_step_stationary(scores, links, k)
     return grid, scores + 3 * links
 
 
+def score_step_stationary(scores: float, links: float, k: float) -> float:
+    """The grid's reducer input where its two replicated terms are equal, before any share is set to 1.
+
+    Up to links / scores cells the scores' own share is then below 1: a bound below what whole cells receive.
+    """
+    return 2 * math.sqrt(k * scores * links) + links
+
+
 def score_step_break_even(scores: float, links: float) -> float:
-    """The k up to which the grid ships no more than the cascade."""
-    return 1 + links / scores
+    """The k up to which the grid ships no more than the cascade; NaN where there is nothing to join."""
+    return 1 + links / scores if scores else math.nan
