@@ -25,3 +25,19 @@ def test_break_even_at_many_links_a_target(spark, tmp_path, pages, targets):
     html = "".join(f'<a href="t{i}">{i}</a>' for i in range(targets))
     got, want = both(spark, tmp_path, "hits_break_even", {"pages": ([(i, html) for i in range(pages)], "page_id long, html string")})
     assert len(got) == 1 and got[0] == pytest.approx(want[0], nan_ok=True)
+
+
+@pytest.mark.parametrize(
+    ("suppliers", "parts", "months", "undated"),
+    [(3, 4, 5, 0), (10, 2000, 3, 0), (1, 3000, 1, 0), (500, 600, 2, 0), (20, 30, 4, 3), (5, 6, 0, 0), (5, 6, 0, 2), (0, 6, 2, 0)],
+)
+def test_star_shares_at_small_dimensions(spark, tmp_path, suppliers, parts, months, undated):
+    dates = [dt.datetime(2000, 1, 1 + day) + dt.timedelta(days=31 * m) for m in range(months) for day in (0, 3)] + [None] * undated
+    tables = {
+        "supplier": ([(i, i % 5) for i in range(suppliers)], "s_suppkey long, s_nationkey int"),
+        "part": ([(i, "b") for i in range(parts)], "p_partkey long, p_brand string"),
+        "lineitem": ([(i, i, i, 1.0, d) for i, d in enumerate(dates)], "l_orderkey long, l_partkey long, l_suppkey long, l_quantity double, l_shipdate timestamp"),
+    }
+    got, want = both(spark, tmp_path, "shares_star", tables)
+    assert [a for a, _ in got] == ["month", "partkey", "suppkey"]
+    assert [s for _, s in got] == pytest.approx([s for _, s in want], nan_ok=True)
